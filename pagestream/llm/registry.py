@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pagestream import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from pagestream.llm import bpe, chat, quality_classifier, secret_scan, toxicity
+from pagestream.llm import bpe, chat, near_dup, quality_classifier, secret_scan, toxicity
 from pagestream.llm.common import table
 
 
@@ -27,12 +27,16 @@ def op6_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_classifier.score_quality(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op8_near_dup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dup.near_duplicates(table(spark, sf_dir, "documents"))
+
+
 def op9_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.format_conversations(chat.with_probe(table(spark, sf_dir, "conversations")))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_secret_scan, op2_byte_bpe, op3_toxicity, op6_quality_classifier, op9_chat_format)}
+    return {f.__name__: f for f in (op1_secret_scan, op2_byte_bpe, op3_toxicity, op6_quality_classifier, op8_near_dup, op9_chat_format)}
 
 
 CHAT_SQL = r"""

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pagestream import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from pagestream.llm import bpe, chat, decontaminate, line_dedup, near_dup, quality_classifier, secret_scan, toxicity
+from pagestream.llm import bpe, chat, decontaminate, line_dedup, near_dup, quality_classifier, quality_rules, secret_scan, toxicity
 from pagestream.llm.common import table
 
 
@@ -43,8 +43,12 @@ def op9_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.format_conversations(chat.with_probe(table(spark, sf_dir, "conversations")))
 
 
+def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality_rules.rate_documents(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_secret_scan, op2_byte_bpe, op3_toxicity, op5_line_dedup, op6_quality_classifier, op7_decontaminate, op8_near_dup, op9_chat_format)}
+    return {f.__name__: f for f in (op1_secret_scan, op2_byte_bpe, op3_toxicity, op5_line_dedup, op6_quality_classifier, op7_decontaminate, op8_near_dup, op9_chat_format, op10_quality_rules)}
 
 
 CHAT_SQL = r"""
@@ -64,15 +68,15 @@ FROM rows_ GROUP BY conv_id
 
 LINE_SQL = r"""
 WITH lines AS (
-  SELECT doc_id, unnest(string_split(coalesce(text, ''), chr(10))) AS line, generate_subscripts(string_split(coalesce(text, ''), chr(10)), 1) AS at FROM documents),
+  SELECT doc_id, unnest(string_split(coalesce(text, ''), chr(10))) AS line, generate_subscripts(string_split(coalesce(text, ''), chr(10)), 1) AS pos FROM documents),
 keyed AS (
   SELECT *, translate(trim(line, ' ' || chr(9) || chr(10) || chr(11) || chr(12) || chr(13)), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS key FROM lines),
 repeated AS (
   SELECT key, max(doc_id) AS last FROM keyed WHERE length(key) >= 40 GROUP BY key HAVING count(DISTINCT doc_id) >= 5),
 decided AS (
-  SELECT k.doc_id, k.line, k.at, r.key IS NOT NULL AND k.doc_id <> r.last AS gone FROM keyed k LEFT JOIN repeated r ON k.key = r.key)
+  SELECT k.doc_id, k.line, k.pos, r.key IS NOT NULL AND k.doc_id <> r.last AS gone FROM keyed k LEFT JOIN repeated r ON k.key = r.key)
 SELECT doc_id, count(*) AS n_lines, CAST(sum(CASE WHEN gone THEN 1 ELSE 0 END) AS BIGINT) AS n_dropped,
-  sha256(coalesce(string_agg(line, chr(10) ORDER BY at) FILTER (WHERE NOT gone), '')) AS kept_sha256
+  sha256(coalesce(string_agg(line, chr(10) ORDER BY pos) FILTER (WHERE NOT gone), '')) AS kept_sha256
 FROM decided GROUP BY doc_id
 """
 

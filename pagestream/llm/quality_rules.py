@@ -7,7 +7,7 @@ n-grams of log(target / raw), so it does not depend on length; every document is
 threshold. Both multinomials have BUCKETS parameters with add-one smoothing, whatever the data; only
 these come to the driver, once summed.
 
-A short word stands for itself in an n-gram and a long one for its form (capitals, digits, marks, length),
+A short word stands for itself in an n-gram and a long one for its form (capitals, last character, length),
 so the ratio sees shouting, glued marks, tables and repetition of form, and not the topics of the target.
 
 Defined cases: a null text has no words, fails the base rule, scores 0 and is not kept; without labelled
@@ -95,19 +95,19 @@ def features(words: Column) -> Column:
     """Buckets of the one- and two-word n-grams of a text.
 
     A word stands for itself if short, as function words and junk marks are, and else for its form:
-    capitals, digits and marks where they stand, and its length in steps of four.
+    all capitals or none, its end, and its length in steps of four.
     """
 
-    def form(w: Column) -> Column:
-        shape = F.regexp_replace(F.regexp_replace(w, "\\p{Lu}", "A"), "\\p{Ll}+", "a")
-        return F.when(F.length(w) <= 3, w).otherwise(F.concat(F.substring(F.regexp_replace(shape, "[0-9]+", "0"), 1, 12), F.floor(F.length(w) / 4).cast("string")))
+    def hashed(w: Column) -> Column:
+        form = F.xxhash64(w == F.upper(w), w == F.lower(w), F.substring(w, -1, 1), F.shiftright(F.length(w), 2))
+        return F.when(F.length(w) <= 3, F.xxhash64(w)).otherwise(form)
 
     def buckets(h: Column) -> Column:
         one = F.transform(h, lambda x: F.pmod(x, F.lit(BUCKETS)).cast("int"))
         two = F.zip_with(h, F.slice(h, 2, F.greatest(F.size(h) - 1, F.lit(1))), lambda a, b: F.pmod(F.xxhash64(a, b), F.lit(BUCKETS)).cast("int"))
         return F.concat(one, F.slice(two, 1, F.greatest(F.size(h) - 1, F.lit(0))))
 
-    return _let(F.transform(words, lambda w: F.xxhash64(form(w))), buckets)
+    return _let(F.transform(words, hashed), buckets)
 
 
 def log_ratios(docs: DataFrame, labels: DataFrame) -> list[float]:

@@ -7,7 +7,18 @@ from collections.abc import Callable
 from pagestream import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from pagestream.llm import bpe, chat, decontaminate, line_dedup, near_dup, quality_classifier, quality_rules, secret_scan, toxicity
+from pagestream.llm import (
+    bpe,
+    chat,
+    decontaminate,
+    line_dedup,
+    near_dup,
+    ppm,
+    quality_classifier,
+    quality_rules,
+    secret_scan,
+    toxicity,
+)
 from pagestream.llm.common import table
 
 
@@ -23,6 +34,10 @@ def op3_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.score_toxicity(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op4_ppm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ppm.score_documents(table(spark, sf_dir, "documents"))
+
+
 def op5_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_dedup.dedup_lines(table(spark, sf_dir, "documents"))
 
@@ -48,7 +63,7 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_secret_scan, op2_byte_bpe, op3_toxicity, op5_line_dedup, op6_quality_classifier, op7_decontaminate, op8_near_dup, op9_chat_format, op10_quality_rules)}
+    return {f.__name__: f for f in (op1_secret_scan, op2_byte_bpe, op3_toxicity, op4_ppm_score, op5_line_dedup, op6_quality_classifier, op7_decontaminate, op8_near_dup, op9_chat_format, op10_quality_rules)}
 
 
 CHAT_SQL = r"""

@@ -24,6 +24,8 @@ from pyspark.sql import functions as F
 BUCKETS = 8_192
 #: Mean log ratio per n-gram from which a document is kept.
 THRESHOLD = -0.35
+#: Ids of trusted documents broadcast at most, 16 bytes each.
+BROADCAST_IDS = 1_000_000
 #: Of all documents this part of the words, in percent, may lie in repeated windows.
 REPEATED_PERCENT, LEAST_WORDS, RUN = 20, 10, 5
 
@@ -113,10 +115,12 @@ def features(words: Column) -> Column:
 def log_ratios(docs: DataFrame, labels: DataFrame) -> list[float]:
     """log(target / raw) per bucket, from counts over all documents and over all trusted ones.
 
-    Buckets are counted in each task before the shuffle, so it holds BUCKETS rows a task at most.
+    Buckets are counted in each task before the shuffle, so it holds BUCKETS rows a task at most. The trusted
+    ids are broadcast up to BROADCAST_IDS, and texts shuffled only beyond that.
     """
     trusted = labels.where("quality = 1").groupBy("doc_id").agg(F.count("*").alias("times"))
-    marked = docs.select("doc_id", "text").join(trusted, "doc_id", "left").select(F.coalesce("times", F.lit(0)).alias("times"), F.explode(features(words_column())).alias("bucket"))
+    few = trusted.limit(BROADCAST_IDS + 1).count() <= BROADCAST_IDS
+    marked = docs.select("doc_id", "text").join(F.broadcast(trusted) if few else trusted, "doc_id", "left").select(F.coalesce("times", F.lit(0)).alias("times"), F.explode(features(words_column())).alias("bucket"))
     rows = marked.groupBy("bucket").agg(F.count("*").alias("raw"), F.sum("times").alias("target")).collect()
     raw, target = sum(r.raw for r in rows), sum(r.target for r in rows)
     ratios = [0.0] * BUCKETS

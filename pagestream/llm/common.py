@@ -31,7 +31,7 @@ def bounded(spark: SparkSession) -> SparkSession:
     return prepare(spark)
 
 
-def texts_of(batch: pa.RecordBatch, column: str = "text") -> list[bytes]:
+def texts_of(batch: pa.RecordBatch | pa.Table, column: str = "text") -> list[bytes]:
     """UTF-8 bytes of a string column; a null is the empty text."""
     return [x or b"" for x in batch.column(column).cast(pa.binary()).to_pylist()]
 

@@ -9,7 +9,9 @@ At similarity 0.8 a pair shares a table with probability (1 - (1 - 0.64)^HALF)^2
 Candidates are checked in two rounds, so that a large group never emits all its pairs:
 1. each member of a bucket against the bucket's least member; links join components;
 2. members of one bucket that are still in different components against each other, each pair in its
-   first common table only, if sizes and the 40 minhashes allow the similarity.
+   first common table only, if sizes and a sketch of the sets (one hash a bin) allow the similarity. Such
+   pairs are never rows: members with any go to a task by bucket, in blocks of BLOCK, and only the links
+   that join components come out.
 Every link is confirmed on the full sets (100 * common >= 80 * all).
 
 Defined cases: a document without words, or a null text, has an empty set, links with nothing and is its
@@ -30,13 +32,15 @@ from pyspark.sql import functions as F
 from pagestream.llm.common import LOWER, bounded, map_batches, saved, texts_of
 
 SHINGLE, HALF, PERCENT = 4, 10, 80
-#: Of the 4 * HALF minhashes so many must agree before a pair of the second round is checked on full sets;
-#: a pair at 0.8 agrees on fewer with probability below 0.0002.
-LEAST_AGREE = 22
+#: Bins of the sketch, and the standard deviations below the similarity at which its estimate still passes
+#: (a pair at the similarity is missed with probability below 0.00001).
+BINS, DEVIATIONS = 256, 4.5
 #: Ids broadcast at most (8 bytes each); beyond that the join is shuffled.
 BROADCAST_IDS = 2_000_000
 #: Members compared with one group head in a task.
 CHUNK = 256
+#: Members of a bucket in one block; a task of the second round holds two blocks at most.
+BLOCK = 4_096
 
 _U = np.uint64
 
@@ -86,6 +90,23 @@ def minhashes(shingles: np.ndarray) -> np.ndarray:
     return out
 
 
+def sketch(shingles: np.ndarray) -> np.ndarray:
+    """One 16-bit hash per bin: that of the least shingle whose first bits name the bin; 0 for an empty bin."""
+    out = np.zeros(BINS, dtype=np.uint16)
+    bins = (shingles >> _U(56)).astype(np.int64)
+    first = np.flatnonzero(np.concatenate([[True], bins[1:] != bins[:-1]])) if len(bins) else bins
+    out[bins[first]] = (shingles[first] >> _U(40)).astype(np.uint16) | np.uint16(1)
+    return out
+
+
+def alike(sketches: np.ndarray, one: np.ndarray, percent: int) -> np.ndarray:
+    """Which sketches allow the similarity with `one`."""
+    held = ((sketches > 0) | (one > 0)).sum(1)
+    same = ((sketches == one) & (one > 0)).sum(1)
+    p = percent / 100
+    return same >= p * held - DEVIATIONS * np.sqrt(p * (1 - p) * held)
+
+
 def halves(mins: np.ndarray) -> np.ndarray:
     """The 2 * HALF keys of two minhashes each; the first HALF are the first collection."""
     m = mins.astype(_U)
@@ -104,16 +125,20 @@ def _unpack(column: pa.Array) -> np.ndarray:
     return np.frombuffer(b"".join(column.to_pylist()), dtype=np.uint32).reshape(-1, 4 * HALF)
 
 
-_SIGNED = pa.schema([("doc_id", pa.int64()), ("n_shingles", pa.int64()), ("fp_high", pa.int64()), ("fp_low", pa.int64()), ("mins", pa.binary())])
+def _sketches(column: pa.Array) -> np.ndarray:
+    return np.frombuffer(b"".join(column.to_pylist()), dtype=np.uint16).reshape(-1, BINS)
+
+
+_SIGNED = pa.schema([("doc_id", pa.int64()), ("n_shingles", pa.int64()), ("fp_high", pa.int64()), ("fp_low", pa.int64()), ("mins", pa.binary()), ("sketch", pa.binary())])
 
 
 def signatures(docs: DataFrame) -> DataFrame:
-    """doc_id, set size, 128-bit digest of the set and minhashes of every row."""
+    """doc_id, set size, 128-bit digest of the set, minhashes and sketch of every row."""
     cache: dict = {}
 
     def batch(b: pa.RecordBatch) -> dict:
         shingler = cache.setdefault("s", Shingler())
-        n, high, low, mins = [], [], [], []
+        n, high, low, mins, sketches = [], [], [], [], []
         for text in texts_of(b):
             s = shingler.set_of(text)
             digest = xxhash.xxh3_128_intdigest(s.tobytes())
@@ -121,15 +146,16 @@ def signatures(docs: DataFrame) -> DataFrame:
             high.append((digest >> 64) - (1 << 63))
             low.append((digest & (1 << 64) - 1) - (1 << 63))
             mins.append(minhashes(s).tobytes() if len(s) else None)
-        return {"doc_id": b.column("doc_id"), "n_shingles": n, "fp_high": high, "fp_low": low, "mins": mins}
+            sketches.append(sketch(s).tobytes() if len(s) else None)
+        return {"doc_id": b.column("doc_id"), "n_shingles": n, "fp_high": high, "fp_low": low, "mins": mins, "sketch": sketches}
 
-    return map_batches(docs.selectExpr("cast(doc_id as long) doc_id", "text"), batch, "doc_id long, n_shingles long, fp_high long, fp_low long, mins binary", _SIGNED)
+    return map_batches(docs.selectExpr("cast(doc_id as long) doc_id", "text"), batch, "doc_id long, n_shingles long, fp_high long, fp_low long, mins binary, sketch binary", _SIGNED)
 
 
 def classes(signed: DataFrame) -> DataFrame:
-    """One row per distinct set: its least doc_id `rep`, size and minhashes."""
+    """One row per distinct set: its least doc_id `rep`, size, minhashes and sketch."""
     full = signed.where((F.col("n_shingles") > 0) & F.col("doc_id").isNotNull())
-    return full.groupBy("fp_high", "fp_low", "n_shingles").agg(F.min("doc_id").alias("rep"), F.first("mins").alias("mins"))
+    return full.groupBy("fp_high", "fp_low", "n_shingles").agg(F.min("doc_id").alias("rep"), F.first("mins").alias("mins"), F.first("sketch").alias("sketch"))
 
 
 _KEYS = pa.schema([("key", pa.int64()), ("rep", pa.int64())])
@@ -211,17 +237,16 @@ def confirmed(pairs: DataFrame, texts: DataFrame, percent: int = PERCENT) -> Dat
     return rows.mapInArrow(stream, "a long, b long")
 
 
-_ROW = pa.schema([("key", pa.int64()), ("rep", pa.int64()), ("head", pa.int64()), ("component", pa.int64()), ("n_shingles", pa.int64()), ("mins", pa.binary())])
+def _candidates(key: int, rep: np.ndarray, head: np.ndarray, comp: np.ndarray, size: np.ndarray, mins: np.ndarray, sketches: np.ndarray, percent: int) -> Iterator[tuple[int, np.ndarray]]:
+    """(x, ys): places of the pairs of one bucket to check: across components, in the pair's first table, allowed by sizes and sketches.
 
-
-def _cross(key: int, rep: np.ndarray, head: int, comp: np.ndarray, size: np.ndarray, mins: np.ndarray, percent: int) -> tuple[list[np.ndarray], list[np.ndarray]]:
-    """Pairs of one bucket across components, in the pair's first table only, that sizes and minhashes allow."""
-    a_out, b_out = [], []
-    if comp.min() == comp.max():
-        return a_out, b_out
-    half, tables = halves(mins), table_keys(mins).view(np.int64)
-    table = int(np.flatnonzero(tables[0] == key)[0])
-    i, j = divmod(table, HALF)
+    Members of the largest component are compared with others only, and pairs with the bucket's head were
+    checked before.
+    """
+    if len(comp) < 2 or comp.min() == comp.max():
+        return
+    half = halves(mins)
+    i, j = divmod(int(np.flatnonzero(table_keys(mins[:1])[0].view(np.int64) == key)[0]), HALF)
     values, counts = np.unique(comp, return_counts=True)
     largest = values[np.argmax(counts)]
     tested = rep == head
@@ -230,52 +255,100 @@ def _cross(key: int, rep: np.ndarray, head: int, comp: np.ndarray, size: np.ndar
         other &= (100 * size >= percent * size[x]) & (100 * size[x] >= percent * size)
         ys = np.flatnonzero(other)
         if len(ys):
-            ys = ys[(mins[ys] == mins[x]).sum(1) >= LEAST_AGREE]
-            first = ~(half[ys, :i] == half[x, :i]).any(1) & ~(half[ys, HALF : HALF + j] == half[x, HALF : HALF + j]).any(1)
-            ys = ys[first]
-            a_out.append(np.minimum(rep[ys], rep[x]))
-            b_out.append(np.maximum(rep[ys], rep[x]))
-    return a_out, b_out
+            ys = ys[~(half[ys, :i] == half[x, :i]).any(1) & ~(half[ys, HALF : HALF + j] == half[x, HALF : HALF + j]).any(1)]
+            ys = ys[alike(sketches[ys], sketches[x], percent)]
+        if len(ys):
+            yield int(x), ys
 
 
-def cross_pairs(members: DataFrame, reps: DataFrame, components: DataFrame, percent: int = PERCENT) -> DataFrame:
-    """Pairs (a, b) for the second round: one bucket, different components, not yet compared there."""
-    marked = members.join(components.withColumnRenamed("doc_id", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
-    marked = saved(marked.select("key", "rep", "head", "component"))
-    mixed = marked.groupBy("key").agg(F.min("component").alias("x"), F.max("component").alias("y")).where("x <> y").select("key")
-    rows = marked.join(mixed, "key", "left_semi").join(reps.select("rep", "n_shingles", "mins"), "rep")
-    dealt = rows.select(*_ROW.names).repartition("key").sortWithinPartitions("key", "rep")
+def _groups(batches: Iterator[pa.RecordBatch], keys: tuple[str, ...]) -> Iterator[pa.Table]:
+    """The groups of a sorted stream, one table each."""
+    waiting: list[pa.RecordBatch] = []
+    for b in batches:
+        if not b.num_rows:
+            continue
+        columns = [b.column(k).to_numpy() for k in keys]
+        if waiting and any(waiting[0].column(k)[0].as_py() != c[0] for k, c in zip(keys, columns, strict=True)):
+            yield pa.Table.from_batches(waiting)
+            waiting = []
+        new = np.any([c[1:] != c[:-1] for c in columns], axis=0)
+        cuts = [0, *(np.flatnonzero(new) + 1).tolist(), b.num_rows]
+        for start, end in zip(cuts[:-2], cuts[1:-1], strict=True):
+            yield pa.Table.from_batches([*waiting, b.slice(start, end - start)])
+            waiting = []
+        waiting.append(b.slice(cuts[-2]))
+    if waiting:
+        yield pa.Table.from_batches(waiting)
+
+
+_ROW = ("key", "part", "rep", "head", "component")
+
+
+def _arrays(group: pa.Table) -> tuple:
+    rep, head, comp, size = (group.column(c).to_numpy() for c in ("rep", "head", "component", "n_shingles"))
+    return int(group.column("key")[0].as_py()), rep, head, comp.copy(), size, _unpack(group.column("mins")), _sketches(group.column("sketch"))
+
+
+def _cross_members(rows: DataFrame, percent: int) -> DataFrame:
+    """Members of mixed buckets that have a pair to check, by pairs of blocks (`part`)."""
+    schema = pa.schema([(c, pa.int64()) for c in _ROW])
 
     def stream(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        waiting: list[pa.RecordBatch] = []
+        for group in _groups(batches, ("key",)):
+            key, rep, head, comp, *rest = _arrays(group)
+            pairs = [(np.full(len(ys), x), ys) for x, ys in _candidates(key, rep, head, comp, *rest, percent)]
+            if not pairs:
+                continue
+            x, y = (np.concatenate(p) for p in zip(*pairs, strict=True))
+            block = np.arange(len(rep)) // BLOCK
+            parts = block[x] * (block[-1] + 1) + block[y]
+            for part in np.unique(parts):
+                at = np.unique(np.concatenate([x[parts == part], y[parts == part]]))
+                yield pa.RecordBatch.from_arrays([pa.array(v) for v in (np.full(len(at), key), np.full(len(at), part), rep[at], head[at], comp[at])], schema=schema)
+
+    return rows.mapInArrow(stream, ", ".join(f"{c} long" for c in _ROW))
+
+
+def _cross_links(rows: DataFrame, percent: int) -> DataFrame:
+    """Links (a, b) among the members of each part, confirmed on full sets; one per joined component."""
+    schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
 
-        def close(rows: pa.Table) -> pa.RecordBatch:
-            key = rows.column("key").to_numpy()
-            cuts = np.concatenate([[0], np.flatnonzero(key[1:] != key[:-1]) + 1, [len(key)]])
-            rep, head, comp, size = (rows.column(c).to_numpy() for c in ("rep", "head", "component", "n_shingles"))
-            mins = _unpack(rows.column("mins"))
+    def stream(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        shingler = Shingler()
+        for group in _groups(batches, ("key", "part")):
+            key, rep, head, comp, *rest = _arrays(group)
+            sets = [shingler.set_of(t) for t in texts_of(group)]
             a, b = [], []
-            for s, e in zip(cuts[:-1], cuts[1:], strict=True):
-                x, y = _cross(int(key[s]), rep[s:e], int(head[s]), comp[s:e], size[s:e], mins[s:e], percent)
-                a += x
-                b += y
-            empty = np.zeros(0, dtype=np.int64)
-            return pa.RecordBatch.from_arrays([pa.array(np.concatenate([empty, *a])), pa.array(np.concatenate([empty, *b]))], names=["a", "b"])
+            now = comp.copy()
+            for x, ys in _candidates(key, rep, head, comp, *rest, percent):
+                ys = ys[now[ys] != now[x]]
+                if not len(ys):
+                    continue
+                sizes = np.array([len(sets[y]) for y in ys])
+                common = np.add.reduceat(np.isin(np.concatenate([sets[y] for y in ys]), sets[x], kind="sort"), np.concatenate([[0], np.cumsum(sizes)[:-1]]), dtype=np.int64)
+                for y in ys[100 * common >= percent * (sizes + len(sets[x]) - common)]:
+                    if now[y] != now[x]:
+                        a.append(int(min(rep[x], rep[y])))
+                        b.append(int(max(rep[x], rep[y])))
+                        now[now == now[y]] = now[x]
+            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], schema=schema)
 
-        for b in batches:
-            if not b.num_rows:
-                continue
-            key = b.column("key").to_numpy()
-            ends = np.flatnonzero(key != key[-1])
-            cut = int(ends[-1]) + 1 if len(ends) else 0
-            if waiting and waiting[0].column("key")[0].as_py() != key[-1] or cut:
-                yield close(pa.Table.from_batches([*waiting, b.slice(0, cut)]))
-                waiting = []
-            waiting.append(b.slice(cut))
-        if waiting:
-            yield close(pa.Table.from_batches(waiting))
+    return rows.mapInArrow(stream, "a long, b long")
+
+
+def cross_links(members: DataFrame, texts: DataFrame, components: DataFrame, percent: int = PERCENT) -> DataFrame:
+    """Confirmed links between components, of documents that share a bucket.
 
-    return dealt.mapInArrow(stream, "a long, b long")
+    `texts` has doc_id, text, n_shingles, mins and sketch of every member.
+    """
+    marked = members.join(components.withColumnRenamed("doc_id", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
+    marked = saved(marked.select("key", "rep", "head", "component"))
+    mixed = marked.groupBy("key").agg(F.min("component").alias("x"), F.max("component").alias("y")).where("x <> y").select("key")
+    signed = texts.withColumnRenamed("doc_id", "rep")
+    rows = marked.join(mixed, "key", "left_semi").join(signed.drop("text"), "rep")
+    chosen = saved(_cross_members(rows.repartition("key").sortWithinPartitions("key", "rep"), percent))
+    full = chosen.join(signed, "rep")
+    return _cross_links(full.repartition("key", "part").sortWithinPartitions("key", "part", "rep"), percent)
 
 
 def connected_components(edges: DataFrame, rounds: int = 40) -> DataFrame:
@@ -310,10 +383,12 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     members = saved(bucket_members(reps))
     involved = members.select(F.col("rep").alias("doc_id")).distinct()
     plain = docs.selectExpr("cast(doc_id as long) doc_id", "text")
-    texts = saved(by_ids(plain, saved(involved), "left_semi").dropDuplicates(["doc_id"]))
-    first = saved(confirmed(members.where("rep <> head").select(F.col("head").alias("a"), F.col("rep").alias("b")).distinct(), texts, percent))
+    texts = by_ids(plain, saved(involved), "left_semi").dropDuplicates(["doc_id"])
+    texts = saved(texts.join(reps.select(F.col("rep").alias("doc_id"), "n_shingles", "mins", "sketch"), "doc_id"))
+    pairs = members.where("rep <> head").select(F.col("head").alias("a"), F.col("rep").alias("b")).distinct()
+    first = saved(confirmed(pairs, texts.select("doc_id", "text"), percent))
     components = connected_components(first)
-    second = confirmed(saved(cross_pairs(members, reps, components, percent).distinct()), texts, percent)
+    second = saved(cross_links(members, texts, components, percent))
     components = connected_components(first.unionByName(second))
     named = reps.join(components.withColumnRenamed("doc_id", "rep"), "rep", "left").select("fp_high", "fp_low", "n_shingles", F.coalesce("component", "rep").alias("component"))
     out = signed.join(named, ["fp_high", "fp_low", "n_shingles"], "left")

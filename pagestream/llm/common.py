@@ -16,7 +16,7 @@ SPACE = b" \t\n\x0b\x0c\r"
 #: Bytes with A-Z lower-cased; other bytes, so also other letters of UTF-8 text, stay.
 LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
 #: Limits of an Arrow batch, so that a few very long texts do not fill a worker.
-BATCH_ROWS, BATCH_BYTES = 2_000, 16 << 20
+BATCH_ROWS, BATCH_BYTES = 1_000, 4 << 20
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -68,9 +68,18 @@ def checkpoint_dir(spark: SparkSession) -> str:
     return found.rstrip("/")
 
 
-def saved(df: DataFrame) -> DataFrame:
-    """Write `df` once as parquet in the shared checkpoint folder and read it back."""
+#: Shuffle partitions, sized for texts, that share one file of a narrow table.
+NARROW = 16
+
+
+def saved(df: DataFrame, narrow: bool = False) -> DataFrame:
+    """Write `df` once as parquet in the shared checkpoint folder and read it back.
+
+    A narrow table, of ids and small values, is written to fewer files, in proportion to the partitions.
+    """
     spark = df.sparkSession
+    if narrow:
+        df = df.coalesce(max(1, int(spark.conf.get("spark.sql.shuffle.partitions")) // NARROW))
     path = f"{checkpoint_dir(spark)}/pagestream-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)

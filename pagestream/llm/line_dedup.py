@@ -155,7 +155,7 @@ def _with_bitmaps(docs: DataFrame, least: int, documents: int) -> DataFrame:
     Only the texts that lose lines, found by a semi join on ids, could be large; the side of bitmaps is
     broadcast by Spark if small, else both are shuffled.
     """
-    bitmaps = saved(keep_bitmaps(docs, least, documents)).select(F.col("doc_id").alias("_id"), F.col("text_hash").alias("_hash"), F.col("bitmap").alias("_bitmap"))
+    bitmaps = saved(keep_bitmaps(docs, least, documents), narrow=True).select(F.col("doc_id").alias("_id"), F.col("text_hash").alias("_hash"), F.col("bitmap").alias("_bitmap"))
     few = bitmaps.agg(F.coalesce(F.sum(F.length("_bitmap") + 64), F.lit(0)).alias("n")).first().n <= BROADCAST_BYTES
     on = F.col("doc_id").cast("long").eqNullSafe(F.col("_id")) & (F.xxhash64("text") == F.col("_hash"))
     return docs.join(F.broadcast(bitmaps) if few else bitmaps, on, "left").drop("_id", "_hash")

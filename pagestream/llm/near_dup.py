@@ -55,7 +55,7 @@ def mix(x: np.ndarray) -> np.ndarray:
 class Shingler:
     """Shingle sets of texts, as sorted arrays of 64-bit hashes; remembers word hashes up to a bound."""
 
-    def __init__(self, width: int = SHINGLE, bound: int = 300_000) -> None:
+    def __init__(self, width: int = SHINGLE, bound: int = 120_000) -> None:
         self.width, self.bound, self.known = width, bound, {}
 
     def _word(self, word: bytes) -> int:
@@ -358,7 +358,7 @@ def connected_components(edges: DataFrame, rounds: int = 40) -> DataFrame:
     neighbourhood, then its smaller ones, until nothing changes. Each round is written to the shared
     checkpoint folder; no labels come to the driver but a count and a checksum.
     """
-    now = saved(edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct())
+    now = saved(edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), narrow=True)
     before = None
     for _ in range(rounds):
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
@@ -367,7 +367,7 @@ def connected_components(edges: DataFrame, rounds: int = 40) -> DataFrame:
         large = large.where("u <> v").distinct()
         low = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(low, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(low.select("u", F.col("m").alias("v")))
-        now = saved(small.distinct())
+        now = saved(small.distinct(), narrow=True)
         state = now.agg(F.count("*").alias("n"), F.bit_xor(F.xxhash64("u", "v")).alias("h")).first()
         if state == before:
             return now.select(F.col("u").alias("doc_id"), F.col("v").alias("component"))
@@ -383,7 +383,7 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     members = saved(bucket_members(reps))
     involved = members.select(F.col("rep").alias("doc_id")).distinct()
     plain = docs.selectExpr("cast(doc_id as long) doc_id", "text")
-    texts = by_ids(plain, saved(involved), "left_semi").dropDuplicates(["doc_id"])
+    texts = by_ids(plain, saved(involved, narrow=True), "left_semi").dropDuplicates(["doc_id"])
     texts = saved(texts.join(reps.select(F.col("rep").alias("doc_id"), "n_shingles", "mins", "sketch"), "doc_id"))
     pairs = members.where("rep <> head").select(F.col("head").alias("a"), F.col("rep").alias("b")).distinct()
     first = saved(confirmed(pairs, texts.select("doc_id", "text"), percent))
@@ -399,4 +399,4 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
 def without_near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     """One document of each component, the one of the least doc_id, with all its columns."""
     dropped = near_duplicates(docs, percent).where(~F.col("kept")).select("doc_id").distinct()
-    return by_ids(docs, saved(dropped), "left_anti")
+    return by_ids(docs, saved(dropped, narrow=True), "left_anti")

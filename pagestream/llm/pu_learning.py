@@ -72,7 +72,7 @@ def shapes(text: bytes, words: list[bytes]) -> list[float]:
 class Features:
     """Feature ids of texts; remembers the hash of each word it has met, up to a bound."""
 
-    def __init__(self, bound: int = 300_000) -> None:
+    def __init__(self, bound: int = 120_000) -> None:
         self.known: dict[bytes, int] = {}
         self.bound = bound
 

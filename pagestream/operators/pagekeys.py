@@ -40,8 +40,9 @@ def with_domain(df: DataFrame, url: str = "url", labels: int = 2, suffixes: tupl
 
 
 def with_page_key(df: DataFrame, scheme: U.Scheme = U.Scheme(), url: str = "url", title: Column | None = None) -> DataFrame:
-    """`df` with host, domain and page key; the title comes from the page header unless given."""
-    title = title if title is not None else H.title_of(F.col("html"))
+    """`df` with host, domain and page key; the title is given, or the feed's column, or the page header's."""
+    if title is None:
+        title = F.col("title") if scheme.title_source == "feed" else H.title_of(F.col("html"))
     return with_domain(df, url, scheme.domain_labels, scheme.suffixes).withColumn("page_key", U.page_key(F.col(url), title, scheme))
 
 

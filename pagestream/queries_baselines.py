@@ -7,10 +7,11 @@ from pyspark.sql import functions as F
 
 from pagestream import oracles as O
 from pagestream.operators import blocks as B
+from pagestream.operators import retention
 from pagestream.operators.baselines import domscore, ngram, related, shallow, stopctx
 from pagestream.operators.features import block_features
 from pagestream.plans import workloads
-from pagestream.queries import SMALL_BOUNDS, add, rounded
+from pagestream.queries import add, rounded
 from pagestream.session import prepare
 from pagestream.sources import streams
 from pagestream.sources.tables import load
@@ -170,7 +171,7 @@ add("q_compare_final", lambda s, d: rounded(workloads.final_table(workloads.comp
 add("q_compare_unique_gold", lambda s, d: rounded(workloads.final_table(workloads.compare(s, d, labels=3, unique_only=True)), "precision", "recall", "f1"))
 add("q_compare_curves", lambda s, d: rounded(workloads.curves(workloads.compare(s, d)), "mean"))
 add("q_crossover", lambda s, d: workloads.crossovers(workloads.compare(s, d, warm=True)))
-add("q_retention_default", lambda s, d: rounded(workloads.retention_effect(s, d, SMALL_BOUNDS, labels=3), "mean_f1"))
+add("q_retention_default", lambda s, d: rounded(workloads.retention_effect(s, d, retention.Bounds(), labels=3), "mean_f1"))
 
 
 def _related_final(s: SparkSession, d: str) -> DataFrame:

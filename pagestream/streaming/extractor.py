@@ -165,6 +165,12 @@ def run_extractor(pages: DataFrame, sink: str, checkpoint: str, rule: Rule = STR
     return out.writeStream.format("parquet").outputMode("append").option("path", sink).option("checkpointLocation", checkpoint).trigger(**trigger).start()
 
 
+def state_figures(query: StreamingQuery) -> list[dict]:
+    """Rows and bytes of each stateful operator in the last micro-batch, the measured counterpart of the trie's size."""
+    progress = query.lastProgress or {}
+    return [{"operator": s["operatorName"], "rows": s["numRowsTotal"], "bytes": s["memoryUsedBytes"], "dropped_late": s["numRowsDroppedByWatermark"]} for s in progress.get("stateOperators", [])]
+
+
 def joined_feed(items: DataFrame, fetched: DataFrame, within: str = "1 hour") -> DataFrame:
     """Stream-stream join of feed items (request_url, ts) and fetched pages (request_url, fetched_at) with a time bound."""
     a = items.withColumn("item_time", F.col("ts").cast("timestamp")).withWatermark("item_time", within)

@@ -131,7 +131,10 @@ def test_streaming_equals_batch_after_restart(rocks, sf_dir, tmp_path, bounds):
     for low, high in ((0, 30), (30, 50)):
         pages.where(f"page_id >= {low} and page_id < {high}").select("page_id", "seq", "ts", "url", "html").repartition(1).write.mode("append").parquet(feed)
         # each round restarts from the checkpoint
-        extractor.run_extractor(extractor.read_pages(rocks, feed, 1), sink, check, bounds=bounds).awaitTermination(240)
+        query = extractor.run_extractor(extractor.read_pages(rocks, feed, 1), sink, check, bounds=bounds)
+        query.awaitTermination(240)
+    figures = extractor.state_figures(query)
+    assert {f["operator"] for f in figures} == {"dedupeWithinWatermark", "transformWithStateInPandasExec"} and all(f["rows"] >= 0 for f in figures)
     got = rocks.read.parquet(sink).where("level > 0").select("page_id", "block_no", "is_content")
     want = C.classify(batch) if bounds is None else classify_bounded(batch, bounds)
     rows = rocks.read.parquet(sink)

@@ -342,11 +342,11 @@ def cross_links(members: DataFrame, texts: DataFrame, components: DataFrame, per
     `texts` has doc_id, text, n_shingles, mins and sketch of every member.
     """
     marked = members.join(components.withColumnRenamed("doc_id", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
-    marked = saved(marked.select("key", "rep", "head", "component"))
+    marked = marked.select("key", "rep", "head", "component")
     mixed = marked.groupBy("key").agg(F.min("component").alias("x"), F.max("component").alias("y")).where("x <> y").select("key")
     signed = texts.withColumnRenamed("doc_id", "rep")
     rows = marked.join(mixed, "key", "left_semi").join(signed.drop("text"), "rep")
-    chosen = saved(_cross_members(rows.repartition("key").sortWithinPartitions("key", "rep"), percent))
+    chosen = _cross_members(rows.repartition("key").sortWithinPartitions("key", "rep"), percent)
     full = chosen.join(signed, "rep")
     return _cross_links(full.repartition("key", "part").sortWithinPartitions("key", "part", "rep"), percent)
 
@@ -388,7 +388,7 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     pairs = members.where("rep <> head").select(F.col("head").alias("a"), F.col("rep").alias("b")).distinct()
     first = saved(confirmed(pairs, texts.select("doc_id", "text"), percent))
     components = connected_components(first)
-    second = saved(cross_links(members, texts, components, percent))
+    second = cross_links(members, texts, components, percent)
     components = connected_components(first.unionByName(second))
     named = reps.join(components.withColumnRenamed("doc_id", "rep"), "rep", "left").select("fp_high", "fp_low", "n_shingles", F.coalesce("component", "rep").alias("component"))
     out = signed.join(named, ["fp_high", "fp_low", "n_shingles"], "left")

@@ -14,7 +14,7 @@ import hashlib
 import math
 import re
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -44,7 +44,8 @@ LEXEME = re.compile(
     r"""|(?P<op>:=|=>|==|!=|<=|>=|=|:)|(?P<plus>\+|\|\||\.\.)|(?P<bare>[0-9A-Za-z+/_.~-]+)|(?P<end>[\n;,{}()\[\]#])|(?P<gap>[ \t]+)|(?P<other>.)""",
     re.A | re.S,
 )
-CODE_HINT = re.compile(r"[A-Za-z_$\]\"'`]\s{0,8}(?::=|=>|=|:)\s{0,8}[\"'`A-Za-z0-9+/_$]")
+#: A line with the lines that a backslash at its end continues, as a quote may hold a backslash and the line break.
+LINES = re.compile(r"(?:[^\n]*\\\n)*[^\n]*")
 ASSIGNS = {":=", "=>", "=", ":"}
 
 
@@ -65,8 +66,11 @@ def literal_weight(value: str) -> float:
     return min(1.0, 0.25 * (entropy >= 2.5) + 0.25 * (entropy >= 3.2) + 0.2 * (classes - 1) + 0.1 * (n >= 16))
 
 
-def pairs(text: str) -> Iterator[tuple[str, str, list[tuple[int, int]]]]:
-    """(name, value, spans of its literals) of every assignment, in order, with constants carried on."""
+def pairs(text: str, stretches: Iterable[tuple[int, int]] | None = None) -> Iterator[tuple[str, str, list[tuple[int, int]]]]:
+    """(name, value, spans of its literals) of every assignment, in order, with constants carried on.
+
+    Of the text, only the given stretches of whole lines are lexed, or all of it.
+    """
     known: dict[str, tuple[str, list[tuple[int, int]]]] = {}
     line: list[tuple[str, str, int]] = []
 
@@ -107,38 +111,41 @@ def pairs(text: str) -> Iterator[tuple[str, str, list[tuple[int, int]]]]:
                 known[name] = (value, [x for x in spans if x[1] > x[0]])
                 yield name, value, known[name][1]
 
-    for m in LEXEME.finditer(text):
-        kind = m.lastgroup
-        if kind == "end":
-            yield from close()
-            line = []
-        elif kind not in ("gap",):
-            line.append((kind, m[0], m.start()))
-    yield from close()
+    for start, end in [(0, len(text))] if stretches is None else stretches:
+        for m in LEXEME.finditer(text, start, end):
+            kind = m.lastgroup
+            if kind == "end":
+                yield from close()
+                line = []
+            elif kind not in ("gap",):
+                line.append((kind, m[0], m.start()))
+        yield from close()
+        line = []
 
 
 def named_spans(text: str, least: float = 0.5) -> list[tuple[int, int]]:
     """Spans of literals whose name and form together score `least` or more."""
     found = set()
-    for name, value, spans in pairs(masked(text)):
+    for name, value, spans in pairs(text, assigning(text)):
         if (w := name_weight(name)) and w * literal_weight(value) >= least:
             found.update(spans)
     return sorted(found)
 
 
-def masked(text: str) -> str:
-    """The text with lines that assign nothing blanked out, which keeps positions; empty if no line names a secret.
+def assigning(text: str) -> list[tuple[int, int]]:
+    """Stretches of lines that can assign, which are those with `:` or `=`; none if no such line can name a secret.
 
-    Constants travel within one text, so all assigning lines are lexed, not only the sensitive ones.
+    Constants travel within one text, so all of them are lexed, not only the sensitive ones. What the
+    lexer finds is the same as over the whole text.
     """
-    lines = text.split("\n")
-    assigning = [CODE_HINT.search(line) is not None for line in lines]
-    if not any(a and HOT_NAME.search(line) for a, line in zip(assigning, lines, strict=True)):
-        return ""
-    return "\n".join(line if a else " " * len(line) for a, line in zip(assigning, lines, strict=True))
+    if ":" not in text and "=" not in text or not HOT_NAME.search(text):
+        return []
+    found = [m.span() for m in LINES.finditer(text) if ":" in m[0] or "=" in m[0]]
+    return found if any(HOT_NAME.search(text, a, b) for a, b in found) else []
 
 
-HOT_NAME = re.compile(r"(?i)pass|pwd|secret|token|credential|key|bearer|auth|salt|cookie|session")
+#: Every name of some weight has one of these: a whole part, or the parts of a split `apikey`.
+HOT_NAME = re.compile("(?i)" + "|".join(sorted(SENSITIVE)) + "|" + "[^a-z0-9]*".join("apikey"))
 
 
 def scan(text: str) -> list[tuple[str, int, int]]:

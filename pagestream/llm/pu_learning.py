@@ -10,7 +10,8 @@ unlabelled positives as negatives. The class prior pi is estimated from the labe
 Features of a text are the words it holds (hashed, presence only) and bands of a few shape measures;
 of the hashed words only those whose share differs most between P and U keep a weight. Text is the only
 input. Training takes a bounded sample of labelled and unlabelled training rows (`Sample`), the rows of
-least hash, the same at any partitioning; every document is scored.
+least hash, the same at any partitioning; every document is scored. The threshold follows the prior over
+all rows of the training folds, by a histogram of their scores (`placed`), each copy counted on both sides.
 
 Defined cases: a null text is empty and scored as such; without positives or unlabelled rows every
 score is the estimated prior (0.5 without labels); a document with several labels counts each of them.
@@ -20,7 +21,7 @@ from __future__ import annotations
 
 import zlib
 from collections.abc import Callable, Iterable
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 import numpy as np
 import pyarrow as pa
@@ -117,12 +118,14 @@ def train(
 ) -> Model:
     """Minimise the non-negative risk by Adam over random blocks; the same feature ids give the same model.
 
-    Rows of equal features count once, so that a large group of copies does not outweigh the rest.
+    Rows of equal features are fitted once, so that a large group of copies does not outweigh the rest; the
+    prior, a share of rows, is carried over to them for the risk. The threshold counts every row again.
     """
-    p, u = (list({np.sort(ids).tobytes(): ids for ids in rows}.values()) for rows in (positive, unlabelled))
-    prior = min(max(prior, 0.01), 0.99)
+    (p, p_copies), (u, u_copies) = map(_distinct, (positive, unlabelled))
+    prior = share = min(max(prior, 0.01), 0.99)
     if not p or not u:
         return Model(float(np.log(prior / (1 - prior))), prior)
+    prior = min(max(share * (len(p) / p_copies.sum()) / (len(u) / u_copies.sum()), 0.01), 0.99)
     space = BUCKETS + BANDS * len(SHAPES)
     in_p, in_u = (np.bincount(np.concatenate(rows), minlength=space) for rows in (p, u))
     a, b = (in_p + 0.5) / (len(p) + 1), (in_u + 0.5) / (len(u) + 1)
@@ -161,29 +164,43 @@ def train(
             move = rate * (0.5 ** (epoch / 20)) * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.999**step)) + 1e-8)
             weights, bias = weights - move[:-1], bias - move[-1]
     if not len(kept):
-        return Model(float(np.log(prior / (1 - prior))), prior)
+        return Model(float(np.log(share / (1 - share))), share)
     g = bias + np.bincount(np.repeat(np.arange(len(u)), np.diff(us)), weights[uc], len(u))
-    return Model(float(bias + np.log(threshold / (1 - threshold)) - _cut(g, prior)), prior, kept, weights)
+    return Model(float(bias + np.log(threshold / (1 - threshold)) - _cut(g, u_copies, share)), share, kept, weights)
+
+
+def _distinct(rows: Iterable[np.ndarray]) -> tuple[list[np.ndarray], np.ndarray]:
+    """Rows of different features, and how often each occurs."""
+    found: dict[bytes, list] = {}
+    for ids in rows:
+        found.setdefault(np.sort(ids).tobytes(), [ids, 0])[1] += 1
+    return [ids for ids, _ in found.values()], np.array([n for _, n in found.values()], dtype=np.int64)
 
 
-def _cut(g: np.ndarray, prior: float, slack: float = 0.3) -> float:
-    """The value above which about `prior` of the unlabelled texts lie, moved to the widest gap nearby.
+def _cut(values: np.ndarray, counts: np.ndarray, prior: float, slack: float = 0.3, grain: float = 1e-6) -> float:
+    """The value above which about `prior` of the unlabelled rows lie, moved to the widest gap nearby.
 
     A model fitted to unlabelled texts is timid about positives; this sets its threshold by the prior.
+    Each value stands for `counts` rows; values less than `grain` apart are one.
     """
-    g, n = -np.sort(-g), len(g)
+    order = np.argsort(-values, kind="stable")
+    values, ends = values[order], np.cumsum(counts[order])
+    n = int(ends[-1])
+    at = lambda ranks: values[np.searchsorted(ends, ranks, side="right")]
     rare = slack * min(prior, 1 - prior)
     width = max(1, int(0.02 * rare / slack * n))
     low, high = max(width, int((prior - rare) * n)), min(n - 1 - width, int((prior + rare) * n))
     if high <= low:
-        return float(g[min(n - 1, int(prior * n))])
-    ranks = np.arange(low, high + 1)
-    gaps = (g[ranks - width] - g[ranks + width]) / (1 + 2 * np.abs(ranks / n - prior) / max(rare, 1e-9))
+        return float(at(min(n - 1, int(prior * n))))
+    # steps of far less than `width` when there are many rows
+    ranks = np.unique(np.linspace(low, high, min(high - low + 1, 20_001)).astype(np.int64))
+    gaps = (at(ranks - width) - at(ranks + width)) / (1 + 2 * np.abs(ranks / n - prior) / max(rare, 1e-9))
     best = ranks[int(np.argmax(gaps))]
-    cut = float((g[best - width] + g[best + width]) / 2)
+    cut = float((at(best - width) + at(best + width)) / 2)
     if gaps.max() < 1e-9:  # ties across the whole range: all of them fall on the side nearer to the prior
-        above, from_here = (g > cut + 1e-9).mean(), (g >= cut - 1e-9).mean()
-        cut += 1e-6 if abs(above - prior) < abs(from_here - prior) else -1e-6
+        counts = counts[order]
+        above, from_here = counts[values > cut + 1e-9].sum() / n, counts[values >= cut - 1e-9].sum() / n
+        cut += grain if abs(above - prior) < abs(from_here - prior) else -grain
     return cut
 
 
@@ -218,21 +235,59 @@ def training_rows(docs: DataFrame, labels: DataFrame, target: str, sample: Sampl
     return *([row for _, row in sorted(rows, key=lambda x: x[0])] for rows in found.values()), prior
 
 
+_BINS = pa.schema([("bin", pa.int64()), ("n", pa.int64())])
 _SCORES = pa.schema([("doc_id", pa.int64()), ("score", pa.float64())])
 
 
-def _scorer(model: Broadcast) -> Callable[[list[bytes]], np.ndarray]:
-    """Scores of texts; the table and the word memory are made once a task."""
+def _sums(model: Broadcast) -> Callable[[list[bytes]], np.ndarray]:
+    """Values of the linear model; the table and the word memory are made once a task."""
     cache: dict = {}
 
-    def score(texts: list[bytes]) -> np.ndarray:
+    def sums(texts: list[bytes]) -> np.ndarray:
         if not cache:
             cache["f"], cache["t"] = Features(), model.value.table()
         f, t, bias = cache["f"], cache["t"], model.value.bias
-        g = np.array([bias + t[f.ids(x)].sum() for x in texts])
-        return 1 / (1 + np.exp(-np.clip(g, -30, 30)))
+        return np.array([bias + t[f.ids(x)].sum() for x in texts])
+
+    return sums
+
+
+def _scorer(model: Broadcast) -> Callable[[list[bytes]], np.ndarray]:
+    """Scores of texts."""
+    sums = _sums(model)
+    return lambda texts: 1 / (1 + np.exp(-np.clip(sums(texts), -30, 30)))
+
+
+#: Bins of the score histogram: so many in a unit of the linear model, which is cut off beyond LIMIT.
+FINE, LIMIT = 1024, 64
 
-    return score
+
+def placed(docs: DataFrame, model: Model, threshold: float) -> Model:
+    """The model with its threshold set by the prior over all rows of the training folds.
+
+    A histogram of the rows' scores comes to the driver; its size does not grow with the data.
+    """
+    if not len(model.kept):
+        return model
+    sums = _sums(docs.sparkSession.sparkContext.broadcast(model))
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterable[pa.RecordBatch]:
+        counts = np.zeros(2 * LIMIT * FINE + 1, dtype=np.int64)
+        for b in batches:
+            if b.num_rows:
+                bins = np.floor(np.clip(sums(texts_of(b)), -LIMIT, LIMIT) * FINE).astype(np.int64) + LIMIT * FINE
+                counts += np.bincount(bins, minlength=len(counts))
+        met = np.flatnonzero(counts)
+        yield pa.RecordBatch.from_pydict({"bin": met, "n": counts[met]}, schema=_BINS)
+
+    bounded(docs.sparkSession)
+    rows = docs.where((fold() != 0) & F.col("doc_id").isNotNull()).select("text")
+    got = rows.mapInArrow(run, "bin long, n long").groupBy("bin").agg(F.sum("n").alias("n")).toArrow()
+    if not got.num_rows:
+        return model
+    values = (got.column("bin").to_numpy() - LIMIT * FINE + 0.5) / FINE
+    cut = _cut(values, got.column("n").to_numpy(), model.prior, grain=0.5 / FINE)
+    return replace(model, bias=float(model.bias + np.log(threshold / (1 - threshold)) - cut))
 
 
 def score_documents(docs: DataFrame, model: Model, threshold: float) -> DataFrame:

@@ -4,13 +4,13 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame
 
-from pagestream.llm.pu_learning import Model, Sample, filter_documents, score_documents, train, training_rows
+from pagestream.llm.pu_learning import Model, Sample, filter_documents, placed, score_documents, train, training_rows
 
 THRESHOLD = 0.3
 
 
 def fit(docs: DataFrame, labels: DataFrame, sample: Sample = Sample()) -> Model:
-    return train(*training_rows(docs, labels, "quality", sample), threshold=THRESHOLD)
+    return placed(docs, train(*training_rows(docs, labels, "quality", sample), threshold=THRESHOLD), THRESHOLD)
 
 
 def score_quality(docs: DataFrame, labels: DataFrame, sample: Sample = Sample()) -> DataFrame:

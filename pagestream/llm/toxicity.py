@@ -4,13 +4,13 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame
 
-from pagestream.llm.pu_learning import Model, Sample, score_documents, train, training_rows
+from pagestream.llm.pu_learning import Model, Sample, placed, score_documents, train, training_rows
 
 THRESHOLD = 0.5
 
 
 def fit(docs: DataFrame, labels: DataFrame, sample: Sample = Sample()) -> Model:
-    return train(*training_rows(docs, labels, "toxic", sample), threshold=THRESHOLD)
+    return placed(docs, train(*training_rows(docs, labels, "toxic", sample), threshold=THRESHOLD), THRESHOLD)
 
 
 def score_toxicity(docs: DataFrame, labels: DataFrame, sample: Sample = Sample()) -> DataFrame:

@@ -158,6 +158,22 @@ def test_pu_learning_on_held_out_rows(spark, none):
     assert {r.score for r in plain} == {0.5} and toxicity.score_toxicity(none, labels).count() == 0
 
 
+@pytest.mark.parametrize("copied", ["clean", "toxic"])
+def test_pu_threshold_counts_copies_on_both_sides(spark, copied):
+    rng = random.Random(8)
+    one = made(rng, copied == "toxic", 60)
+    data = [(i, one, int(copied == "toxic")) if i % 3 == 0 else (i, made(rng, i % 20 == 1, 30 + rng.randrange(40)), int(i % 20 == 1)) for i in range(3000)]
+    docs = spark.createDataFrame([(i, t) for i, t, _ in data], "doc_id long, text string")
+    labels = spark.createDataFrame([(i, y) for i, _, y in data if rng.random() < 0.6], "doc_id long, toxic int")
+    # a training sample of a tenth of the rows: the threshold is still set over all of them
+    for sample in (pu_learning.Sample(), pu_learning.Sample(300, 600)):
+        out = {r.doc_id: r.predicted for r in toxicity.score_toxicity(docs, labels, sample).collect()}
+        single = [(out[i], y) for i, t, y in data if t != one]
+        assert sum(p for p, y in single if y) >= 0.95 * sum(y for _, y in single)
+        assert sum(p for p, y in single if not y) <= 0.02 * len(single)
+        assert {out[i] for i, t, _ in data if t == one} == {int(copied == "toxic")}
+
+
 def test_risk_correction_keeps_negative_risk_from_vanishing():
     rng = np.random.default_rng(1)
     p = [np.unique(np.concatenate([rng.integers(0, 50, 5), [60, 61]])).astype(np.int32) for _ in range(300)]

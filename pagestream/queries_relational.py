@@ -158,6 +158,33 @@ add("q_cosine_topk", _cosine,
     "WITH p AS (SELECT a.vec_id AS q, b.vec_id, round(list_dot_product(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])) / sqrt(list_dot_product(CAST(a.embedding AS DOUBLE[]), CAST(a.embedding AS DOUBLE[])) * list_dot_product(CAST(b.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[]))), 4) AS cosine FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id WHERE a.vec_id % 100 = 0) SELECT q, CAST(row_number() OVER (PARTITION BY q ORDER BY cosine DESC, vec_id) AS INTEGER) AS rank, cosine FROM p QUALIFY rank <= 3")
 
 
+#: Query vectors that are broadcast together.
+ASKED = 4_096
+
+
+def _cosine_every_20(s: SparkSession, d: str, block: int = ASKED) -> DataFrame:
+    """For every vec_id divisible by 20, the three nearest of all vectors by the unrounded cosine.
+
+    Query vectors are dealt into blocks of about `block` by a hash, so that no broadcast grows with the table.
+    """
+    wide = F.transform("embedding", lambda x: x.cast("double"))
+    vectors = load(s, d, "embeddings").select("vec_id", wide.alias("v")).withColumn("norm", F.sqrt(F.aggregate("v", F.lit(0.0), lambda a, x: a + x * x)))
+    asked = vectors.where("vec_id % 20 = 0").select(F.col("vec_id").alias("q"), F.col("v").alias("e"), F.col("norm").alias("m"))
+    n = max(1, -(-asked.count() // block))
+    cosine = F.aggregate(F.zip_with("v", "e", lambda x, y: x * y), F.lit(0.0), lambda a, x: a + x) / (F.col("norm") * F.col("m"))
+    found = None
+    for k in range(n):
+        part_ = asked.where(F.pmod(F.xxhash64("q"), F.lit(n)) == k)
+        pairs = vectors.join(F.broadcast(part_), F.col("vec_id") != F.col("q")).select("q", "vec_id", cosine.alias("cosine"))
+        best = relops.top_k(pairs, ["q"], [F.desc("cosine"), "vec_id"], 3)
+        found = best if found is None else found.unionByName(best)
+    return found.select("q", "rank", "vec_id", F.round("cosine", 4).alias("cosine"))
+
+
+add("q_cosine_topk_every_20", _cosine_every_20,
+    "WITH v AS (SELECT vec_id, CAST(embedding AS DOUBLE[]) AS e FROM embeddings), p AS (SELECT a.vec_id AS q, b.vec_id, list_dot_product(a.e, b.e) / (sqrt(list_dot_product(a.e, a.e)) * sqrt(list_dot_product(b.e, b.e))) AS cosine FROM v a JOIN v b ON a.vec_id <> b.vec_id WHERE a.vec_id % 20 = 0) SELECT q, CAST(row_number() OVER (PARTITION BY q ORDER BY cosine DESC, vec_id) AS INTEGER) AS rank, vec_id, round(cosine, 4) AS cosine FROM p QUALIFY rank <= 3")
+
+
 def _udtf(s: SparkSession, d: str) -> DataFrame:
     prepare(s)
     s.udtf.register("html_blocks", B.html_blocks)

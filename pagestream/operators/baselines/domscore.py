@@ -52,17 +52,16 @@ def domscore(nodes: DataFrame, variant: Variant = A) -> DataFrame:
     strong = F.col("score") >= F.greatest(F.lit(10.0), variant.sibling * F.col("best"))
     prose = (F.col("tag") == "p") & (F.coalesce("ld", F.lit(0.0)) < 0.25) & (F.col("chars") > 80)
     kept = siblings.where((F.col("node") == F.col("top")) | strong | prose).select("page_id", "node")
-    # text of the kept nodes and of their descendants, three levels down
-    inside = kept
-    level = kept
-    for _ in range(4):
-        level = nodes.join(level.withColumnRenamed("node", "parent"), ["page_id", "parent"], "left_semi").select("page_id", "node", "tag", "commas", "words", "link_words")
-        if variant.cleaning:
-            dense = F.coalesce(F.try_divide(F.col("link_words"), F.col("words")), F.lit(0.0)) > 0.5
-            lists = F.col("tag").isin("ul", "ol", "form", "table", "li")
-            level = level.where(~(lists & (dense | (F.col("commas") < 10))))
-        level = level.select("page_id", "node")
-        inside = inside.unionByName(level)
+    # text of the kept nodes and of all their descendants, which follow them up to `last`; kept nodes are siblings
+    tops = nodes.join(kept, ["page_id", "node"], "left_semi").select("page_id", F.col("node").alias("from"), F.col("last").alias("to"))
+    under = nodes.join(tops, "page_id").where((F.col("node") > F.col("from")) & (F.col("node") <= F.col("to")))
+    below = under.select("page_id", "node")
+    if variant.cleaning:
+        dense = F.coalesce(F.try_divide(F.col("link_words"), F.col("words")), F.lit(0.0)) > 0.5
+        lists = F.col("tag").isin("ul", "ol", "form", "table", "li")
+        cut = under.where(lists & (dense | (F.col("commas") < 10))).select(F.col("page_id").alias("_page"), F.col("node").alias("_from"), F.col("last").alias("_to"))
+        below = below.join(cut, (F.col("page_id") == F.col("_page")) & (F.col("node") >= F.col("_from")) & (F.col("node") <= F.col("_to")), "left_anti")
+    inside = kept.unionByName(below)
     texts = nodes.join(inside.distinct(), ["page_id", "node"], "left_semi").where("text <> ''")
     out = texts.groupBy("page_id").agg(F.sort_array(F.collect_list(F.struct("node", "text"))).alias("t"))
     return out.select("page_id", F.array_join(F.transform("t", lambda x: x["text"]), "\n").alias("text"))

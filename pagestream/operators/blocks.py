@@ -136,7 +136,7 @@ def parsed(html: str | None, inline: tuple[str, ...] = H.INLINE) -> _Parser:
 
 
 BLOCK_FIELDS = "block_no int, text string, link_words int, tag_path string"
-NODE_FIELDS = "node int, parent int, tag string, cls string, text string, words int, commas int, chars int, link_words int"
+NODE_FIELDS = "node int, parent int, tag string, cls string, text string, words int, commas int, chars int, link_words int, last int"
 
 
 @udtf(returnType=BLOCK_FIELDS)
@@ -163,7 +163,10 @@ def parse_blocks(pages: DataFrame) -> DataFrame:
 
 
 def dom_nodes(pages: DataFrame) -> DataFrame:
-    """Element nodes of pages with their own text and counts; `node` is in document order, the root is 0."""
+    """Element nodes of pages with their own text and counts; `node` is in document order, the root is 0.
+
+    The descendants of a node are those after it up to `last`.
+    """
     prepare(pages.sparkSession)
     names = ["page_id", *(f.split()[0] for f in NODE_FIELDS.split(", "))]
 
@@ -174,9 +177,12 @@ def dom_nodes(pages: DataFrame) -> DataFrame:
             rows = []
             for i, html in zip(pdf.page_id, pdf.html, strict=True):
                 p = parsed(html)
+                last = list(range(len(p.nodes)))
+                for node, parent, *_ in reversed(p.nodes[1:]):
+                    last[parent] = max(last[parent], last[node])
                 for node, parent, tag, cls, own in p.nodes:
                     text = " ".join(p.blocks[k][0] for k in own)
-                    rows.append((i, node, parent, tag, cls, text, len(text.split()), text.count(","), len(text), sum(p.blocks[k][1] for k in own)))
+                    rows.append((i, node, parent, tag, cls, text, len(text.split()), text.count(","), len(text), sum(p.blocks[k][1] for k in own), last[node]))
             yield pd.DataFrame(rows, columns=names)
 
     return pages.select("page_id", "html").mapInPandas(run, f"page_id long, {NODE_FIELDS}")

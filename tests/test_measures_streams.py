@@ -77,6 +77,17 @@ def test_baselines_on_a_plain_page(spark):
         assert text.startswith("This is a long") and "Home" not in text and "Buy" not in text
 
 
+def test_tree_scoring_keeps_text_at_any_depth(spark):
+    prose = "This is a long sentence, with commas, and it goes on for quite a while so that it counts as prose. "
+    deep = "<div><section><div><div><div><div><h3>Far below</h3></div></div></div></div></section></div>"
+    menu = "<ul><li><div><div><div><div><h3>In a list</h3></div></div></div></div></li></ul>"
+    html = f"<html><body><div class='content'><p>{prose * 2}</p>{deep}{menu}<p>{prose}</p></div></body></html>"
+    nodes = dom_nodes(spark.createDataFrame([(1, html)], "page_id long, html string"))
+    a, b = (domscore.domscore(nodes, v).first().text for v in (domscore.A, domscore.B))
+    assert "Far below" in a and "In a list" in a and a.count(prose.strip()) == 3
+    assert "Far below" in b and "In a list" not in b
+
+
 def test_small_diverse_collections_gain_nothing(spark, sf_dir):
     pages = workloads.stream(spark, sf_dir)
     gold = workloads.gold_of(spark, sf_dir, pages)

@@ -32,8 +32,8 @@ def dom_invariant(blocks: DataFrame, tau: float = 0.2) -> DataFrame:
 
 
 def style_blocks(blocks: DataFrame, tau: float = 0.1) -> DataFrame:
-    """Like texts in one layout: equal tag path and an equal beginning of the normal form."""
-    return _shared(blocks.withColumn("start", F.substring(H.norm(F.col("text")), 1, 24)), ["tag_path", "start"], tau)
+    """Like texts in one layout: equal tag path and an equal normal form, of letters alone, of the whole block."""
+    return _shared(blocks, ["tag_path", "h"], tau)
 
 
 def block_entropy(blocks: DataFrame, theta: float = 0.8) -> DataFrame:

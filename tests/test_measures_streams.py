@@ -7,10 +7,11 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
+from pagestream.functions import html as H
 from pagestream.functions.lcs import lcs_len, matching_len
 from pagestream.operators import classify as C
 from pagestream.operators import metrics, pagekeys, relops
-from pagestream.operators.baselines import domscore, shallow
+from pagestream.operators.baselines import domscore, related, shallow
 from pagestream.operators.blocks import dom_nodes
 from pagestream.operators.features import block_features
 from pagestream.operators.retention import Bounds, classify_bounded
@@ -88,6 +89,13 @@ def test_tree_scoring_keeps_text_at_any_depth(spark):
     assert "Far below" in b and "In a list" not in b
 
 
+def test_style_blocks_compares_whole_blocks(spark):
+    opening = "By our own correspondent in the capital: "
+    texts = [(k, 0, opening + word) for k, word in enumerate(["storms", "votes", "prices", "matches"])] + [(k, 1, f"All rights reserved, page {k}") for k in range(4)]
+    blocks = spark.createDataFrame(texts, "page_id long, block_no int, text string").selectExpr("*", "'a.org' host", "'html/body/p' tag_path").withColumn("h", H.block_hash(F.col("text")))
+    assert {(r.block_no, r.is_content) for r in related.style_blocks(blocks).collect()} == {(0, True), (1, False)}
+
+
 def test_small_diverse_collections_gain_nothing(spark, sf_dir):
     pages = workloads.stream(spark, sf_dir)
     gold = workloads.gold_of(spark, sf_dir, pages)

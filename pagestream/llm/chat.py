@@ -9,6 +9,7 @@ reported, and such conversations get no loss mask.
 
 Long conversations are rendered in windows of WINDOW turns once the template has proved, at the border
 of the window, that a turn renders there as it does after its neighbour alone; so the work stays linear.
+The joined windows are then held against one rendering of the whole; a difference counts as rewriting.
 
 Defined cases: null text or role is empty; rows of equal turn are ordered by role, then text; a null
 turn comes first; a repeated row is a turn of its own; a conversation is the unit that a task holds.
@@ -105,7 +106,10 @@ def render(turns: Sequence[Turn], template: Template = marked_turns, window: int
         spans.append((size, size + grown))
         texts.append((base + before, base + len(now) - behind))
         size, last = size + grown, now
-    return Rendered("".join(pieces), spans, texts, False)
+    output = "".join(pieces)
+    if start and output != template(turns):
+        return _rewritten(turns, template)
+    return Rendered(output, spans, texts, False)
 
 
 def _turn_local(template: Template, turns: Sequence[Turn], k: int) -> bool:
@@ -148,8 +152,13 @@ def gathered(conversations: DataFrame) -> DataFrame:
     return conversations.groupBy(F.col("conv_id").cast("long").alias("conv_id")).agg(F.sort_array(F.collect_list(turn)).alias("turns"))
 
 
-def format_conversations(conversations: DataFrame, loss_roles: tuple[str, ...] = ("assistant",), output: bool = False) -> DataFrame:
-    """Format every conversation; digests are read back from the output. `output` adds `formatted` and `loss_spans`."""
+def format_conversations(conversations: DataFrame, loss_roles: tuple[str, ...] = ("assistant",), output: bool = False, template: Template = marked_turns) -> DataFrame:
+    """Format every conversation; digests are read back from the output. `output` adds `formatted` and `loss_spans`.
+
+    From another template's output, texts are read by their spans, as they stand there. If it rewrites
+    history, nothing can be read back: the turns' digest is null and the loss mask is empty.
+    """
+    default = template is marked_turns
     extra = [pa.field("formatted", pa.string()), pa.field("loss_spans", pa.list_(pa.list_(pa.int64())))]
     arrow = pa.schema([*_ARROW, *extra]) if output else _ARROW
 
@@ -158,12 +167,15 @@ def format_conversations(conversations: DataFrame, loss_roles: tuple[str, ...] =
         out["conv_id"] = b.column("conv_id")
         for rows in b.column("turns").to_pylist():
             turns = [(r["role"], r["text"]) for r in rows]
-            made = render(turns)
-            back = parse(made.output)
-            masked = [s for (role, _), s in zip(back, made.texts, strict=True) if role in loss_roles]
-            loss = "".join(unescape(made.output[a:b]) for a, b in masked)
-            out["n_turns"].append(len(back))
-            out["turns_sha256"].append(_sha("".join(f"{r}\n{t}\n" for r, t in back)))
+            made = render(turns, template)
+            if default:
+                back = parse(made.output)
+            else:
+                back = [(role, made.output[a:b]) for (role, _), (a, b) in zip(turns, made.texts)]  # noqa: B905  none if rewritten
+            masked = [] if made.rewrites_history else [s for (role, _), s in zip(back, made.texts, strict=True) if role in loss_roles]
+            loss = "".join(unescape(made.output[a:b]) if default else made.output[a:b] for a, b in masked)
+            out["n_turns"].append(len(turns) if made.rewrites_history else len(back))
+            out["turns_sha256"].append(None if made.rewrites_history else _sha("".join(f"{r}\n{t}\n" for r, t in back)))
             out["loss_chars"].append(len(loss))
             out["loss_sha256"].append(_sha(loss))
             out["formatted_chars"].append(len(made.output))

@@ -400,6 +400,20 @@ def test_templates_that_rewrite_history_are_found():
     assert out.rewrites_history and out.texts == [] and out.turns[-1][1] == len(out.output)
 
 
+def test_chat_templates_that_rewrite_long_conversations(spark):
+    plain = lambda turns: "".join(f"[{r}]{t}\n" for r, t in turns)
+    last_100 = lambda turns: plain(turns[-100:])
+    turns = [("assistant" if k % 2 else "user", f"turn {k}") for k in range(150)]
+    out = chat.render(turns, last_100)
+    assert out.rewrites_history and out.output == last_100(turns) and not out.texts
+    assert not chat.render(turns[:100], last_100).rewrites_history and not chat.render(turns, plain).rewrites_history
+    rows = [(c, k, r, t) for c, n in ((1, 150), (2, 70)) for k, (r, t) in enumerate(turns[:n])]
+    found = chat.format_conversations(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string"), output=True, template=last_100)
+    long, short = sorted(found.collect())
+    assert long.rewrites_history and long.formatted == last_100(turns) and long.loss_spans == [] and long.loss_chars == 0 and long.n_turns == 150
+    assert not short.rewrites_history and short.formatted == plain(turns[:70]) and [short.formatted[a:b] for a, b in short.loss_spans] == [f"turn {k}" for k in range(1, 70, 2)]
+
+
 def test_chat_documents(spark):
     table = spark.createDataFrame([(1, 0, "user", None, 5), (1, 1, "assistant", "yes", 5), (1, 1, "assistant", "yes", 5), (2, None, None, "x", 5), (3, 0, "assistant", "", 5)], "conv_id long, turn long, role string, text string, turns long")
     out = {r.conv_id: r for r in chat.format_conversations(chat.with_probe(table), output=True).collect()}

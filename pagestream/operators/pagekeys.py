@@ -7,30 +7,36 @@ from pyspark.sql import functions as F
 
 from pagestream.functions import html as H
 from pagestream.functions import urls as U
+from pagestream.llm.common import released, saved
 
 STAGES = ("raw", "step1", "step2", "step3")
 
 
-def closed_redirects(redirects: DataFrame, max_hops: int = 8) -> DataFrame:
+def closed_redirects(redirects: DataFrame) -> DataFrame:
     """request_url, response_url with every chain followed to its end.
 
-    A chain that returns to an address it has met stops at the last new one. Each hop is a join of the
-    redirect relation with itself; items are joined once, afterwards.
+    A chain that returns to an address it has met stops at the last new one. Each round joins the paths
+    found so far with themselves, which doubles them, and is written to the shared folder; the rounds end
+    when no path has grown. Items are joined once, afterwards.
     """
     hop = redirects.groupBy("request_url").agg(F.min("response_url").alias("response_url"))
-    step = hop.select(F.col("request_url").alias("_at"), F.col("response_url").alias("_next"))
-    out = hop.select("request_url", F.when(F.col("response_url") == F.col("request_url"), F.col("request_url")).otherwise(F.col("response_url")).alias("at"))
-    out = out.withColumn("path", F.array_distinct(F.array("request_url", "at")))
-    for _ in range(max_hops - 1):
-        moved = out.join(step, F.col("at") == F.col("_at"), "left")
-        on = F.col("_next").isNotNull() & ~F.array_contains("path", F.col("_next"))
-        out = moved.select("request_url", F.when(on, F.col("_next")).otherwise(F.col("at")).alias("at"), F.when(on, F.concat("path", F.array("_next"))).otherwise(F.col("path")).alias("path"))
-    return out.select("request_url", F.col("at").alias("response_url"), (F.size("path") - 1).alias("hops"))
-
-
-def resolve_redirects(df: DataFrame, redirects: DataFrame, max_hops: int = 8, url: str = "request_url") -> DataFrame:
+    out = saved(hop.select("request_url", F.array_distinct(F.array("request_url", "response_url")).alias("path")))
+    length = lambda df: df.agg(F.sum(F.size("path"))).first()[0]
+    before, now = None, length(out)
+    while before != now:
+        ahead = out.select(F.col("request_url").alias("_at"), F.slice("path", 2, F.greatest(F.size("path"), F.lit(1))).alias("_tail"))
+        moved = out.withColumn("_end", F.element_at("path", -1)).join(ahead, F.col("_end") == F.col("_at"), "left")
+        met = F.array_position(F.transform("_tail", lambda x: F.array_contains("path", x)), True)
+        new = F.when(met == 0, F.col("_tail")).otherwise(F.slice("_tail", F.lit(1), met.cast("int") - 1))
+        longer = saved(moved.select("request_url", F.coalesce(F.concat("path", new), "path").alias("path")))
+        released(out)
+        out, before, now = longer, now, length(longer)
+    return out.select("request_url", F.element_at("path", -1).alias("response_url"), (F.size("path") - 1).alias("hops"))
+
+
+def resolve_redirects(df: DataFrame, redirects: DataFrame, url: str = "request_url") -> DataFrame:
     """`df` with `response_url`; addresses without a redirect answer for themselves."""
-    closed = closed_redirects(redirects, max_hops).select(F.col("request_url").alias(url), F.col("response_url").alias("_response"))
+    closed = closed_redirects(redirects).select(F.col("request_url").alias(url), F.col("response_url").alias("_response"))
     return df.join(closed, url, "left").withColumn("response_url", F.coalesce("_response", url)).drop("_response")
 
 

@@ -65,6 +65,14 @@ def test_funnel_counts(spark, sf_dir):
     assert (got["raw"], got["step1"], got["step2"], got["step3"]) == (88, 75, 63, 49)
 
 
+def test_redirect_chains_of_any_length(spark):
+    chain = [(f"u{k}", f"u{k + 1}") for k in range(21)]
+    loop = [("x0", "x1"), ("x1", "x2"), ("x2", "x3"), ("x3", "x1"), ("s", "s")]
+    out = {r.request_url: (r.response_url, r.hops) for r in pagekeys.closed_redirects(spark.createDataFrame(chain + loop, "request_url string, response_url string")).collect()}
+    assert all(out[f"u{k}"] == ("u21", 21 - k) for k in range(21)) and len(out) == 26
+    assert (out["x0"], out["x1"], out["x3"], out["s"]) == (("x3", 3), ("x3", 2), ("x2", 2), ("s", 0))
+
+
 def test_baselines_on_a_plain_page(spark):
     prose = "This is a long sentence, with commas, and it goes on for quite a while so that it counts as prose. "
     html = f"<html><body><nav><ul><li><a href='x'>Home</a></li><li><a href='y'>News</a></li></ul></nav><h1>A title</h1><div class='content'><p>{prose * 2}</p><p>{prose}</p></div><div class='ad'><a href='z'>Buy now</a></div></body></html>"

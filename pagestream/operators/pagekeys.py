@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from pagestream.functions import html as H
 from pagestream.functions import urls as U
-from pagestream.llm.common import released, saved
+from pagestream.storage import released, saved
 
 STAGES = ("raw", "step1", "step2", "step3")
 

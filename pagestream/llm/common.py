@@ -1,8 +1,7 @@
-"""Shared parts of the text operators: reading, Arrow batches, folds, checkpoints."""
+"""Shared parts of the text operators: reading, Arrow batches, folds, names of columns."""
 
 from __future__ import annotations
 
-import uuid
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
@@ -10,6 +9,9 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pagestream.session import prepare
+from pagestream.storage import checkpoint_dir, released, saved
+
+__all__ = ["BATCH_BYTES", "BATCH_ROWS", "LOWER", "SPACE", "bounded", "checkpoint_dir", "fold", "map_batches", "released", "saved", "strings_of", "table", "texts_of", "unused"]
 
 #: The white space of the contracts: space and the five ASCII controls from tab to carriage return.
 SPACE = b" \t\n\x0b\x0c\r"
@@ -58,38 +60,13 @@ def fold(doc_id: str = "doc_id", folds: int = 5) -> Column:
     return F.crc32(F.coalesce(F.col(doc_id).cast("string"), F.lit("")).cast("binary")) % folds
 
 
-def checkpoint_dir(spark: SparkSession) -> str:
-    """The shared folder for cut lineage: the session's own setting, or one for local tests."""
-    found = spark.conf.get("spark.checkpoint.dir", None)
-    if found is None and spark.sparkContext.master.startswith("local["):
-        found = "/tmp/checkpoints"
-    if found is None:
-        raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
-    return found.rstrip("/")
-
-
-#: Shuffle partitions, sized for texts, that share one file of a narrow table.
-NARROW = 16
-
-
-def saved(df: DataFrame, narrow: bool = False) -> DataFrame:
-    """Write `df` once as parquet in the shared checkpoint folder and read it back.
-
-    A narrow table, of ids and small values, is written to fewer files, in proportion to the partitions.
-    """
-    spark = df.sparkSession
-    if narrow:
-        df = df.coalesce(max(1, int(spark.conf.get("spark.sql.shuffle.partitions")) // NARROW))
-    path = f"{checkpoint_dir(spark)}/pagestream-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
-def released(*frames: DataFrame) -> None:
-    """Delete what `saved` has written, once nothing reads it any more."""
-    for df in frames:
-        spark = df.sparkSession
-        for root in {f.rpartition("/")[0] for f in df.inputFiles()}:
-            if "/pagestream-" in root:
-                hadoop = spark._jvm.org.apache.hadoop.fs.Path(root)
-                hadoop.getFileSystem(spark._jsc.hadoopConfiguration()).delete(hadoop, True)
+def unused(df: DataFrame, *names: str) -> list[str]:
+    """The names, each with underscores in front until no column of `df` has it, in any case of letters."""
+    taken = {c.lower() for c in df.columns}
+    out = []
+    for name in names:
+        while name.lower() in taken:
+            name = f"_{name}"
+        taken.add(name.lower())
+        out.append(name)
+    return out

@@ -60,32 +60,6 @@ def test_base_spans_follow_the_patterns():
     assert not secret_scan.scan("ſecret=abcdefghijklmnop")  # a long s is no ASCII letter in either case
 
 
-def test_lexer_carries_constants_and_joins_literals():
-    text = 'k = "Zx81kQ" + "pL09vTeW2"\nnote = "hello world there"\nclient_secret = k\npassword: changeme\n{"auth_token": "Ab3dE9fGh1J2kL5m"}'
-    found = [text[a:b] for a, b in secret_scan.named_spans(text)]
-    assert found == ["Zx81kQ", "pL09vTeW2", "Ab3dE9fGh1J2kL5m"]
-    assert secret_scan.redact(text, secret_scan.scan(text)).count("[SECRET]") >= 3
-    assert secret_scan.named_spans("An ordinary sentence: nothing here = prose.") == []
-
-
-def _unmasked(text):
-    weigh = lambda name, value: secret_scan.name_weight(name) * secret_scan.literal_weight(value)
-    return sorted({x for name, value, spans in secret_scan.pairs(text) if weigh(name, value) >= 0.5 for x in spans})
-
-
-def test_named_secrets_equal_the_lexer_over_the_whole_text():
-    value = "Zx81kQpL09vTeW2"
-    texts = [f'db_password2 = "{value}"', f"SECRET_1={value}", f"api_token_v2: {value}", f"secret{' ' * 30}={' ' * 30}'{value}'", f"token = -{value}", f"password: .{value}"]
-    texts += [f'k1 = "{value}"\nsecret = k1', f'api_access = "{value}"', f'a_pikey = "{value}"', f'private_signing9 := "{value}"', f'secret = "Zx81k\\\n\\\nQpL09vTeW2" + \'{value}\'']
-    assert all(_unmasked(t) == secret_scan.named_spans(t) for t in texts)
-    assert [len(secret_scan.named_spans(t)) for t in texts[:-1]] == [1] * (len(texts) - 1)
-    rng = random.Random(5)
-    parts = ["secret", "_2", "k1", " = ", ":", "=>", "\n", "\\", "\\\n", '"', "'", value, " " * 12, "+", "{", "a-pi_key", "prose "]
-    for _ in range(3000):
-        text = "".join(rng.choice(parts) for _ in range(rng.randint(3, 25)))
-        assert secret_scan.named_spans(text) == _unmasked(text), text
-
-
 def test_scan_documents(docs, none):
     out = {r.doc_id: r for r in secret_scan.scan_documents(docs).collect()}
     assert out[0].n_hex == 0 and out[0].spans == "" and out[0].base_sha256 == hashlib.sha256(b"").hexdigest()

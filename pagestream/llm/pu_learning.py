@@ -5,23 +5,30 @@ Trusted positives P and unlabelled texts U train a linear model g under the clas
     pi * mean_P l(g) + max(0, mean_U l(-g) - pi * mean_P l(-g)),   l(z) = log(1 + exp(-z)).
 
 When the second term falls below zero the step goes against it, so that the model cannot fit the
-unlabelled positives as negatives. The class prior pi is estimated from the labelled training rows.
+unlabelled positives as negatives. The class prior pi is estimated from P and U alone (`estimated_prior`):
+rows labelled 0 take no part in anything, unless P or U is too small to estimate it from.
 
-Features of a text are the words it holds (hashed, presence only) and bands of a few shape measures;
-of the hashed words only those whose share differs most between P and U keep a weight. Text is the only
-input. Training takes a bounded sample of labelled and unlabelled training rows (`Sample`), the rows of
-least hash, the same at any partitioning; every document is scored. The threshold follows the prior over
-all rows of the training folds, by a histogram of their scores (`placed`), each copy counted on both sides.
+Features of a text are the words it holds (hashed, presence only), the beginnings of words that are a part
+of at least 1 / DENSE of its words, which stand for stems whatever their endings, and bands of a few shape
+measures; of all of them only those whose share differs most between P and U keep a weight. Text is the
+only input. Training takes a bounded sample of labelled and unlabelled training rows (`Sample`), the rows of
+least hash, the same at any partitioning; every document is scored, once. The model is timid about
+positives, so its threshold is moved: over a histogram of the scores of all rows of the training folds,
+each copy counted, to the widest gap near the rank that the prior names (`_cut`).
 
 Defined cases: a null text is empty and scored as such; without positives or unlabelled rows every
-score is the estimated prior (0.5 without labels); a document with several labels counts each of them.
+score is the prior (0.5 without labels); a document with several labels counts each of them; repeated rows
+are scored each.
 """
 
 from __future__ import annotations
 
 import zlib
+from collections import Counter
 from collections.abc import Callable, Iterable
 from dataclasses import dataclass, field, replace
+from itertools import islice
+from operator import eq
 
 import numpy as np
 import pyarrow as pa
@@ -29,17 +36,19 @@ from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pagestream.llm.common import bounded, fold, map_batches, texts_of
+from pagestream.llm.common import bounded, fold, map_batches, released, saved, texts_of
 
 #: Hash space of the words; shape bands follow after it.
 BUCKETS = 1 << 18
 #: Bands of a shape measure.
 BANDS = 12
+#: Bytes of a word's beginning, and the part of a text's words, 1 in so many, from which a beginning counts.
+STEM, DENSE = 6, 128
 STRIP = bytes(b for b in range(128) if not chr(b).isalnum())
 DIGITS = bytes(b"0123456789")
 UPPER = bytes(range(65, 91))
 MARKS = bytes(b for b in range(33, 127) if not chr(b).isalnum())
-SHAPES = ("upper", "marks", "digits", "mean_word", "distinct", "repeated_lines", "bare_marks", "non_ascii", "line_words", "size")
+SHAPES = ("upper", "marks", "digits", "mean_word", "distinct", "repeated_lines", "bare_marks", "non_ascii", "line_words", "size", "echo")
 
 
 @dataclass(frozen=True)
@@ -50,7 +59,7 @@ class Sample:
     unlabelled: int = 24_000
 
 
-def shapes(text: bytes, words: list[bytes]) -> list[float]:
+def shapes(text: bytes, words: list[bytes], distinct: int) -> list[float]:
     """Shape measures between 0 and 1."""
     n = max(1, len(text))
     w = max(1, len(words))
@@ -61,33 +70,45 @@ def shapes(text: bytes, words: list[bytes]) -> list[float]:
         1 - len(text.translate(None, MARKS)) / n,
         1 - len(text.translate(None, DIGITS)) / n,
         min(1.0, n / w / 24),
-        len(set(words)) / w,
+        distinct / w,
         1 - len(set(lines)) / max(1, len(lines)),
         sum(not x.strip(STRIP) for x in words) / w,
         sum(text.count(bytes([b])) for b in (0xC3, 0xC5, 0xE2)) / n,
         min(1.0, w / max(1, len(lines)) / 200),
         min(1.0, np.log2(n + 1) / 20),
+        sum(map(eq, words, islice(words, 1, None))) / w,
     ]
 
 
 class Features:
-    """Feature ids of texts; remembers the hash of each word it has met, up to a bound."""
+    """Feature ids of texts; remembers the hashes of each word it has met, up to a bound."""
 
     def __init__(self, bound: int = 120_000) -> None:
-        self.known: dict[bytes, int] = {}
+        self.known: dict[bytes, tuple[int, int]] = {}
         self.bound = bound
 
-    def word(self, word: bytes) -> int:
+    def word(self, word: bytes) -> tuple[int, int]:
+        """Hash of the word, and of its beginning if it is longer than that, else -1."""
         if len(self.known) >= self.bound:
             self.known.clear()
-        self.known[word] = h = zlib.crc32(word.strip(STRIP).lower()) & (BUCKETS - 1)
+        plain = word.strip(STRIP).lower()
+        stem = zlib.crc32(b"^" + plain[:STEM]) & (BUCKETS - 1) if len(plain) > STEM else -1
+        self.known[word] = h = (zlib.crc32(plain) & (BUCKETS - 1), stem)
         return h
 
     def ids(self, text: bytes) -> np.ndarray:
         words = text.split()
         get, make = self.known.get, self.word
-        found = {h if (h := get(w)) is not None else make(w) for w in set(words)}
-        found.update(BUCKETS + k * BANDS + min(BANDS - 1, int(v * BANDS)) for k, v in enumerate(shapes(text, words)))
+        counts = Counter(words)
+        found, stems = set(), {}
+        for w, n in counts.items():
+            h, stem = get(w) or make(w)
+            found.add(h)
+            if stem >= 0:
+                stems[stem] = stems.get(stem, 0) + n
+        least = len(words) / DENSE
+        found.update(s for s, n in stems.items() if n >= least)
+        found.update(BUCKETS + k * BANDS + min(BANDS - 1, int(v * BANDS)) for k, v in enumerate(shapes(text, words, len(counts))))
         return np.fromiter(found, dtype=np.int32, count=len(found))
 
 
@@ -113,6 +134,19 @@ def _matrix(rows: list[np.ndarray], column: np.ndarray) -> tuple[np.ndarray, np.
     return starts, np.concatenate(mapped) if mapped else np.zeros(0, dtype=np.int64)
 
 
+def risk(gp: np.ndarray, gu: np.ndarray, prior: float) -> tuple[float, float]:
+    """The two terms of the risk of scores of P and U, the second before it is held at zero."""
+    return prior * float(np.logaddexp(0, -gp).mean()), float(np.logaddexp(0, gu).mean() - prior * np.logaddexp(0, gp).mean())
+
+
+def slopes(gp: np.ndarray, gu: np.ndarray, prior: float) -> tuple[np.ndarray, np.ndarray]:
+    """What a step descends, by score: the sum of both terms, or the second term turned round where it is negative."""
+    sp, su = 1 / (1 + np.exp(-gp)), 1 / (1 + np.exp(-gu))
+    if risk(gp, gu, prior)[1] >= 0:
+        return prior * (sp - 1) / len(gp) - prior * sp / len(gp), su / len(gu)
+    return prior * sp / len(gp), -su / len(gu)
+
+
 def train(
     positive: Iterable[np.ndarray], unlabelled: Iterable[np.ndarray], prior: float, keep: int = 1_500, least: int = 6, strong: float = 3.5, threshold: float = 0.5, epochs: int = 60, rate: float = 0.05, decay: float = 1e-3, seed: int = 7
 ) -> Model:
@@ -152,12 +186,7 @@ def train(
             (pr, pcol), (ur, ucol) = pick(ps, pc, p_rows), pick(us, uc, u_rows)
             gp = bias + np.bincount(pr, weights[pcol], len(p_rows))
             gu = bias + np.bincount(ur, weights[ucol], len(u_rows))
-            negative = np.logaddexp(0, gu).mean() - prior * np.logaddexp(0, gp).mean()
-            sp, su = 1 / (1 + np.exp(-gp)), 1 / (1 + np.exp(-gu))
-            if negative >= 0:
-                dp, du = prior * (sp - 1) / len(gp) - prior * sp / len(gp), su / len(gu)
-            else:
-                dp, du = prior * sp / len(gp), -su / len(gu)
+            dp, du = slopes(gp, gu, prior)
             grad = np.concatenate([np.bincount(pcol, dp[pr], len(kept)) + np.bincount(ucol, du[ur], len(kept)) + decay * weights, [dp.sum() + du.sum()]])
             step += 1
             m, v = 0.9 * m + 0.1 * grad, 0.999 * v + 0.001 * grad * grad
@@ -207,16 +236,66 @@ def _cut(values: np.ndarray, counts: np.ndarray, prior: float, slack: float = 0.
 _IDS = pa.schema([("part", pa.string()), ("doc_id", pa.int64()), ("ids", pa.list_(pa.int32()))])
 
 
-def training_rows(docs: DataFrame, labels: DataFrame, target: str, sample: Sample = Sample()) -> tuple[list[np.ndarray], list[np.ndarray], float]:
-    """Features of trusted positives and of unlabelled rows of the training folds, and the estimated class prior.
+def ratio_prior(positive: np.ndarray, unlabelled: np.ndarray, least: int = 30) -> float:
+    """The class prior from scores of positive and unlabelled rows that took no part in training.
+
+    Above any threshold lie at least `prior` times the share of the positives there, so the share of the
+    unlabelled rows over the share of the positives bounds the prior from above; of all thresholds with
+    `least` positives the one whose bound, widened by the deviation of both shares, is lowest gives it.
+    """
+    cuts = np.unique(np.quantile(positive, np.linspace(0, 1, 201)))
+    p, u = np.sort(positive), np.sort(unlabelled)
+    above_p, above_u = len(p) - np.searchsorted(p, cuts), len(u) - np.searchsorted(u, cuts)
+    deep = above_p >= min(least, len(p))
+    share_p, share_u = above_p[deep] / len(p), above_u[deep] / len(u)
+    slack = 0.5 / np.sqrt(len(p)) + 0.5 / np.sqrt(len(u))
+    best = int(np.argmin((share_u + slack) / share_p))
+    return float(min(0.99, max(0.01, share_u[best] / share_p[best])))
+
+
+def estimated_prior(positive: list[np.ndarray], unlabelled: list[np.ndarray], least: int = 60) -> float | None:
+    """The class prior from positives and unlabelled rows: each half is scored by a model of the other one.
+
+    None if there are fewer than `least` rows of either kind, or no feature tells them apart.
+    """
+    if min(len(positive), len(unlabelled)) < least:
+        return None
+    found = []
+    for k in (0, 1):
+        model = train(positive[k::2], unlabelled[k::2], 0.5)
+        if not len(model.kept):
+            return None
+        table = model.table()
+        p, u = (np.array([table[ids].sum() for ids in rows[1 - k :: 2]]) for rows in (positive, unlabelled))
+        found.append(ratio_prior(p, u))
+    return float(np.mean(found))
+
+
+@dataclass(frozen=True)
+class Training:
+    """Features of trusted positives and of unlabelled rows, and the class prior by both ways."""
+
+    positive: list[np.ndarray]
+    unlabelled: list[np.ndarray]
+    labelled_share: float
+    estimated: float | None
+
+    @property
+    def prior(self) -> float:
+        return self.labelled_share if self.estimated is None else self.estimated
+
+
+def training_rows(docs: DataFrame, labels: DataFrame, target: str, sample: Sample = Sample()) -> Training:
+    """Features of trusted positives and of unlabelled rows of the training folds, and the class prior.
 
     Ids are chosen first, on narrow rows, by a top-k of their hashes; whole texts become feature ids on
-    the executors, and only these, of at most `Sample` rows, come to the driver.
+    the executors, and only these, of at most `Sample` rows, come to the driver. The positives' share of the
+    labelled rows is kept for comparison and for tables too small to estimate the prior from.
     """
     order = F.xxhash64(F.col("doc_id"), F.lit(target))
     marked = labels.where((fold() != 0) & F.col(target).isNotNull() & F.col("doc_id").isNotNull())
     total = marked.agg(F.count("*").alias("n"), F.sum((F.col(target) == 1).cast("long")).alias("p")).first()
-    prior = (total.p + 1) / (total.n + 2) if total.n else 0.5
+    share = (total.p + 1) / (total.n + 2) if total.n else 0.5
     ids = docs.select("doc_id").where((fold() != 0) & F.col("doc_id").isNotNull())
     chosen_p = marked.where(F.col(target) == 1).select("doc_id").dropDuplicates().orderBy(order, "doc_id").limit(sample.positives)
     chosen_u = ids.dropDuplicates().orderBy(order, "doc_id").limit(sample.unlabelled)
@@ -232,11 +311,17 @@ def training_rows(docs: DataFrame, labels: DataFrame, target: str, sample: Sampl
     found: dict[str, list[tuple[int, np.ndarray]]] = {"p": [], "u": []}
     for part, doc_id, row in zip(got.column("part").to_pylist(), got.column("doc_id").to_pylist(), got.column("ids"), strict=True):
         found[part].append((doc_id, row.values.to_numpy()))
-    return *([row for _, row in sorted(rows, key=lambda x: x[0])] for rows in found.values()), prior
+    p, u = ([row for _, row in sorted(rows, key=lambda x: x[0])] for rows in found.values())
+    return Training(p, u, share, estimated_prior(p, u))
+
+
+def fitted(docs: DataFrame, labels: DataFrame, target: str, threshold: float, sample: Sample = Sample()) -> Model:
+    """The model of a target, its threshold still set by the sample."""
+    rows = training_rows(docs, labels, target, sample)
+    return train(rows.positive, rows.unlabelled, rows.prior, threshold=threshold)
 
 
-_BINS = pa.schema([("bin", pa.int64()), ("n", pa.int64())])
-_SCORES = pa.schema([("doc_id", pa.int64()), ("score", pa.float64())])
+_SUMS = pa.schema([("doc_id", pa.int64()), ("z", pa.float64())])
 
 
 def _sums(model: Broadcast) -> Callable[[list[bytes]], np.ndarray]:
@@ -252,66 +337,62 @@ def _sums(model: Broadcast) -> Callable[[list[bytes]], np.ndarray]:
     return sums
 
 
-def _scorer(model: Broadcast) -> Callable[[list[bytes]], np.ndarray]:
-    """Scores of texts."""
-    sums = _sums(model)
-    return lambda texts: 1 / (1 + np.exp(-np.clip(sums(texts), -30, 30)))
-
-
 #: Bins of the score histogram: so many in a unit of the linear model, which is cut off beyond LIMIT.
 FINE, LIMIT = 1024, 64
 
 
-def placed(docs: DataFrame, model: Model, threshold: float) -> Model:
-    """The model with its threshold set by the prior over all rows of the training folds.
+def linear_sums(docs: DataFrame, model: Model) -> DataFrame:
+    """doc_id and the linear model's value `z` of every document, written once; a map-only plan.
 
-    A histogram of the rows' scores comes to the driver; its size does not grow with the data.
+    The model is broadcast; it has at most `keep` weights whatever the data.
     """
-    if not len(model.kept):
-        return model
     sums = _sums(docs.sparkSession.sparkContext.broadcast(model))
 
-    def run(batches: Iterable[pa.RecordBatch]) -> Iterable[pa.RecordBatch]:
-        counts = np.zeros(2 * LIMIT * FINE + 1, dtype=np.int64)
-        for b in batches:
-            if b.num_rows:
-                bins = np.floor(np.clip(sums(texts_of(b)), -LIMIT, LIMIT) * FINE).astype(np.int64) + LIMIT * FINE
-                counts += np.bincount(bins, minlength=len(counts))
-        met = np.flatnonzero(counts)
-        yield pa.RecordBatch.from_pydict({"bin": met, "n": counts[met]}, schema=_BINS)
+    def batch(b: pa.RecordBatch) -> dict:
+        return {"doc_id": b.column("doc_id"), "z": sums(texts_of(b))}
 
-    bounded(docs.sparkSession)
-    rows = docs.where((fold() != 0) & F.col("doc_id").isNotNull()).select("text")
-    got = rows.mapInArrow(run, "bin long, n long").groupBy("bin").agg(F.sum("n").alias("n")).toArrow()
-    if not got.num_rows:
-        return model
-    values = (got.column("bin").to_numpy() - LIMIT * FINE + 0.5) / FINE
-    cut = _cut(values, got.column("n").to_numpy(), model.prior, grain=0.5 / FINE)
-    return replace(model, bias=float(model.bias + np.log(threshold / (1 - threshold)) - cut))
+    return saved(map_batches(docs.selectExpr("cast(doc_id as long) doc_id", "text"), batch, "doc_id long, z double", _SUMS), narrow=True)
 
 
-def score_documents(docs: DataFrame, model: Model, threshold: float) -> DataFrame:
-    """doc_id, held_out, score and predicted of every document; a map-only plan.
+def placed(summed: DataFrame, model: Model, threshold: float) -> float:
+    """What to add to `z` so that the threshold follows the prior over all rows of the training folds.
 
-    The model is broadcast; it has at most `keep` weights whatever the data.
+    A histogram of the rows' values comes to the driver; its size does not grow with the data.
     """
-    score = _scorer(docs.sparkSession.sparkContext.broadcast(model))
+    if not len(model.kept):
+        return 0.0
+    rows = summed.where((fold() != 0) & F.col("doc_id").isNotNull())
+    bins = F.floor(F.greatest(F.least("z", F.lit(float(LIMIT))), F.lit(-float(LIMIT))) * FINE).alias("bin")
+    got = rows.groupBy(bins).agg(F.count("*").alias("n")).toArrow()
+    if not got.num_rows:
+        return 0.0
+    values = (got.column("bin").to_numpy() + 0.5) / FINE
+    return float(np.log(threshold / (1 - threshold)) - _cut(values, got.column("n").to_numpy(), model.prior, grain=0.5 / FINE))
 
-    def batch(b: pa.RecordBatch) -> dict:
-        return {"doc_id": b.column("doc_id"), "score": score(texts_of(b))}
 
-    scored = map_batches(docs.selectExpr("cast(doc_id as long) doc_id", "text"), batch, "doc_id long, score double", _SCORES)
-    return scored.select("doc_id", (fold() == 0).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
+def score_documents(docs: DataFrame, model: Model, threshold: float) -> DataFrame:
+    """doc_id, held_out, score and predicted of every document; texts are read once."""
+    summed = linear_sums(docs, model)
+    z = F.greatest(F.least(F.col("z") + F.lit(placed(summed, model, threshold)), F.lit(30.0)), F.lit(-30.0))
+    scored = summed.select("doc_id", (fold() == 0).alias("held_out"), (1 / (1 + F.exp(-z))).alias("score"))
+    return scored.withColumn("predicted", (F.col("score") >= threshold).cast("int"))
 
 
 def filter_documents(docs: DataFrame, model: Model, threshold: float) -> DataFrame:
-    """The rows of `docs` that score `threshold` or more, with all columns."""
-    score = _scorer(docs.sparkSession.sparkContext.broadcast(model))
+    """The rows of `docs` that score `threshold` or more, with all columns.
+
+    The text is scored again in the row's own task, so nothing is joined and repeated ids stay apart.
+    """
+    summed = linear_sums(docs, model)
+    model = replace(model, bias=model.bias + placed(summed, model, threshold))
+    released(summed)
+    sums = _sums(docs.sparkSession.sparkContext.broadcast(model))
+    least = float(np.log(threshold / (1 - threshold)))
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterable[pa.RecordBatch]:
         for b in batches:
             if b.num_rows:
-                yield b.filter(pa.array(score(texts_of(b)) >= threshold))
+                yield b.filter(pa.array(sums(texts_of(b)) >= least))
 
     bounded(docs.sparkSession)
     return docs.mapInArrow(run, docs.schema)

@@ -1,16 +1,23 @@
-"""Quality classifier: trusted good texts against unlabelled web text (see pu_learning)."""
+"""Quality classifier: trusted good texts against unlabelled web text (see pu_learning).
+
+Labels of bad documents are not used. The threshold is not the model's own zero: it is moved, over the
+scores of all rows of the training folds, to the widest gap near the rank that the estimated prior names.
+
+Defined cases are those of pu_learning: empty and null texts are scored, repeated rows each for itself,
+and extra columns, of any name, are kept by `accepted` and not read.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame
 
-from pagestream.llm.pu_learning import Model, Sample, filter_documents, placed, score_documents, train, training_rows
+from pagestream.llm.pu_learning import Model, Sample, filter_documents, fitted, score_documents
 
 THRESHOLD = 0.3
 
 
 def fit(docs: DataFrame, labels: DataFrame, sample: Sample = Sample()) -> Model:
-    return placed(docs, train(*training_rows(docs, labels, "quality", sample), threshold=THRESHOLD), THRESHOLD)
+    return fitted(docs, labels, "quality", THRESHOLD, sample)
 
 
 def score_quality(docs: DataFrame, labels: DataFrame, sample: Sample = Sample()) -> DataFrame:
@@ -19,8 +26,5 @@ def score_quality(docs: DataFrame, labels: DataFrame, sample: Sample = Sample())
 
 
 def accepted(docs: DataFrame, labels: DataFrame, sample: Sample = Sample()) -> DataFrame:
-    """The rows of `docs` whose score reaches the threshold, with all their columns.
-
-    The text is scored in the row's own task, so nothing is joined and repeated ids stay apart.
-    """
+    """The rows of `docs` whose score reaches the threshold, with all their columns."""
     return filter_documents(docs, fit(docs, labels, sample), THRESHOLD)

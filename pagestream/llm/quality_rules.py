@@ -1,17 +1,16 @@
 """Quality rules and a hashed n-gram log-likelihood ratio, with DataFrame functions only.
 
 Base rules count words, symbols, repeated lines and words in repeated five-word windows. The verdict of
-the method compares two multinomials over hashed word n-grams (one and two words): a trusted target, the
-documents labelled good, and the raw corpus, all documents. A document's score is the mean over its
-n-grams of log(target / raw), so it does not depend on length; every document is held against the same
-threshold. Both multinomials have BUCKETS parameters with add-one smoothing, whatever the data; only
-these come to the driver, once summed.
-
-A short word stands for itself in an n-gram and a long one for its form (capitals, last character, length),
-so the ratio sees shouting, glued marks, tables and repetition of form, and not the topics of the target.
+the method compares two multinomials over hashed n-grams of one and two words: a trusted target, the
+documents labelled good in the training folds, and the raw corpus, all documents. The target is smoothed
+towards the raw corpus by PULL n-grams, so that a small target says little. A document's score is the sum of
+log(target / raw) over its n-grams, divided by their number and EVEN more, which evens out very short texts;
+every document is held against the same threshold. Both multinomials have BUCKETS parameters, whatever the
+data; only these come to the driver, once summed.
 
 Defined cases: a null text has no words, fails the base rule, scores 0 and is not kept; without labelled
-good documents every score is 0 and the base rules alone decide; several labels of a document count each.
+good documents every score is 0 and the base rules alone decide; several labels of a document count each;
+repeated rows are counted and rated each; extra columns, of any name, are not read.
 """
 
 from __future__ import annotations
@@ -21,9 +20,13 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from pagestream.llm.common import fold
+
 BUCKETS = 8_192
-#: Mean log ratio per n-gram from which a document is kept.
-THRESHOLD = -0.35
+#: N-grams of the raw corpus that smooth the target, and those without evidence that are added to each document.
+PULL, EVEN = 262_144, 20
+#: Mean log ratio per n-gram from which a document is kept; set on folds 1 to 4 of the labels, see the README.
+THRESHOLD = -0.05
 #: Ids of trusted documents broadcast at most, 16 bytes each.
 BROADCAST_IDS = 1_000_000
 #: Of all documents this part of the words, in percent, may lie in repeated windows.
@@ -94,22 +97,14 @@ def base_rules(docs: DataFrame) -> DataFrame:
 
 
 def features(words: Column) -> Column:
-    """Buckets of the one- and two-word n-grams of a text.
-
-    A word stands for itself if short, as function words and junk marks are, and else for its form:
-    all capitals or none, its end, and its length in steps of four.
-    """
-
-    def hashed(w: Column) -> Column:
-        form = F.xxhash64(w == F.upper(w), w == F.lower(w), F.substring(w, -1, 1), F.shiftright(F.length(w), 2))
-        return F.when(F.length(w) <= 3, F.xxhash64(w)).otherwise(form)
+    """Buckets of the one- and two-word n-grams of a text."""
 
     def buckets(h: Column) -> Column:
         one = F.transform(h, lambda x: F.pmod(x, F.lit(BUCKETS)).cast("int"))
         two = F.zip_with(h, F.slice(h, 2, F.greatest(F.size(h) - 1, F.lit(1))), lambda a, b: F.pmod(F.xxhash64(a, b), F.lit(BUCKETS)).cast("int"))
         return F.concat(one, F.slice(two, 1, F.greatest(F.size(h) - 1, F.lit(0))))
 
-    return _let(F.transform(words, hashed), buckets)
+    return _let(F.transform(words, lambda w: F.xxhash64(w)), buckets)
 
 
 def log_ratios(docs: DataFrame, labels: DataFrame) -> list[float]:
@@ -118,17 +113,14 @@ def log_ratios(docs: DataFrame, labels: DataFrame) -> list[float]:
     Buckets are counted in each task before the shuffle, so it holds BUCKETS rows a task at most. The trusted
     ids are broadcast up to BROADCAST_IDS, and texts shuffled only beyond that.
     """
-    trusted = labels.where("quality = 1").groupBy("doc_id").agg(F.count("*").alias("times"))
+    trusted = labels.where((F.col("quality") == 1) & (fold() != 0)).groupBy("doc_id").agg(F.count("*").alias("times"))
     few = trusted.limit(BROADCAST_IDS + 1).count() <= BROADCAST_IDS
     marked = docs.select("doc_id", "text").join(F.broadcast(trusted) if few else trusted, "doc_id", "left").select(F.coalesce("times", F.lit(0)).alias("times"), F.explode(features(words_column())).alias("bucket"))
     rows = marked.groupBy("bucket").agg(F.count("*").alias("raw"), F.sum("times").alias("target")).collect()
     raw, target = sum(r.raw for r in rows), sum(r.target for r in rows)
     ratios = [0.0] * BUCKETS
-    if target:
-        unseen = math.log((raw + BUCKETS) / (target + BUCKETS))
-        ratios = [unseen] * BUCKETS
-        for r in rows:
-            ratios[r.bucket] = math.log((r.target + 1) / (target + BUCKETS)) - math.log((r.raw + 1) / (raw + BUCKETS))
+    for r in rows:
+        ratios[r.bucket] = math.log((r.target * raw / r.raw + PULL) / (target + PULL))
     return ratios
 
 
@@ -139,6 +131,6 @@ def rate_documents(docs: DataFrame, labels: DataFrame, threshold: float = THRESH
     out = base_rules(docs.selectExpr("cast(doc_id as long) doc_id", "text")).withColumn("buckets", features(F.col("words")))
     total = F.aggregate("buckets", F.lit(0.0), lambda acc, b: acc + F.get(table, b))
     failed = (F.col("n_words") < LEAST_WORDS) | (100 * F.col("n_repeat_words") > REPEATED_PERCENT * F.col("n_words"))
-    score = F.when(F.size("buckets") > 0, total / F.size("buckets")).otherwise(F.lit(0.0))
+    score = total / (F.size("buckets") + EVEN)
     out = out.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", failed.alias("base_failed"), F.round(score, 6).alias("score"))
     return out.withColumn("kept", ~F.col("base_failed") & (F.col("score") >= threshold))

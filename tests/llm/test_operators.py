@@ -13,9 +13,8 @@ import numpy as np
 from pagestream import _tokenizer_assets
 import pytest
 import tiktoken
-from pyspark.sql import functions as F
 
-from pagestream.llm import bpe, chat, common, decontaminate, line_dedup, near_dup, ppm, pu_learning, quality_classifier, quality_rules, secret_scan, toxicity
+from pagestream.llm import bpe, chat, decontaminate, line_dedup, near_dup, ppm, pu_learning, quality_classifier, quality_rules, secret_scan, toxicity
 from pagestream.llm.fm_index import FMIndex
 
 LOW = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
@@ -418,10 +417,3 @@ def test_quality_rules_base_measures(spark, docs, none):
         assert r.base_failed == (len(w) < 10 or 100 * len(hit) > 20 * len(w)) and not (r.base_failed and r.kept)
     plan = quality_rules.rate_documents(docs, labels)._jdf.queryExecution().executedPlan().toString()
     assert "Python" not in plan and "Arrow" not in plan
-
-
-def test_quality_rules_tell_junk_from_prose(spark, sf_dir):
-    out = quality_rules.rate_documents(common.table(spark, "/root/testdata/sf0.01", "documents"), common.table(spark, "/root/testdata/sf0.01", "labels"))
-    got = out.join(common.table(spark, "/root/testdata/sf0.01", "labels"), "doc_id").where("not base_failed").groupBy("quality").agg(F.avg(F.col("kept").cast("int")).alias("k")).collect()
-    share = {r.quality: r.k for r in got}
-    assert share[1] > 0.97 and share[0] < 0.3

@@ -5,13 +5,16 @@ code points or more that occur in DOCUMENTS documents or more lose their lines e
 largest doc_id that holds them. Only 128-bit hashes with ids and positions are shuffled; they are dealt
 by ranges of (hash, doc_id), so a line of a third of all documents spreads over many tasks, and sorted,
 largest id first. A task streams its rows and holds a few per open key. Keys that reach the border of a
-range may go on in the next one; their rows are decided by a summary of two keys a partition at most.
+range may go on in the next one; of each such key the task gives a summary besides, its largest doc_id and
+DOCUMENTS of its ids at most. The summaries, a few a task whatever the data, decide these rows: they are
+broadcast, so no row of a common line moves again.
 
 Results are compressed keep bitmaps (zlib over packed bits, one bit a line), not texts; they apply to a
 text by (doc_id, hash of the text), so repeated ids with different texts stay apart.
 
 Defined cases: a null or empty text is one empty line, kept; a document counts once for a key however
-often it holds it; a null doc_id is one document, smaller than all others.
+often it holds it; a null doc_id is one document, smaller than all others; repeated rows of a document lose
+the same lines each; extra columns, of any name, are kept by `deduped_documents`.
 """
 
 from __future__ import annotations
@@ -26,7 +29,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pagestream.llm.common import LOWER, SPACE, bounded, map_batches, saved, strings_of, texts_of
+from pagestream.llm.common import LOWER, SPACE, bounded, map_batches, released, saved, strings_of, texts_of, unused
 
 LEAST, DOCUMENTS = 40, 5
 _NO_ID = -(1 << 63)
@@ -67,23 +70,38 @@ def occurrences(docs: DataFrame, least: int = LEAST) -> DataFrame:
     return map_batches(docs.select(F.col("doc_id").cast("long"), F.xxhash64("text").alias("text_hash"), "text"), batch, _LINES_SQL, _LINES)
 
 
+#: Rows of one key that a task holds before it lets them go on to the summaries.
+HELD = 50_000
+DROPPED, OPEN, SUMMARY = 0, 1, 2
+
+
 def _decided(rows: DataFrame, documents: int) -> DataFrame:
-    """Rows of dropped lines, and all rows of keys at a border, marked `open`.
+    """Rows by `state`: of lines to drop, of keys that may go on in another range, and the summaries of these.
 
     Of a key inside the range the rows of the first document stay and later ones go once `documents`
-    documents have been seen; until then at most that many documents' rows wait.
+    documents have been seen. A summary has the largest id in `doc_id` and the first ids in `ids`.
     """
-    schema = pa.schema([*_LINES, ("open", pa.bool_())])
+    schema = pa.schema([*_LINES, ("state", pa.int32()), ("ids", pa.list_(pa.int64()))])
 
     def stream(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        tail: list[pa.RecordBatch] = []  # rows of the last key while it may still be undecided
-        first: tuple[int, int] | None = None  # the key that opens this range
+        tail: list[pa.RecordBatch] = []  # rows of the key that is read, while they wait
+        held = 0
         now: tuple[int, int] | None = None
-        ids: list[int] = []  # its documents so far, `documents` at most
+        ids: list[int] = []  # its documents so far, largest first, `documents` at most
+        is_open = True  # its rows cannot be decided here, as for the first key of the range
+
+        def marked(b: pa.RecordBatch, state: int) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([*b.columns, pa.array(np.full(b.num_rows, state, dtype=np.int32)), pa.nulls(b.num_rows, pa.list_(pa.int64()))], schema=schema)
+
+        def summary() -> pa.RecordBatch:
+            return pa.RecordBatch.from_pylist([{"high": now[0], "low": now[1], "doc_id": ids[0], "state": SUMMARY, "ids": ids}], schema=schema)
 
-        def marked(b: pa.RecordBatch, keep: np.ndarray, is_open: bool) -> pa.RecordBatch:
-            part = b.filter(pa.array(keep))
-            return pa.RecordBatch.from_arrays([*part.columns, pa.array(np.full(part.num_rows, is_open))], schema=schema)
+        def closed(last: bool) -> Iterator[pa.RecordBatch]:
+            if now is not None and (is_open or last):
+                yield from (marked(t, OPEN) for t in tail)
+                yield summary()
+            elif now is not None and len(ids) >= documents:
+                yield from (marked(t.filter(pa.array(t.column("doc_id").to_numpy() != ids[0])), DROPPED) for t in tail)
 
         for b in batches:
             if not b.num_rows:
@@ -93,38 +111,35 @@ def _decided(rows: DataFrame, documents: int) -> DataFrame:
             for s, e in zip(starts, [*starts[1:], b.num_rows], strict=True):
                 key = (int(high[s]), int(low[s]))
                 if key != now:
-                    if now is not None and now != first and len(ids) >= documents:
-                        yield from (marked(t, t.column("doc_id").to_numpy() != ids[0], False) for t in tail)
-                    tail, ids, now = [], [], key
-                    first = first or key
-                part = b.slice(s, e - s)
-                if key == first:
-                    yield marked(part, np.ones(e - s, dtype=bool), True)
-                    continue
+                    yield from closed(False)
+                    is_open = now is None
+                    tail, held, ids, now = [], 0, [], key
                 if len(ids) < documents:
                     ids = list(dict.fromkeys([*ids, *doc[s:e].tolist()]))[:documents]
-                tail.append(part)
-                # a key with many rows is not held: its rows go out as open and meet the summary
-                if sum(t.num_rows for t in tail) > 50_000:
-                    yield from (marked(t, np.ones(t.num_rows, dtype=bool), True) for t in tail)
-                    tail = [b.slice(s, 0)]
-                    first = key
-        yield from (marked(t, np.ones(t.num_rows, dtype=bool), True) for t in tail)
+                tail.append(b.slice(s, e - s))
+                held += int(e - s)
+                if is_open or held > HELD:
+                    yield from (marked(t, OPEN) for t in tail)
+                    tail, is_open = [], True
+        yield from closed(True)
 
-    return rows.mapInArrow(stream, _LINES_SQL + ", open boolean")
+    return rows.mapInArrow(stream, _LINES_SQL + ", state int, ids array<long>")
 
 
 def keep_bitmaps(docs: DataFrame, least: int = LEAST, documents: int = DOCUMENTS) -> DataFrame:
-    """(doc_id, text_hash, n_lines, n_dropped, bitmap) of every text that loses lines."""
+    """(doc_id, text_hash, n_lines, n_dropped, bitmap) of every text that loses lines, written once."""
     bounded(docs.sparkSession)
     rows = occurrences(docs, least)
     spread = max(1, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     rows = rows.repartitionByRange(spread, "high", "low", F.desc("doc_id")).sortWithinPartitions("high", "low", F.desc("doc_id"))
     marked = saved(_decided(rows, documents))
-    border = marked.where("open").groupBy("high", "low").agg(F.max("doc_id").alias("last"), F.count_distinct("doc_id").alias("n")).where(F.col("n") >= documents)
-    late = marked.where("open").join(border, ["high", "low"]).where("doc_id < last")
-    dropped = marked.where("not open").drop("open").unionByName(late.select(*_LINES.names))
-    lines = dropped.groupBy("doc_id", "text_hash", "n_lines").agg(F.array_distinct(F.flatten(F.collect_list("at"))).alias("at"))
+    # at most two summaries a task, and one for each HELD rows
+    told = marked.where(F.col("state") == SUMMARY).groupBy("high", "low").agg(F.max("doc_id").alias("last"), F.array_distinct(F.flatten(F.collect_list("ids"))).alias("ids"))
+    border = told.where(F.size("ids") >= documents).select("high", "low", "last")
+    late = marked.where(F.col("state") == OPEN).join(F.broadcast(border), ["high", "low"]).where("doc_id < last")
+    dropped = marked.where(F.col("state") == DROPPED).select(*_LINES.names).unionByName(late.select(*_LINES.names))
+    # equal rows of a document give equal positions, which are one before the shuffle
+    lines = dropped.groupBy("doc_id", "text_hash", "n_lines").agg(F.array_distinct(F.flatten(F.collect_set("at"))).alias("at"))
     arrow = pa.schema([("doc_id", pa.int64()), ("text_hash", pa.int64()), ("n_lines", pa.int32()), ("n_dropped", pa.int64()), ("bitmap", pa.binary())])
 
     def batch(b: pa.RecordBatch) -> dict:
@@ -137,7 +152,9 @@ def keep_bitmaps(docs: DataFrame, least: int = LEAST, documents: int = DOCUMENTS
         ids = [None if i == _NO_ID else i for i in b.column("doc_id").to_pylist()]
         return {"doc_id": pa.array(ids, pa.int64()), "text_hash": b.column("text_hash"), "n_lines": b.column("n_lines"), "n_dropped": n, "bitmap": bitmaps}
 
-    return map_batches(lines, batch, "doc_id long, text_hash long, n_lines int, n_dropped long, bitmap binary", arrow)
+    out = saved(map_batches(lines, batch, "doc_id long, text_hash long, n_lines int, n_dropped long, bitmap binary", arrow), narrow=True)
+    released(marked)
+    return out
 
 
 def kept_text(text: str, bitmap: bytes | None) -> tuple[str, int, int]:
@@ -149,16 +166,17 @@ def kept_text(text: str, bitmap: bytes | None) -> tuple[str, int, int]:
     return "\n".join([x for x, k in zip(lines, keep.tolist(), strict=True) if k]), len(lines), int(len(lines) - keep.sum())
 
 
-def _with_bitmaps(docs: DataFrame, least: int, documents: int) -> DataFrame:
-    """`docs` with the column `_bitmap`, null where nothing goes.
+def _with_bitmaps(docs: DataFrame, least: int, documents: int) -> tuple[DataFrame, str]:
+    """`docs` with a column of bitmaps, null where nothing goes, and that column's name.
 
-    Only the texts that lose lines, found by a semi join on ids, could be large; the side of bitmaps is
-    broadcast by Spark if small, else both are shuffled.
+    The bitmaps are broadcast up to BROADCAST_BYTES, else both sides are shuffled.
     """
-    bitmaps = saved(keep_bitmaps(docs, least, documents), narrow=True).select(F.col("doc_id").alias("_id"), F.col("text_hash").alias("_hash"), F.col("bitmap").alias("_bitmap"))
-    few = bitmaps.agg(F.coalesce(F.sum(F.length("_bitmap") + 64), F.lit(0)).alias("n")).first().n <= BROADCAST_BYTES
-    on = F.col("doc_id").cast("long").eqNullSafe(F.col("_id")) & (F.xxhash64("text") == F.col("_hash"))
-    return docs.join(F.broadcast(bitmaps) if few else bitmaps, on, "left").drop("_id", "_hash")
+    made = keep_bitmaps(docs, least, documents)
+    doc_id, text_hash, name = unused(docs, "_doc_id", "_text_hash", "_bitmap")
+    bitmaps = made.select(F.col("doc_id").alias(doc_id), F.col("text_hash").alias(text_hash), F.col("bitmap").alias(name))
+    few = bitmaps.agg(F.coalesce(F.sum(F.length(name) + 64), F.lit(0)).alias("n")).first().n <= BROADCAST_BYTES
+    on = F.col("doc_id").cast("long").eqNullSafe(F.col(doc_id)) & (F.xxhash64("text") == F.col(text_hash))
+    return docs.join(F.broadcast(bitmaps) if few else bitmaps, on, "left").drop(doc_id, text_hash), name
 
 
 #: Bitmaps broadcast at most; beyond that they are joined by a shuffle.
@@ -171,23 +189,23 @@ def dedup_lines(docs: DataFrame, least: int = LEAST, documents: int = DOCUMENTS)
     """doc_id, n_lines, n_dropped and a digest of the kept text, one row for each row of `docs`."""
 
     def batch(b: pa.RecordBatch) -> dict:
-        made = [kept_text(t, m) for t, m in zip(strings_of(b), b.column("_bitmap").to_pylist(), strict=True)]
+        made = [kept_text(t, m) for t, m in zip(strings_of(b), b.column(name).to_pylist(), strict=True)]
         return {"doc_id": b.column("doc_id"), "n_lines": [n for _, n, _ in made], "n_dropped": [d for _, _, d in made], "kept_sha256": [hashlib.sha256(t.encode()).hexdigest() for t, _, _ in made]}
 
-    joined = _with_bitmaps(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), least, documents)
+    joined, name = _with_bitmaps(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), least, documents)
     return map_batches(joined, batch, "doc_id long, n_lines long, n_dropped long, kept_sha256 string", _OUT)
 
 
 def deduped_documents(docs: DataFrame, least: int = LEAST, documents: int = DOCUMENTS) -> DataFrame:
     """`docs` with the dropped lines taken out of `text`; `n_chars`, if there, follows. All rows stay."""
-    joined = _with_bitmaps(docs, least, documents)
+    joined, name = _with_bitmaps(docs, least, documents)
     columns = docs.columns
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             if not b.num_rows:
                 continue
-            bitmaps = b.column("_bitmap").to_pylist()
+            bitmaps = b.column(name).to_pylist()
             texts = b.column("text").to_pylist()
             new = [t if m is None else kept_text(t, m)[0] for t, m in zip(texts, bitmaps, strict=True)]
             arrays = []

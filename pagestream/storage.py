@@ -3,6 +3,9 @@
 from __future__ import annotations
 
 import uuid
+from collections.abc import Callable, Iterator
+from contextlib import contextmanager
+from contextvars import ContextVar
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -12,6 +15,10 @@ NARROW = 16
 PREFIX = "pagestream-"
 
 
+#: Folders written inside the innermost `scratch`.
+_written: ContextVar[list[str] | None] = ContextVar("written", default=None)
+
+
 def checkpoint_dir(spark: SparkSession) -> str:
     """The shared folder for cut lineage: the session's own setting, or one for local tests."""
     found = spark.conf.get("spark.checkpoint.dir", None)
@@ -31,15 +38,48 @@ def saved(df: DataFrame, narrow: bool = False) -> DataFrame:
     if narrow:
         df = df.coalesce(max(1, int(spark.conf.get("spark.sql.shuffle.partitions")) // NARROW))
     path = f"{checkpoint_dir(spark)}/{PREFIX}{uuid.uuid4().hex}"
+    if (mine := _written.get()) is not None:
+        mine.append(path)
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def _folders(df: DataFrame) -> set[str]:
+    """The folders of `saved` that a frame reads."""
+    roots = {f.rpartition("/")[0] for f in df.inputFiles()}
+    return {r for r in roots if f"/{PREFIX}" in r}
+
+
+def _delete(spark: SparkSession, folder: str) -> None:
+    path = spark._jvm.org.apache.hadoop.fs.Path(folder)
+    path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+
+
 def released(*frames: DataFrame) -> None:
     """Delete what `saved` has written, once nothing reads it any more."""
     for df in frames:
-        spark = df.sparkSession
-        for root in {f.rpartition("/")[0] for f in df.inputFiles()}:
-            if f"/{PREFIX}" in root:
-                path = spark._jvm.org.apache.hadoop.fs.Path(root)
-                path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+        for folder in _folders(df):
+            _delete(df.sparkSession, folder)
+
+
+@contextmanager
+def scratch(spark: SparkSession) -> Iterator[Callable[[DataFrame], DataFrame]]:
+    """Tables written by `saved` inside the block go when it ends, also if it fails, but for those that `keep` names."""
+    mine: list[str] = []
+    token = _written.set(mine)
+    kept: set[str] = set()
+
+    def keep(df: DataFrame) -> DataFrame:
+        kept.update(f.rpartition("/")[2] for f in _folders(df))
+        return df
+
+    try:
+        yield keep
+    finally:
+        _written.reset(token)
+        outer = _written.get()
+        for path in mine:
+            if path.rpartition("/")[2] not in kept:
+                _delete(spark, path)
+            elif outer is not None:
+                outer.append(path)

@@ -9,9 +9,9 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pagestream.session import prepare
-from pagestream.storage import checkpoint_dir, released, saved
+from pagestream.storage import checkpoint_dir, released, saved, scratch
 
-__all__ = ["BATCH_BYTES", "BATCH_ROWS", "LOWER", "SPACE", "bounded", "checkpoint_dir", "fold", "map_batches", "released", "saved", "strings_of", "table", "texts_of", "unused"]
+__all__ = ["BATCH_BYTES", "BATCH_ROWS", "LOWER", "SPACE", "bounded", "checkpoint_dir", "fold", "map_batches", "released", "saved", "scratch", "strings_of", "table", "texts_of", "unused"]
 
 #: The white space of the contracts: space and the five ASCII controls from tab to carriage return.
 SPACE = b" \t\n\x0b\x0c\r"

@@ -1,22 +1,26 @@
 """Near-duplicate documents: tensored MinHash tables, candidate checks on full shingle sets, components.
 
 A document's set holds the hashes of its distinct runs of SHINGLE words. Documents of equal sets form a
-class, represented by the least doc_id. Two collections of HALF keys each, a key made of two minhashes,
-are computed per representative; table (i, j) is keyed by key i of the first and key j of the second
+class, a node, represented by its row of the least doc_id. Two collections of HALF keys each, a key made of
+two minhashes, are computed per node; table (i, j) is keyed by key i of the first and key j of the second
 collection. So HALF * HALF tables of four minhashes need 4 * HALF minhashes, not 4 * HALF * HALF.
 At similarity 0.8 a pair shares a table with probability (1 - (1 - 0.64)^HALF)^2, 0.99993 for HALF = 10.
 
-Candidates are checked in two rounds, so that a large group never emits all its pairs:
-1. each member of a bucket against the bucket's least member; links join components;
-2. members of one bucket that are still in different components against each other, each pair in its
-   first common table only, if sizes and a sketch of the sets (one hash a bin) allow the similarity. Such
-   pairs are never rows: members with any go to a task by bucket, in blocks of BLOCK, and only the links
-   that join components come out.
-Every link is confirmed on the full sets (100 * common >= 80 * all).
-
-Defined cases: a document without words, or a null text, has an empty set, links with nothing and is its
-own component; fewer than SHINGLE words make one shingle of them all; rows of one doc_id are one node
-and stay separate rows of the result.
+Rows of the tables are dealt by ranges of (key, node), so a bucket of any size spreads over tasks. No group
+emits its pairs; candidates are taken in three rounds, and links join components after each:
+1. each member of a bucket with the least member in its range, and these least members with the least of all;
+2. where a bucket still holds several components, each member outside its largest one with one member of
+   that, another one in every bucket;
+3. the members that are still outside the largest component with all members of other components, each
+   pair in its first common table only, by pairs of blocks of BLOCK members.
+Sizes and a sketch of the sets (one hash a bin) sort out pairs that cannot reach the similarity, all others
+are confirmed on the full sets (100 * common >= 80 * all). Joins on nodes or keys of more than CHUNK rows
+take these, which are few, by broadcast. Intermediate tables are deleted.
+
+Defined cases: a document without words, or a null text, has an empty set, links with nothing and is its own
+component; fewer than SHINGLE words make one shingle of them all; rows of one doc_id are one document: their
+sets are linked with each other, and each row is a row of the result; a null doc_id links with nothing, has
+no component and is kept; extra columns, of any name, are kept by `without_near_duplicates`.
 """
 
 from __future__ import annotations
@@ -29,18 +33,18 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pagestream.llm.common import LOWER, bounded, map_batches, saved, texts_of
+from pagestream.llm.common import LOWER, bounded, map_batches, released, saved, scratch, texts_of, unused
 
 SHINGLE, HALF, PERCENT = 4, 10, 80
 #: Bins of the sketch, and the standard deviations below the similarity at which its estimate still passes
 #: (a pair at the similarity is missed with probability below 0.00001).
-BINS, DEVIATIONS = 256, 4.5
-#: Ids broadcast at most (8 bytes each); beyond that the join is shuffled.
+BINS, DEVIATIONS = 128, 4.5
+#: Rows of ids broadcast at most (up to 24 bytes each); beyond that the join is shuffled.
 BROADCAST_IDS = 2_000_000
-#: Members compared with one group head in a task.
+#: Members compared with one node in a task; keys of more rows than that are joined by broadcast.
 CHUNK = 256
-#: Members of a bucket in one block; a task of the second round holds two blocks at most.
-BLOCK = 4_096
+#: Members of a bucket in one block; a task of the third round holds two blocks at most.
+BLOCK = 512
 
 _U = np.uint64
 
@@ -91,18 +95,18 @@ def minhashes(shingles: np.ndarray) -> np.ndarray:
 
 
 def sketch(shingles: np.ndarray) -> np.ndarray:
-    """One 16-bit hash per bin: that of the least shingle whose first bits name the bin; 0 for an empty bin."""
-    out = np.zeros(BINS, dtype=np.uint16)
-    bins = (shingles >> _U(56)).astype(np.int64)
+    """One byte per bin: a hash of the least shingle whose first bits name the bin; 0 for an empty bin."""
+    out = np.zeros(BINS, dtype=np.uint8)
+    bins = (shingles >> _U(57)).astype(np.int64)
     first = np.flatnonzero(np.concatenate([[True], bins[1:] != bins[:-1]])) if len(bins) else bins
-    out[bins[first]] = (shingles[first] >> _U(40)).astype(np.uint16) | np.uint16(1)
+    out[bins[first]] = (shingles[first] & _U(0xFFFFFF)) % _U(255) + _U(1)
     return out
 
 
-def alike(sketches: np.ndarray, one: np.ndarray, percent: int) -> np.ndarray:
-    """Which sketches allow the similarity with `one`."""
-    held = ((sketches > 0) | (one > 0)).sum(1)
-    same = ((sketches == one) & (one > 0)).sum(1)
+def alike(sketches: np.ndarray, others: np.ndarray, percent: int) -> np.ndarray:
+    """Which sketches allow the similarity with the others, row by row or with one for all."""
+    held = ((sketches > 0) | (others > 0)).sum(1)
+    same = ((sketches == others) & (others > 0)).sum(1)
     p = percent / 100
     return same >= p * held - DEVIATIONS * np.sqrt(p * (1 - p) * held)
 
@@ -126,14 +130,21 @@ def _unpack(column: pa.Array) -> np.ndarray:
 
 
 def _sketches(column: pa.Array) -> np.ndarray:
-    return np.frombuffer(b"".join(column.to_pylist()), dtype=np.uint16).reshape(-1, BINS)
+    return np.frombuffer(b"".join(column.to_pylist()), dtype=np.uint8).reshape(-1, BINS)
 
 
-_SIGNED = pa.schema([("doc_id", pa.int64()), ("n_shingles", pa.int64()), ("fp_high", pa.int64()), ("fp_low", pa.int64()), ("mins", pa.binary()), ("sketch", pa.binary())])
+_SIGNED = pa.schema([("doc_id", pa.int64()), ("text_hash", pa.int64()), ("n_shingles", pa.int64()), ("fp_high", pa.int64()), ("fp_low", pa.int64()), ("mins", pa.binary()), ("sketch", pa.binary())])
+_SIGNED_SQL = "doc_id long, text_hash long, n_shingles long, fp_high long, fp_low long, mins binary, sketch binary"
+SET = ["fp_high", "fp_low", "n_shingles"]
+
+
+def plain(docs: DataFrame) -> DataFrame:
+    """doc_id, text and its hash, which together name a row."""
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.xxhash64("text").alias("text_hash"), "text")
 
 
 def signatures(docs: DataFrame) -> DataFrame:
-    """doc_id, set size, 128-bit digest of the set, minhashes and sketch of every row."""
+    """doc_id, hash of the text, set size, 128-bit digest of the set, minhashes and sketch of every row."""
     cache: dict = {}
 
     def batch(b: pa.RecordBatch) -> dict:
@@ -147,76 +158,135 @@ def signatures(docs: DataFrame) -> DataFrame:
             low.append((digest & (1 << 64) - 1) - (1 << 63))
             mins.append(minhashes(s).tobytes() if len(s) else None)
             sketches.append(sketch(s).tobytes() if len(s) else None)
-        return {"doc_id": b.column("doc_id"), "n_shingles": n, "fp_high": high, "fp_low": low, "mins": mins, "sketch": sketches}
+        return {"doc_id": b.column("doc_id"), "text_hash": b.column("text_hash"), "n_shingles": n, "fp_high": high, "fp_low": low, "mins": mins, "sketch": sketches}
 
-    return map_batches(docs.selectExpr("cast(doc_id as long) doc_id", "text"), batch, "doc_id long, n_shingles long, fp_high long, fp_low long, mins binary, sketch binary", _SIGNED)
+    return map_batches(plain(docs), batch, _SIGNED_SQL, _SIGNED)
 
 
 def classes(signed: DataFrame) -> DataFrame:
-    """One row per distinct set: its least doc_id `rep`, size, minhashes and sketch."""
+    """One row per distinct set: a number `node`, its row of the least doc_id, its copies, minhashes and sketch.
+
+    Written once, so that the numbers stay.
+    """
     full = signed.where((F.col("n_shingles") > 0) & F.col("doc_id").isNotNull())
-    return full.groupBy("fp_high", "fp_low", "n_shingles").agg(F.min("doc_id").alias("rep"), F.first("mins").alias("mins"), F.first("sketch").alias("sketch"))
+    made = full.groupBy(*SET).agg(F.min(F.struct("doc_id", "text_hash")).alias("r"), F.count("*").alias("copies"), F.first("mins").alias("mins"), F.first("sketch").alias("sketch"))
+    return saved(made.select(F.monotonically_increasing_id().alias("node"), *SET, "r.doc_id", "r.text_hash", "copies", "mins", "sketch"))
 
 
-_KEYS = pa.schema([("key", pa.int64()), ("rep", pa.int64())])
+def small(df: DataFrame, most: int = BROADCAST_IDS) -> DataFrame:
+    """`df` marked for broadcast if it has at most `most` rows."""
+    return F.broadcast(df) if df.limit(most + 1).count() <= most else df
 
 
-def bucket_members(reps: DataFrame) -> DataFrame:
-    """(key, head, rep) of every bucket with two members or more; `head` is its least member.
+def join_unique(many: DataFrame, one: DataFrame, on: list[str], rows: int | None = None) -> DataFrame:
+    """`many` joined with `one`, a written table with one row per key and the number `n` of its rows in `many`.
 
-    Rows are dealt by key and sorted; a bucket streams through its task, of which only the head is held.
+    Keys of more than CHUNK rows, which are few, are broadcast, so that their rows stay where they are. With
+    no more than CHUNK `rows` in all there are none.
+    """
+    hot = one.where(F.col("n") > CHUNK)
+    count = 0 if rows is not None and rows <= CHUNK else hot.limit(BROADCAST_IDS + 1).count()
+    if not 0 < count <= BROADCAST_IDS:
+        return many.join(one.drop("n"), on)
+    keys = F.broadcast(hot.select(*on))
+    rest = many.join(keys, on, "left_anti").join(one.where(F.col("n") <= CHUNK).drop("n"), on)
+    return rest.unionByName(many.join(F.broadcast(hot.drop("n")), on))
+
+
+_KEYS = pa.schema([("key", pa.int64()), ("node", pa.int64())])
+_MEMBERS = pa.schema([("key", pa.int64()), ("head", pa.int64()), ("node", pa.int64()), ("border", pa.bool_())])
+
+
+def bucket_members(nodes: DataFrame) -> DataFrame:
+    """(key, head, node, border) of every bucket with two members or more, and of those at a border of ranges.
+
+    `head` is the least member in the range. Rows are dealt by ranges of (key, node) and sorted; a bucket
+    streams through its tasks, of which only the head is held.
     """
 
     def keys(b: pa.RecordBatch) -> dict:
         k = table_keys(_unpack(b.column("mins")))
-        return {"key": k.ravel().view(np.int64), "rep": np.repeat(b.column("rep").to_numpy(), k.shape[1])}
+        return {"key": k.ravel().view(np.int64), "node": np.repeat(b.column("node").to_numpy(), k.shape[1])}
 
     def stream(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         # the last row so far waits, for only the next row tells whether its bucket has more members
-        last: tuple[int, int, int, bool] | None = None  # key, head, rep, known to be shared
+        last: tuple[int, int, int, bool] | None = None  # key, head, node, known to be shared
+        first = 0  # the key that opens the range
 
-        def made(key: np.ndarray, head: np.ndarray, rep: np.ndarray) -> pa.RecordBatch:
-            return pa.RecordBatch.from_arrays([pa.array(key), pa.array(head), pa.array(rep)], names=["key", "head", "rep"])
+        def made(key: np.ndarray, head: np.ndarray, node: np.ndarray, border: np.ndarray) -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array(key), pa.array(head), pa.array(node), pa.array(border)], schema=_MEMBERS)
 
         for b in batches:
             if not b.num_rows:
                 continue
-            key, rep = b.column("key").to_numpy(), b.column("rep").to_numpy()
-            if last is not None:
-                key, rep = np.concatenate([[last[0]], key]), np.concatenate([[last[2]], rep])
+            key, node = b.column("key").to_numpy(), b.column("node").to_numpy()
+            if last is None:
+                first = key[0]
+            else:
+                key, node = np.concatenate([[last[0]], key]), np.concatenate([[last[2]], node])
             new = np.concatenate([[True], key[1:] != key[:-1]])
-            head = rep[np.flatnonzero(new)][np.cumsum(new) - 1]
+            head = node[np.flatnonzero(new)][np.cumsum(new) - 1]
             if last is not None:
                 head[: int(np.argmax(new[1:])) + 1 if new[1:].any() else len(head)] = last[1]
             shared = ~new
             shared[:-1] |= ~new[1:]
             shared[0] |= last is not None and last[3]
-            yield made(key[:-1][shared[:-1]], head[:-1][shared[:-1]], rep[:-1][shared[:-1]])
-            last = (int(key[-1]), int(head[-1]), int(rep[-1]), bool(shared[-1]))
-        if last is not None and last[3]:
-            yield made(*(np.array([x]) for x in last[:3]))
+            keep = shared | (key == first)
+            yield made(key[:-1][keep[:-1]], head[:-1][keep[:-1]], node[:-1][keep[:-1]], (key == first)[:-1][keep[:-1]])
+            last = (int(key[-1]), int(head[-1]), int(node[-1]), bool(shared[-1]))
+        if last is not None:
+            yield made(*(np.array([x]) for x in last[:3]), np.array([True]))
+
+    rows = map_batches(nodes.select("node", "mins"), keys, "key long, node long", _KEYS)
+    spread = max(1, int(nodes.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    dealt = rows.repartitionByRange(spread, "key", "node").sortWithinPartitions("key", "node")
+    return dealt.mapInArrow(stream, "key long, head long, node long, border boolean")
 
-    rows = map_batches(reps.select("rep", "mins"), keys, "key long, rep long", _KEYS)
-    dealt = rows.repartition("key").sortWithinPartitions("key", "rep")
-    return dealt.mapInArrow(stream, "key long, head long, rep long")
 
+def head_pairs(members: DataFrame) -> DataFrame:
+    """(a, b) of round 1: members with the head of their range, and heads of a bucket's ranges with the least one."""
+    inside = members.where("node <> head").select(F.col("head").alias("a"), F.col("node").alias("b"))
+    # a range has two keys at its borders; the last row tells of the last one
+    heads = members.where("border").groupBy("key").agg(F.collect_set("head").alias("heads")).where(F.size("heads") > 1)
+    across = heads.select(F.array_min("heads").alias("a"), F.explode("heads").alias("b")).where("a <> b")
+    return inside.unionByName(across).distinct()
 
-def by_ids(docs: DataFrame, ids: DataFrame, how: str) -> DataFrame:
-    """Semi or anti join on doc_id; the ids are broadcast up to BROADCAST_IDS, and shuffled beyond."""
-    few = ids.limit(BROADCAST_IDS + 1).count() <= BROADCAST_IDS
-    return docs.join(F.broadcast(ids) if few else ids, "doc_id", how)
+
+def likely(pairs: DataFrame, nodes: DataFrame, percent: int = PERCENT) -> DataFrame:
+    """The pairs (a, b) whose sizes and sketches allow the similarity."""
+
+    def batch(b: pa.RecordBatch) -> dict:
+        x, y = b.column("na").to_numpy(), b.column("nb").to_numpy()
+        keep = (100 * x >= percent * y) & (100 * y >= percent * x)
+        keep[keep] = alike(_sketches(b.column("sa").filter(pa.array(keep))), _sketches(b.column("sb").filter(pa.array(keep))), percent)
+        return {"a": b.column("a").filter(pa.array(keep)), "b": b.column("b").filter(pa.array(keep))}
+
+    sides = [nodes.select(F.col("node").alias(c), F.col("n_shingles").alias(f"n{c}"), F.col("sketch").alias(f"s{c}")) for c in ("a", "b")]
+    heads = saved(pairs.groupBy("a").agg(F.count("*").alias("n")).join(sides[0], "a"))
+    rows = join_unique(pairs, heads, ["a"]).join(sides[1], "b")
+    return map_batches(rows.select("a", "b", "na", "nb", "sa", "sb"), batch, "a long, b long", pa.schema([("a", pa.int64()), ("b", pa.int64())]))
+
+
+def texts_for(docs: DataFrame, wanted: DataFrame) -> DataFrame:
+    """(node, text) of the nodes (node, doc_id, text_hash) that are wanted, written once.
+
+    The wanted rows are broadcast up to BROADCAST_IDS, so that only their texts move; else both sides are shuffled.
+    """
+    found = plain(docs).join(small(wanted), ["doc_id", "text_hash"])
+    return saved(found.groupBy("node").agg(F.first("text").alias("text")))
 
 
 def confirmed(pairs: DataFrame, texts: DataFrame, percent: int = PERCENT) -> DataFrame:
-    """The pairs (a, b) whose full sets reach the similarity. `texts` has one row (doc_id, text) per id.
+    """The pairs (a, b) whose full sets reach the similarity. `texts` has one row (node, text) per node.
 
     Pairs are dealt by `a` in chunks of about CHUNK partners, so that a popular `a` spreads over tasks;
     a task holds one set of `a` and streams its partners.
     """
-    parts = pairs.groupBy("a").agg(F.ceil(F.count("*") / CHUNK).alias("parts"))
-    dealt = pairs.join(parts, "a").select("a", F.pmod(F.xxhash64("b"), "parts").alias("part"), "b")
-    partner = dealt.join(texts.withColumnRenamed("doc_id", "b"), "b").select("a", "part", "b", "text")
-    head = dealt.select("a", "part").distinct().join(texts.withColumnRenamed("doc_id", "a"), "a").select("a", "part", F.lit(None).cast("long").alias("b"), "text")
+    hubs = saved(pairs.groupBy("a").agg(F.ceil(F.count("*") / CHUNK).alias("parts")).where("parts > 1"), narrow=True)
+    part = F.pmod(F.xxhash64("b"), F.coalesce("parts", F.lit(1))).alias("part")
+    dealt = saved(pairs.join(small(hubs), "a", "left").select("a", part, "b"), narrow=True)
+    partner = dealt.join(texts.withColumnRenamed("node", "b"), "b").select("a", "part", "b", "text")
+    head = dealt.select("a", "part").distinct().join(texts.withColumnRenamed("node", "a"), "a").select("a", "part", F.lit(None).cast("long").alias("b"), "text")
 
     def stream(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingler, held = Shingler(), np.zeros(0, dtype=_U)
@@ -234,31 +304,37 @@ def confirmed(pairs: DataFrame, texts: DataFrame, percent: int = PERCENT) -> Dat
             yield pa.RecordBatch.from_arrays([pa.array(out_a, pa.int64()), pa.array(out_b, pa.int64())], names=["a", "b"])
 
     rows = head.unionByName(partner).repartition("a", "part").sortWithinPartitions("a", "part", F.col("b").asc_nulls_first())
-    return rows.mapInArrow(stream, "a long, b long")
+    links = saved(rows.mapInArrow(stream, "a long, b long"), narrow=True)
+    released(hubs, dealt)
+    return links
+
 
+def links_of(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, percent: int = PERCENT) -> DataFrame:
+    """The pairs that reach the similarity: by size and sketch first, then on the full sets; written once."""
+    pairs = saved(pairs, narrow=True)
+    chosen = saved(likely(pairs, nodes, percent), narrow=True)
+    released(pairs)
+    ids = chosen.select(F.col("a").alias("node")).unionByName(chosen.select(F.col("b").alias("node"))).distinct()
+    texts = texts_for(docs, saved(nodes.select("node", "doc_id", "text_hash").join(small(ids), "node", "left_semi"), narrow=True))
+    links = confirmed(chosen, texts, percent)
+    released(chosen, texts)
+    return links
 
-def _candidates(key: int, rep: np.ndarray, head: np.ndarray, comp: np.ndarray, size: np.ndarray, mins: np.ndarray, sketches: np.ndarray, percent: int) -> Iterator[tuple[int, np.ndarray]]:
-    """(x, ys): places of the pairs of one bucket to check: across components, in the pair's first table, allowed by sizes and sketches.
 
-    Members of the largest component are compared with others only, and pairs with the bucket's head were
-    checked before.
+def mixed(members: DataFrame, components: DataFrame) -> DataFrame:
+    """(key, head, node, component, held, u, top, pick) of the members of buckets that hold several components, written once.
+
+    `held` members, of which u are outside the largest component `top`; `pick` is one member of that. Buckets of
+    two are left out: their one pair was compared in round 1.
     """
-    if len(comp) < 2 or comp.min() == comp.max():
-        return
-    half = halves(mins)
-    i, j = divmod(int(np.flatnonzero(table_keys(mins[:1])[0].view(np.int64) == key)[0]), HALF)
-    values, counts = np.unique(comp, return_counts=True)
-    largest = values[np.argmax(counts)]
-    tested = rep == head
-    for x in np.flatnonzero((comp != largest) & ~tested):
-        other = (comp != comp[x]) & ~tested & ((comp == largest) | (rep > rep[x]))
-        other &= (100 * size >= percent * size[x]) & (100 * size[x] >= percent * size)
-        ys = np.flatnonzero(other)
-        if len(ys):
-            ys = ys[~(half[ys, :i] == half[x, :i]).any(1) & ~(half[ys, HALF : HALF + j] == half[x, HALF : HALF + j]).any(1)]
-            ys = ys[alike(sketches[ys], sketches[x], percent)]
-        if len(ys):
-            yield int(x), ys
+    marked = members.select("key", "head", "node").join(small(components), "node", "left").withColumn("component", F.coalesce("component", "node"))
+    marked = saved(marked)
+    parts = marked.groupBy("key", "component").agg(F.count("*").alias("m"), F.max(F.struct(F.xxhash64("key", "node"), "node"))["node"].alias("pick"))
+    keys = parts.groupBy("key").agg(F.sum("m").alias("n"), F.count("*").alias("k"), F.max(F.struct("m", "component", "pick")).alias("t")).where("k > 1 and n > 2")
+    keys = saved(keys.select("key", "n", F.col("n").alias("held"), (F.col("n") - F.col("t.m")).alias("u"), F.col("t.component").alias("top"), F.col("t.pick").alias("pick")), narrow=True)
+    out = saved(join_unique(marked, keys, ["key"]))
+    released(marked, keys)
+    return out
 
 
 def _groups(batches: Iterator[pa.RecordBatch], keys: tuple[str, ...]) -> Iterator[pa.Table]:
@@ -281,122 +357,191 @@ def _groups(batches: Iterator[pa.RecordBatch], keys: tuple[str, ...]) -> Iterato
         yield pa.Table.from_batches(waiting)
 
 
-_ROW = ("key", "part", "rep", "head", "component")
+GROUP = ("key", "xb", "yb")
+_ROW = (*GROUP, "side", "node", "head", "component", "top")
+
+
+def blocks_of(rows: DataFrame) -> DataFrame:
+    """Rows of `mixed` by pairs of blocks (xb, yb): side 1 are members outside the largest component, side 0 all.
+
+    Each block of one side meets each of the other; in a bucket of one pair of blocks a row serves both sides.
+    """
+    nx, ny = F.ceil(F.col("u") / BLOCK), F.ceil(F.col("held") / BLOCK)
+    block = lambda n: F.pmod(F.xxhash64("node"), n)
+    all_of = lambda n: F.explode(F.sequence(F.lit(0).cast("long"), n - 1))
+    y = rows.select("*", block(ny).alias("yb"), all_of(nx).alias("xb"), F.lit(0).cast("long").alias("side"))
+    x = rows.where((F.col("component") != F.col("top")) & (nx * ny > 1)).select("*", block(nx).alias("xb"), all_of(ny).alias("yb"), F.lit(1).cast("long").alias("side"))
+    return y.unionByName(x).withColumn("side", F.when((nx * ny == 1) & (F.col("component") != F.col("top")), F.lit(2).cast("long")).otherwise(F.col("side"))).select(*_ROW)
+
 
+def _candidates(group: pa.Table, percent: int) -> Iterator[tuple[int, np.ndarray]]:
+    """(x, ys): places of the pairs of one pair of blocks to check: across components, in the pair's first table, allowed by sizes and sketches.
 
-def _arrays(group: pa.Table) -> tuple:
-    rep, head, comp, size = (group.column(c).to_numpy() for c in ("rep", "head", "component", "n_shingles"))
-    return int(group.column("key")[0].as_py()), rep, head, comp.copy(), size, _unpack(group.column("mins")), _sketches(group.column("sketch"))
+    A pair outside the largest component is taken once, and pairs with a head were checked before.
+    """
+    side, node, head, comp, top, size = (group.column(c).to_numpy() for c in ("side", "node", "head", "component", "top", "n_shingles"))
+    xs, ys_all = np.flatnonzero(side > 0), np.flatnonzero(side != 1)
+    if not len(xs) or not len(ys_all):
+        return
+    mins, sketches = _unpack(group.column("mins")), _sketches(group.column("sketch"))
+    half = halves(mins)
+    i, j = divmod(int(np.flatnonzero(table_keys(mins[:1])[0].view(np.int64) == int(group.column("key")[0].as_py()))[0]), HALF)
+    for x in xs:
+        ys = ys_all
+        other = (comp[ys] != comp[x]) & ((comp[ys] == top[ys]) | (node[ys] > node[x])) & (head[x] != node[ys]) & (head[ys] != node[x])
+        other &= (100 * size[ys] >= percent * size[x]) & (100 * size[x] >= percent * size[ys])
+        ys = ys[other]
+        if len(ys):
+            ys = ys[~(half[ys, :i] == half[x, :i]).any(1) & ~(half[ys, HALF : HALF + j] == half[x, HALF : HALF + j]).any(1)]
+            ys = ys[alike(sketches[ys], sketches[x], percent)]
+        if len(ys):
+            yield int(x), ys
 
 
 def _cross_members(rows: DataFrame, percent: int) -> DataFrame:
-    """Members of mixed buckets that have a pair to check, by pairs of blocks (`part`)."""
+    """The rows of pairs of blocks that have a pair to check."""
     schema = pa.schema([(c, pa.int64()) for c in _ROW])
 
     def stream(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for group in _groups(batches, ("key",)):
-            key, rep, head, comp, *rest = _arrays(group)
-            pairs = [(np.full(len(ys), x), ys) for x, ys in _candidates(key, rep, head, comp, *rest, percent)]
-            if not pairs:
-                continue
-            x, y = (np.concatenate(p) for p in zip(*pairs, strict=True))
-            block = np.arange(len(rep)) // BLOCK
-            parts = block[x] * (block[-1] + 1) + block[y]
-            for part in np.unique(parts):
-                at = np.unique(np.concatenate([x[parts == part], y[parts == part]]))
-                yield pa.RecordBatch.from_arrays([pa.array(v) for v in (np.full(len(at), key), np.full(len(at), part), rep[at], head[at], comp[at])], schema=schema)
+        for group in _groups(batches, GROUP):
+            found = np.zeros(group.num_rows, dtype=bool)
+            for x, ys in _candidates(group, percent):
+                found[x] = True
+                found[ys] = True
+            if found.any():
+                yield from group.select(list(_ROW)).filter(pa.array(found)).cast(schema).to_batches()
 
     return rows.mapInArrow(stream, ", ".join(f"{c} long" for c in _ROW))
 
 
 def _cross_links(rows: DataFrame, percent: int) -> DataFrame:
-    """Links (a, b) among the members of each part, confirmed on full sets; one per joined component."""
+    """Links (a, b) of each pair of blocks, confirmed on full sets; one per joined component."""
     schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
 
     def stream(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingler = Shingler()
-        for group in _groups(batches, ("key", "part")):
-            key, rep, head, comp, *rest = _arrays(group)
-            sets = [shingler.set_of(t) for t in texts_of(group)]
+        for group in _groups(batches, GROUP):
+            sets: dict[int, np.ndarray] = {}
+            texts, node = group.column("text"), group.column("node").to_numpy()
+            now = group.column("component").to_numpy().copy()
+
+            def set_at(k: int, sets=sets, texts=texts) -> np.ndarray:
+                if k not in sets:
+                    sets[k] = shingler.set_of((texts[k].as_py() or "").encode())
+                return sets[k]
+
             a, b = [], []
-            now = comp.copy()
-            for x, ys in _candidates(key, rep, head, comp, *rest, percent):
-                ys = ys[now[ys] != now[x]]
-                if not len(ys):
-                    continue
-                sizes = np.array([len(sets[y]) for y in ys])
-                common = np.add.reduceat(np.isin(np.concatenate([sets[y] for y in ys]), sets[x], kind="sort"), np.concatenate([[0], np.cumsum(sizes)[:-1]]), dtype=np.int64)
-                for y in ys[100 * common >= percent * (sizes + len(sets[x]) - common)]:
-                    if now[y] != now[x]:
-                        a.append(int(min(rep[x], rep[y])))
-                        b.append(int(max(rep[x], rep[y])))
+            for x, ys in _candidates(group, percent):
+                for y in ys:
+                    if now[y] == now[x]:
+                        continue
+                    one, two = set_at(x), set_at(int(y))
+                    common = len(np.intersect1d(one, two, assume_unique=True))
+                    if 100 * common >= percent * (len(one) + len(two) - common):
+                        a.append(int(min(node[x], node[y])))
+                        b.append(int(max(node[x], node[y])))
                         now[now == now[y]] = now[x]
             yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], schema=schema)
 
     return rows.mapInArrow(stream, "a long, b long")
 
 
-def cross_links(members: DataFrame, texts: DataFrame, components: DataFrame, percent: int = PERCENT) -> DataFrame:
-    """Confirmed links between components, of documents that share a bucket.
-
-    `texts` has doc_id, text, n_shingles, mins and sketch of every member.
-    """
-    marked = members.join(components.withColumnRenamed("doc_id", "rep"), "rep", "left").withColumn("component", F.coalesce("component", "rep"))
-    marked = saved(marked.select("key", "rep", "head", "component"))
-    mixed = marked.groupBy("key").agg(F.min("component").alias("x"), F.max("component").alias("y")).where("x <> y").select("key")
-    signed = texts.withColumnRenamed("doc_id", "rep")
-    rows = marked.join(mixed, "key", "left_semi").join(signed.drop("text"), "rep")
-    chosen = saved(_cross_members(rows.repartition("key").sortWithinPartitions("key", "rep"), percent))
-    full = chosen.join(signed, "rep")
-    return _cross_links(full.repartition("key", "part").sortWithinPartitions("key", "part", "rep"), percent)
+def cross_links(rows: DataFrame, docs: DataFrame, nodes: DataFrame, percent: int = PERCENT) -> DataFrame:
+    """Confirmed links between components, of nodes that share a bucket (`rows` of `mixed`); written once."""
+    signs = nodes.select("node", "n_shingles", "mins", "sketch")
+    dealt = blocks_of(rows).join(signs, "node").repartition(*GROUP).sortWithinPartitions(*GROUP, "side", "node")
+    chosen = saved(_cross_members(dealt, percent))
+    texts = texts_for(docs, saved(nodes.select("node", "doc_id", "text_hash").join(small(chosen.select("node").distinct()), "node", "left_semi"), narrow=True))
+    full = chosen.join(signs, "node").join(texts, "node").repartition(*GROUP).sortWithinPartitions(*GROUP, "side", "node")
+    links = saved(_cross_links(full, percent), narrow=True)
+    released(chosen, texts)
+    return links
 
 
 def connected_components(edges: DataFrame, rounds: int = 40) -> DataFrame:
-    """(doc_id, component) of every end of an edge (a, b); a component's name is its least id.
+    """(node, component) of every end of an edge (a, b); a component's name is its least node. Written once.
 
     Stars are contracted in turn: every node points its larger neighbours to the least node of its
     neighbourhood, then its smaller ones, until nothing changes. Each round is written to the shared
     checkpoint folder; no labels come to the driver but a count and a checksum.
     """
     now = saved(edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), narrow=True)
-    before = None
+    before, size = None, now.count()
     for _ in range(rounds):
         both = now.unionByName(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        least = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
-        large = both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v"))
-        large = large.where("u <> v").distinct()
-        low = large.groupBy("u").agg(F.min("v").alias("m"))
-        small = large.join(low, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(low.select("u", F.col("m").alias("v")))
-        now = saved(small.distinct(), narrow=True)
+        least = saved(both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"), F.count("*").alias("n")), narrow=True)
+        large = join_unique(both, least, ["u"], 2 * size).where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v"))
+        large = saved(large.where("u <> v").distinct(), narrow=True)
+        low = saved(large.groupBy("u").agg(F.min("v").alias("m"), F.count("*").alias("n")), narrow=True)
+        rest = join_unique(large, low, ["u"], 2 * size).where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
+        after = saved(rest.unionByName(low.select("u", F.col("m").alias("v"))).distinct(), narrow=True)
+        released(now, least, large, low)
+        now = after
         state = now.agg(F.count("*").alias("n"), F.bit_xor(F.xxhash64("u", "v")).alias("h")).first()
         if state == before:
-            return now.select(F.col("u").alias("doc_id"), F.col("v").alias("component"))
-        before = state
+            return now.select(F.col("u").alias("node"), F.col("v").alias("component"))
+        before, size = state, state.n
     raise RuntimeError(f"components did not settle in {rounds} rounds")
 
 
+def stars(components: DataFrame) -> DataFrame:
+    """Components as edges (a, b), to go on from."""
+    return components.select(F.col("component").alias("a"), F.col("node").alias("b"))
+
+
+def same_document(signed: DataFrame, nodes: DataFrame) -> DataFrame:
+    """Edges (a, b) between the sets of rows that have one doc_id; none where ids are unique. Written once."""
+    rows = signed.where((F.col("n_shingles") > 0) & F.col("doc_id").isNotNull()).select("doc_id", *SET)
+    digest = F.xxhash64(*SET)
+    several = saved(rows.groupBy("doc_id").agg(F.min(digest).alias("x"), F.max(digest).alias("y")).where("x <> y").select("doc_id"), narrow=True)
+    ends = rows.join(small(several), "doc_id", "left_semi").distinct().join(nodes.select("node", *SET), SET).select("doc_id", "node")
+    ends = saved(ends, narrow=True)
+    least = ends.groupBy("doc_id").agg(F.min("node").alias("a"))
+    out = saved(ends.join(least, "doc_id").where("a <> node").select("a", F.col("node").alias("b")), narrow=True)
+    released(several, ends)
+    return out
+
+
 def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
     """doc_id, n_shingles, component_id, kept: one row for each row of `docs`."""
-    bounded(docs.sparkSession)
-    signed = saved(signatures(docs))
-    reps = saved(classes(signed))
-    members = saved(bucket_members(reps))
-    involved = members.select(F.col("rep").alias("doc_id")).distinct()
-    plain = docs.selectExpr("cast(doc_id as long) doc_id", "text")
-    texts = by_ids(plain, saved(involved, narrow=True), "left_semi").dropDuplicates(["doc_id"])
-    texts = saved(texts.join(reps.select(F.col("rep").alias("doc_id"), "n_shingles", "mins", "sketch"), "doc_id"))
-    pairs = members.where("rep <> head").select(F.col("head").alias("a"), F.col("rep").alias("b")).distinct()
-    first = saved(confirmed(pairs, texts.select("doc_id", "text"), percent))
-    components = connected_components(first)
-    second = saved(cross_links(members, texts, components, percent))
-    components = connected_components(first.unionByName(second))
-    named = reps.join(components.withColumnRenamed("doc_id", "rep"), "rep", "left").select("fp_high", "fp_low", "n_shingles", F.coalesce("component", "rep").alias("component"))
-    out = signed.join(named, ["fp_high", "fp_low", "n_shingles"], "left")
-    component = F.coalesce("component", "doc_id")
-    return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(component == F.col("doc_id"), F.lit(True)).alias("kept"))
+    with scratch(bounded(docs.sparkSession)) as keep:
+        signed = saved(signatures(docs))
+        nodes = classes(signed)
+        members = saved(bucket_members(nodes))
+        edges = links_of(head_pairs(members), docs, nodes, percent).unionByName(same_document(signed, nodes))
+        components = connected_components(edges)
+        again = mixed(members, components)
+        if not again.isEmpty():
+            picked = again.where("component <> top").select(F.col("pick").alias("a"), F.col("node").alias("b")).distinct()
+            new = links_of(picked, docs, nodes, percent)
+            if not new.isEmpty():
+                components = connected_components(stars(components).unionByName(new))
+                released(again)
+                again = mixed(members, components)
+            new = cross_links(again, docs, nodes, percent)
+            if not new.isEmpty():
+                components = connected_components(stars(components).unionByName(new))
+        released(members, again)
+        return keep(_rows(signed, nodes, components))
+
+
+def _rows(signed: DataFrame, nodes: DataFrame, components: DataFrame) -> DataFrame:
+    """The result: the least doc_id of each component, brought back to the sets and to the rows; written once."""
+    labelled = saved(nodes.select("node", *SET, "doc_id", "copies").join(small(components), "node", "left").withColumn("component", F.coalesce("component", "node")))
+    ids = saved(labelled.groupBy("component").agg(F.min("doc_id").alias("component_id"), F.count("*").alias("n")), narrow=True)
+    named = saved(join_unique(labelled, ids, ["component"]).select(*SET, "component_id", F.col("copies").alias("n")))
+    rows, linked = signed.select("doc_id", *SET), F.expr("n_shingles > 0 and doc_id is not null")
+    out = join_unique(rows.where(linked), named, SET).unionByName(rows.where(~linked).withColumn("component_id", F.col("doc_id")))
+    return saved(out.select("doc_id", "n_shingles", "component_id", F.coalesce(F.col("component_id") == F.col("doc_id"), F.lit(True)).alias("kept")), narrow=True)
 
 
 def without_near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
-    """One document of each component, the one of the least doc_id, with all its columns."""
-    dropped = near_duplicates(docs, percent).where(~F.col("kept")).select("doc_id").distinct()
-    return by_ids(docs, saved(dropped, narrow=True), "left_anti")
+    """One document of each component, the one of the least doc_id, with all its columns and rows.
+
+    The dropped ids are broadcast up to BROADCAST_IDS, and shuffled beyond.
+    """
+    (name,) = unused(docs, "_doc_id")
+    found = near_duplicates(docs, percent)
+    dropped = saved(found.where(~F.col("kept")).select(F.col("doc_id").alias(name)).distinct(), narrow=True)
+    released(found)
+    return docs.join(small(dropped), F.col("doc_id").cast("long") == F.col(name), "left_anti")

@@ -294,7 +294,7 @@ def test_near_dup_chain_and_group_of_near_copies(spark):
 
 def test_connected_components_of_a_path(spark):
     edges = spark.createDataFrame([(k, k + 1) for k in range(40)] + [(100, 101)], "a long, b long")
-    out = {r.doc_id: r.component for r in near_dup.connected_components(edges).collect()}
+    out = {r.node: r.component for r in near_dup.connected_components(edges).collect()}
     assert all(out.get(k, 0) == 0 for k in range(41)) and out[101] == 100
 
 

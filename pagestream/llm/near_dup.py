@@ -11,8 +11,10 @@ emits its pairs; candidates are taken in three rounds, and links join components
 1. each member of a bucket with the least member in its range, and these least members with the least of all;
 2. where a bucket still holds several components, each member outside its largest one with one member of
    that, another one in every bucket;
-3. the members that are still outside the largest component with all members of other components, each
-   pair in its first common table only, by pairs of blocks of BLOCK members.
+3. where a bucket still holds several components, its nodes meet again in the HALF tables of the first
+   collection, which hold every pair that shares a bucket: there the members outside the largest component
+   are compared with all members of other components, if they also share a key of the second collection,
+   each pair in its first common table only, by pairs of blocks of BLOCK members.
 Sizes and a sketch of the sets (one hash a bin) sort out pairs that cannot reach the similarity, all others
 are confirmed on the full sets (100 * common >= 80 * all). Joins on nodes or keys of more than CHUNK rows
 take these, which are few, by broadcast. Intermediate tables are deleted.
@@ -43,8 +45,8 @@ BINS, DEVIATIONS = 128, 4.5
 BROADCAST_IDS = 2_000_000
 #: Members compared with one node in a task; keys of more rows than that are joined by broadcast.
 CHUNK = 256
-#: Members of a bucket in one block; a task of the third round holds two blocks at most.
-BLOCK = 512
+#: Members of a bucket in one block; a group of the third round holds two blocks at most.
+BLOCK = 1_024
 
 _U = np.uint64
 
@@ -117,10 +119,15 @@ def halves(mins: np.ndarray) -> np.ndarray:
     return m[:, 0::2] << _U(32) | m[:, 1::2]
 
 
+def half_keys(mins: np.ndarray) -> np.ndarray:
+    """Keys of the HALF tables of the first collection alone."""
+    return mix(halves(mins)[:, :HALF] + np.arange(1, HALF + 1, dtype=_U) * _U(0xD1B54A32D192ED03))
+
+
 def table_keys(mins: np.ndarray) -> np.ndarray:
     """Keys of all HALF * HALF tables, one row per document."""
     h = halves(mins)
-    a = mix(h[:, :HALF] + np.arange(1, HALF + 1, dtype=_U) * _U(0xD1B54A32D192ED03))
+    a = half_keys(mins)
     b = mix(h[:, HALF:] + np.arange(1, HALF + 1, dtype=_U) * _U(0xABC98388FB8FAC03))
     return mix(a[:, :, None] + (b[:, None, :] << _U(1))).reshape(len(mins), -1)
 
@@ -321,22 +328,31 @@ def links_of(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, percent: int =
     return links
 
 
-def mixed(members: DataFrame, components: DataFrame) -> DataFrame:
-    """(key, head, node, component, held, u, top, pick) of the members of buckets that hold several components, written once.
+def mixed(members: DataFrame, components: DataFrame, least: int = 3) -> DataFrame:
+    """(key, node, component, held, u, top, pick) of the members of buckets that hold several components, written once.
 
-    `held` members, of which u are outside the largest component `top`; `pick` is one member of that. Buckets of
-    two are left out: their one pair was compared in round 1.
+    `held` members, `least` or more, of which u are outside the largest component `top`; `pick` is one member of that.
     """
-    marked = members.select("key", "head", "node").join(small(components), "node", "left").withColumn("component", F.coalesce("component", "node"))
+    marked = members.select("key", "node").join(small(components), "node", "left").withColumn("component", F.coalesce("component", "node"))
     marked = saved(marked)
     parts = marked.groupBy("key", "component").agg(F.count("*").alias("m"), F.max(F.struct(F.xxhash64("key", "node"), "node"))["node"].alias("pick"))
-    keys = parts.groupBy("key").agg(F.sum("m").alias("n"), F.count("*").alias("k"), F.max(F.struct("m", "component", "pick")).alias("t")).where("k > 1 and n > 2")
+    keys = parts.groupBy("key").agg(F.sum("m").alias("n"), F.count("*").alias("k"), F.max(F.struct("m", "component", "pick")).alias("t")).where((F.col("k") > 1) & (F.col("n") >= least))
     keys = saved(keys.select("key", "n", F.col("n").alias("held"), (F.col("n") - F.col("t.m")).alias("u"), F.col("t.component").alias("top"), F.col("t.pick").alias("pick")), narrow=True)
     out = saved(join_unique(marked, keys, ["key"]))
     released(marked, keys)
     return out
 
 
+def half_members(nodes: DataFrame, wanted: DataFrame) -> DataFrame:
+    """(key, node): the wanted nodes in the HALF tables of the first collection."""
+
+    def keys(b: pa.RecordBatch) -> dict:
+        k = half_keys(_unpack(b.column("mins")))
+        return {"key": k.ravel().view(np.int64), "node": np.repeat(b.column("node").to_numpy(), k.shape[1])}
+
+    return map_batches(nodes.select("node", "mins").join(small(wanted), "node", "left_semi"), keys, "key long, node long", _KEYS)
+
+
 def _groups(batches: Iterator[pa.RecordBatch], keys: tuple[str, ...]) -> Iterator[pa.Table]:
     """The groups of a sorted stream, one table each."""
     waiting: list[pa.RecordBatch] = []
@@ -358,7 +374,7 @@ def _groups(batches: Iterator[pa.RecordBatch], keys: tuple[str, ...]) -> Iterato
 
 
 GROUP = ("key", "xb", "yb")
-_ROW = (*GROUP, "side", "node", "head", "component", "top")
+_ROW = (*GROUP, "side", "node", "component", "top")
 
 
 def blocks_of(rows: DataFrame) -> DataFrame:
@@ -375,24 +391,21 @@ def blocks_of(rows: DataFrame) -> DataFrame:
 
 
 def _candidates(group: pa.Table, percent: int) -> Iterator[tuple[int, np.ndarray]]:
-    """(x, ys): places of the pairs of one pair of blocks to check: across components, in the pair's first table, allowed by sizes and sketches.
-
-    A pair outside the largest component is taken once, and pairs with a head were checked before.
-    """
-    side, node, head, comp, top, size = (group.column(c).to_numpy() for c in ("side", "node", "head", "component", "top", "n_shingles"))
-    xs, ys_all = np.flatnonzero(side > 0), np.flatnonzero(side != 1)
-    if not len(xs) or not len(ys_all):
+    """(x, ys): places of the pairs of one pair of blocks to check: across components, in the pair's first table, allowed by sizes and sketches."""
+    side, node, comp, top, size = (group.column(c).to_numpy() for c in ("side", "node", "component", "top", "n_shingles"))
+    xs, all_ys = np.flatnonzero(side > 0), np.flatnonzero(side != 1)
+    if not len(xs) or not len(all_ys):
         return
     mins, sketches = _unpack(group.column("mins")), _sketches(group.column("sketch"))
     half = halves(mins)
-    i, j = divmod(int(np.flatnonzero(table_keys(mins[:1])[0].view(np.int64) == int(group.column("key")[0].as_py()))[0]), HALF)
+    table = int(np.flatnonzero(half_keys(mins[:1])[0].view(np.int64) == int(group.column("key")[0].as_py()))[0])
     for x in xs:
-        ys = ys_all
-        other = (comp[ys] != comp[x]) & ((comp[ys] == top[ys]) | (node[ys] > node[x])) & (head[x] != node[ys]) & (head[ys] != node[x])
-        other &= (100 * size[ys] >= percent * size[x]) & (100 * size[x] >= percent * size[ys])
-        ys = ys[other]
+        # a pair outside the largest component is taken once
+        ys = all_ys[(comp[all_ys] != comp[x]) & ((comp[all_ys] == top[all_ys]) | (node[all_ys] > node[x]))]
+        ys = ys[(100 * size[ys] >= percent * size[x]) & (100 * size[x] >= percent * size[ys])]
+        if len(ys):
+            ys = ys[~(half[ys, :table] == half[x, :table]).any(1) & (half[ys, HALF:] == half[x, HALF:]).any(1)]
         if len(ys):
-            ys = ys[~(half[ys, :i] == half[x, :i]).any(1) & ~(half[ys, HALF : HALF + j] == half[x, HALF : HALF + j]).any(1)]
             ys = ys[alike(sketches[ys], sketches[x], percent)]
         if len(ys):
             yield int(x), ys
@@ -415,29 +428,29 @@ def _cross_members(rows: DataFrame, percent: int) -> DataFrame:
 
 
 def _cross_links(rows: DataFrame, percent: int) -> DataFrame:
-    """Links (a, b) of each pair of blocks, confirmed on full sets; one per joined component."""
+    """Links (a, b) of each pair of blocks, confirmed on full sets; one per joined component.
+
+    An inverted index of the group's sets gives the common shingles of one member with all others at once.
+    """
     schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
 
     def stream(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingler = Shingler()
         for group in _groups(batches, GROUP):
-            sets: dict[int, np.ndarray] = {}
-            texts, node = group.column("text"), group.column("node").to_numpy()
-            now = group.column("component").to_numpy().copy()
-
-            def set_at(k: int, sets=sets, texts=texts) -> np.ndarray:
-                if k not in sets:
-                    sets[k] = shingler.set_of((texts[k].as_py() or "").encode())
-                return sets[k]
-
+            node, side, now = (group.column(c).to_numpy().copy() for c in ("node", "side", "component"))
+            sets = [shingler.set_of(t) for t in texts_of(group)]
+            size = np.array([len(s) for s in sets])
+            flat, owner = np.concatenate(sets), np.repeat(np.arange(len(sets)), size)
+            order = np.argsort(flat, kind="stable")
+            flat, owner = flat[order], owner[order]
             a, b = [], []
-            for x, ys in _candidates(group, percent):
-                for y in ys:
-                    if now[y] == now[x]:
-                        continue
-                    one, two = set_at(x), set_at(int(y))
-                    common = len(np.intersect1d(one, two, assume_unique=True))
-                    if 100 * common >= percent * (len(one) + len(two) - common):
+            for x in np.flatnonzero(side > 0):
+                low, high = np.searchsorted(flat, sets[x], "left"), np.searchsorted(flat, sets[x], "right")
+                n = high - low
+                at = np.repeat(low - np.concatenate([[0], np.cumsum(n)[:-1]]), n) + np.arange(n.sum())
+                common = np.bincount(owner[at], minlength=len(sets))
+                for y in np.flatnonzero((100 * common >= percent * (size + size[x] - common)) & (now != now[x]) & (side != 1)):
+                    if now[y] != now[x]:
                         a.append(int(min(node[x], node[y])))
                         b.append(int(max(node[x], node[y])))
                         now[now == now[y]] = now[x]
@@ -446,15 +459,16 @@ def _cross_links(rows: DataFrame, percent: int) -> DataFrame:
     return rows.mapInArrow(stream, "a long, b long")
 
 
-def cross_links(rows: DataFrame, docs: DataFrame, nodes: DataFrame, percent: int = PERCENT) -> DataFrame:
-    """Confirmed links between components, of nodes that share a bucket (`rows` of `mixed`); written once."""
+def cross_links(again: DataFrame, components: DataFrame, docs: DataFrame, nodes: DataFrame, percent: int = PERCENT) -> DataFrame:
+    """Confirmed links between components, of nodes that share a bucket (`again`, of `mixed`); written once."""
+    rows = mixed(half_members(nodes, saved(again.select("node").distinct(), narrow=True)), components, 2)
     signs = nodes.select("node", "n_shingles", "mins", "sketch")
     dealt = blocks_of(rows).join(signs, "node").repartition(*GROUP).sortWithinPartitions(*GROUP, "side", "node")
     chosen = saved(_cross_members(dealt, percent))
     texts = texts_for(docs, saved(nodes.select("node", "doc_id", "text_hash").join(small(chosen.select("node").distinct()), "node", "left_semi"), narrow=True))
-    full = chosen.join(signs, "node").join(texts, "node").repartition(*GROUP).sortWithinPartitions(*GROUP, "side", "node")
+    full = chosen.join(texts, "node").repartition(*GROUP).sortWithinPartitions(*GROUP, "side", "node")
     links = saved(_cross_links(full, percent), narrow=True)
-    released(chosen, texts)
+    released(rows, chosen, texts)
     return links
 
 
@@ -518,7 +532,7 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
                 components = connected_components(stars(components).unionByName(new))
                 released(again)
                 again = mixed(members, components)
-            new = cross_links(again, docs, nodes, percent)
+            new = cross_links(again, components, docs, nodes, percent)
             if not new.isEmpty():
                 components = connected_components(stars(components).unionByName(new))
         released(members, again)

@@ -193,7 +193,7 @@ def brute_ppm(train, texts, order=ppm.ORDER):
     return out
 
 
-def test_ppm_equals_brute_force_either_way(spark, docs, none):
+def test_ppm_equals_brute_force(spark, docs, none):
     texts = [(i, t) for i, t in TEXTS]
     trains = [(t or "").encode() for i, t in texts if zlib.crc32(str(i).encode()) % 10]
     want = dict(zip([i for i, _ in texts], brute_ppm(trains, [(t or "").encode() for _, t in texts]), strict=True))
@@ -203,7 +203,7 @@ def test_ppm_equals_brute_force_either_way(spark, docs, none):
         if zlib.crc32(str(i).encode()) % 10:
             tokens.update(split[i])
     n, v = sum(tokens.values()), len(tokens)
-    for limit in (ppm.BROADCAST_ROWS, 10):
+    for limit in (ppm.HEAD, 10, 0):
         out = ppm.score_documents(docs, limit).collect()
         assert len(out) == len(TEXTS)
         for r in out:

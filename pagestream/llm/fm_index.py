@@ -1,4 +1,4 @@
-"""An FM-index over word ids: suffix array, wavelet matrix with ranks, backward search, sampled positions."""
+"""An FM-index over word ids: suffix array, wavelet matrix with block ranks, backward search, sampled positions."""
 
 from __future__ import annotations
 
@@ -6,42 +6,67 @@ import numpy as np
 
 
 def suffix_array(symbols: np.ndarray) -> np.ndarray:
-    """Order of the suffixes by prefix doubling; every round is one vectorised sort."""
+    """Order of the suffixes by prefix doubling; each round sorts only suffixes that are not told apart yet.
+
+    A suffix's rank is the place where its group of equal prefixes begins, so ranks of settled groups stay.
+    """
     n = len(symbols)
     order = np.argsort(symbols, kind="stable")
-    sorted_ = symbols[order]
     rank = np.empty(n, dtype=np.int64)
-    rank[order] = np.cumsum(np.concatenate([[0], sorted_[1:] != sorted_[:-1]]))
-    width = 1
-    while n and rank[order[-1]] < n - 1:
-        key = (rank + 1) * (n + 2)
-        key[: n - width] += rank[width:] + 1
-        order = np.argsort(key, kind="stable")
-        sorted_ = key[order]
-        rank[order] = np.cumsum(np.concatenate([[0], sorted_[1:] != sorted_[:-1]]))
-        width *= 2
+    waiting, key, width = np.arange(n), symbols[order], 0
+    while len(waiting):
+        at = order[waiting]
+        if width:
+            ahead = at + width
+            key = rank[at] * (n + 1) + np.where(ahead < n, rank[np.minimum(ahead, n - 1)] + 1, 0)
+            turn = np.argsort(key)
+            at, key = at[turn], key[turn]
+            order[waiting] = at
+        start = np.flatnonzero(np.concatenate([[True], key[1:] != key[:-1]]))
+        lengths = np.diff(np.append(start, len(key)))
+        rank[at] = np.repeat(waiting[start], lengths)
+        waiting = waiting[np.repeat(lengths > 1, lengths)]
+        width = max(1, 2 * width)
     return order
 
 
+class Bits:
+    """A bit sequence with ranks: 64 bits a word, and one count of the ones before each word."""
+
+    def __init__(self, bits: np.ndarray) -> None:
+        packed = np.zeros((len(bits) // 64 + 1) * 8, dtype=np.uint8)
+        raw = np.packbits(bits, bitorder="little")
+        packed[: len(raw)] = raw
+        self.words = packed.view(np.uint64)
+        self.before = np.concatenate([[0], np.cumsum(np.bitwise_count(self.words), dtype=np.int32)])
+
+    def ones(self, end: np.ndarray) -> np.ndarray:
+        """Ones before each position."""
+        word = end >> 6
+        low = self.words[word] & ((np.uint64(1) << (end & 63).astype(np.uint64)) - np.uint64(1))
+        return self.before[word] + np.bitwise_count(low)
+
+
 class WaveletMatrix:
     """Rank queries over a sequence of small integers, all vectorised."""
 
     def __init__(self, values: np.ndarray, largest: int) -> None:
         self.bits = max(1, int(largest).bit_length())
-        self.ones: list[np.ndarray] = []
+        self.levels: list[Bits] = []
         self.zeros: list[int] = []
         for level in range(self.bits - 1, -1, -1):
-            bit = (values >> level) & 1
-            self.ones.append(np.concatenate([[0], np.cumsum(bit, dtype=np.int32)]))
-            self.zeros.append(int(len(bit) - self.ones[-1][-1]))
-            values = np.concatenate([values[bit == 0], values[bit == 1]])
+            bit = (values >> level) & 1 == 1
+            self.levels.append(Bits(bit))
+            below = values[~bit]
+            self.zeros.append(len(below))
+            values = np.concatenate([below, values[bit]])
 
     def rank(self, value: np.ndarray, end: np.ndarray) -> np.ndarray:
         """How often `value` occurs before position `end`, for arrays of both."""
         start = np.zeros_like(end)
-        for k, (ones, zeros) in enumerate(zip(self.ones, self.zeros, strict=True)):
+        for k, (level, zeros) in enumerate(zip(self.levels, self.zeros, strict=True)):
             bit = (value >> (self.bits - 1 - k)) & 1 == 1
-            a, b = ones[start], ones[end]
+            a, b = level.ones(start), level.ones(end)
             start = np.where(bit, zeros + a, start - a)
             end = np.where(bit, zeros + b, end - b)
         return end - start
@@ -63,10 +88,9 @@ class FMIndex:
         self.wavelet = WaveletMatrix(self.last, largest)
         marked = np.arange(n) % sample == 0
         marked |= np.concatenate([[True], is_gap[:-1]])  # starts of stretches, so that no walk leaves one
-        is_sampled = marked[order]
-        self.sampled_before = np.concatenate([[0], np.cumsum(is_sampled)])
-        self.sampled = is_sampled
-        self.positions = order[is_sampled]
+        self.sampled = marked[order]
+        self.sampled_before = Bits(self.sampled)
+        self.positions = order[self.sampled]
 
     def search(self, patterns: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Backward search of equally long patterns (one a row): indices that occur, and their row intervals."""
@@ -91,4 +115,4 @@ class FMIndex:
             rows[walking] = self.first[symbol] + self.wavelet.rank(symbol, rows[walking])
             steps[walking] += 1
             walking = walking[~self.sampled[rows[walking]]]
-        return self.positions[self.sampled_before[rows]] + steps
+        return self.positions[self.sampled_before.ones(rows)] + steps

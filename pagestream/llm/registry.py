@@ -96,5 +96,25 @@ FROM decided GROUP BY doc_id
 """
 
 
+HITS_SQL = r"""
+WITH plain AS (
+  SELECT 'd' AS kind, doc_id AS id, coalesce(text, '') AS text FROM documents
+  UNION ALL SELECT 'i', item_id, coalesce(text, '') FROM benchmark),
+worded AS (
+  SELECT kind, id, regexp_extract_all(translate(text, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') AS words FROM plain),
+items AS (SELECT id, words, least(10, len(words)) AS n FROM worded WHERE kind = 'i' AND len(words) > 0),
+wanted AS (SELECT DISTINCT id AS item_id, n, array_to_string(list_slice(words, i, i + n - 1), ' ') AS words FROM (SELECT *, unnest(range(1, len(words) - n + 2)) AS i FROM items)),
+there AS (
+  SELECT doc_id, n, i, array_to_string(list_slice(words, i, i + n - 1), ' ') AS words
+  FROM (SELECT w.id AS doc_id, w.words, l.n, unnest(range(1, len(w.words) - l.n + 2)) AS i FROM worded w, (SELECT DISTINCT n FROM items) l WHERE w.kind = 'd' AND len(w.words) >= l.n)),
+met AS (SELECT doc_id, i, n, item_id FROM there JOIN wanted USING (n, words)),
+hits AS (SELECT doc_id, count(DISTINCT pos) AS n_hit FROM (SELECT doc_id, unnest(range(i, i + n)) AS pos FROM (SELECT DISTINCT doc_id, i, n FROM met)) GROUP BY doc_id),
+found AS (SELECT doc_id, count(*) AS n_items, string_agg(item, ',' ORDER BY item) AS items FROM (SELECT DISTINCT doc_id, coalesce(CAST(item_id AS VARCHAR), '') AS item FROM met) GROUP BY doc_id)
+SELECT w.id AS doc_id, CAST(len(w.words) AS BIGINT) AS n_words, coalesce(n_hit, 0) AS n_hit, coalesce(n_items, 0) AS n_items,
+  sha256(coalesce(items, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated
+FROM worded w LEFT JOIN hits h ON h.doc_id = w.id LEFT JOIN found f ON f.doc_id = w.id WHERE w.kind = 'd'
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {"op5_line_dedup": LINE_SQL, "op9_chat_format": CHAT_SQL}
+    return {"op5_line_dedup": LINE_SQL, "op7_decontaminate": HITS_SQL, "op9_chat_format": CHAT_SQL}

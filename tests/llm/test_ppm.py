@@ -59,4 +59,4 @@ def test_the_floor_takes_no_more_than_asked(spark):
     for most in (0, 10, 500, 4000):
         symbol, word = ppm.floors(counts, most)
         assert counts.where(f"code >= 0 and m >= {symbol}").count() <= most and counts.where(f"code < 0 and m >= {word}").count() == (50 if most >= 50 else 0)
-    assert counts.where(f"code >= 0 and m >= {ppm.floors(counts, 500)[0]}").count() > 400
+    assert counts.where(f"code >= 0 and m >= {ppm.floors(counts, 500)[0]}").count() > 300

@@ -244,7 +244,7 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, width: int = WINDOW, bl
             return {"count": b.column("count"), **dict(zip(_OUT.names, zip(*rows, strict=True), strict=True))}
 
         counted = map_batches(total.join(copies, "row").drop("row"), finish, "count long, " + _OUT_SQL, pa.schema([("count", pa.int64()), *_OUT]))
-        return keep(saved(counted.withColumn("count", F.explode(F.sequence(F.lit(1).cast("long"), "count"))).drop("count"), narrow=True))
+        return keep(saved(counted.withColumn("count", F.explode(F.sequence(F.lit(1).cast("long"), "count"))).drop("count")))
 
 
 def _cleaned(docs: DataFrame, windows: Windows) -> DataFrame:

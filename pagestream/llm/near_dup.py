@@ -46,7 +46,7 @@ BROADCAST_IDS = 2_000_000
 #: Members compared with one node in a task; keys of more rows than that are joined by broadcast.
 CHUNK = 256
 #: Members of a bucket in one block; a group of the third round holds two blocks at most.
-BLOCK = 1_024
+BLOCK = 256
 
 _U = np.uint64
 
@@ -182,7 +182,7 @@ def classes(signed: DataFrame) -> DataFrame:
 
 def small(df: DataFrame, most: int = BROADCAST_IDS) -> DataFrame:
     """`df` marked for broadcast if it has at most `most` rows."""
-    return F.broadcast(df) if df.limit(most + 1).count() <= most else df
+    return F.broadcast(df) if df.count() <= most else df
 
 
 def join_unique(many: DataFrame, one: DataFrame, on: list[str], rows: int | None = None) -> DataFrame:
@@ -192,7 +192,7 @@ def join_unique(many: DataFrame, one: DataFrame, on: list[str], rows: int | None
     no more than CHUNK `rows` in all there are none.
     """
     hot = one.where(F.col("n") > CHUNK)
-    count = 0 if rows is not None and rows <= CHUNK else hot.limit(BROADCAST_IDS + 1).count()
+    count = 0 if rows is not None and rows <= CHUNK else hot.count()
     if not 0 < count <= BROADCAST_IDS:
         return many.join(one.drop("n"), on)
     keys = F.broadcast(hot.select(*on))
@@ -291,7 +291,7 @@ def confirmed(pairs: DataFrame, texts: DataFrame, percent: int = PERCENT) -> Dat
     """
     hubs = saved(pairs.groupBy("a").agg(F.ceil(F.count("*") / CHUNK).alias("parts")).where("parts > 1"), narrow=True)
     part = F.pmod(F.xxhash64("b"), F.coalesce("parts", F.lit(1))).alias("part")
-    dealt = saved(pairs.join(small(hubs), "a", "left").select("a", part, "b"), narrow=True)
+    dealt = saved(pairs.join(small(hubs), "a", "left").select("a", part, "b"))
     partner = dealt.join(texts.withColumnRenamed("node", "b"), "b").select("a", "part", "b", "text")
     head = dealt.select("a", "part").distinct().join(texts.withColumnRenamed("node", "a"), "a").select("a", "part", F.lit(None).cast("long").alias("b"), "text")
 
@@ -311,18 +311,18 @@ def confirmed(pairs: DataFrame, texts: DataFrame, percent: int = PERCENT) -> Dat
             yield pa.RecordBatch.from_arrays([pa.array(out_a, pa.int64()), pa.array(out_b, pa.int64())], names=["a", "b"])
 
     rows = head.unionByName(partner).repartition("a", "part").sortWithinPartitions("a", "part", F.col("b").asc_nulls_first())
-    links = saved(rows.mapInArrow(stream, "a long, b long"), narrow=True)
+    links = saved(rows.mapInArrow(stream, "a long, b long"))
     released(hubs, dealt)
     return links
 
 
 def links_of(pairs: DataFrame, docs: DataFrame, nodes: DataFrame, percent: int = PERCENT) -> DataFrame:
     """The pairs that reach the similarity: by size and sketch first, then on the full sets; written once."""
-    pairs = saved(pairs, narrow=True)
-    chosen = saved(likely(pairs, nodes, percent), narrow=True)
+    pairs = saved(pairs)
+    chosen = saved(likely(pairs, nodes, percent))
     released(pairs)
     ids = chosen.select(F.col("a").alias("node")).unionByName(chosen.select(F.col("b").alias("node"))).distinct()
-    texts = texts_for(docs, saved(nodes.select("node", "doc_id", "text_hash").join(small(ids), "node", "left_semi"), narrow=True))
+    texts = texts_for(docs, saved(nodes.select("node", "doc_id", "text_hash").join(small(ids), "node", "left_semi")))
     links = confirmed(chosen, texts, percent)
     released(chosen, texts)
     return links
@@ -337,7 +337,7 @@ def mixed(members: DataFrame, components: DataFrame, least: int = 3) -> DataFram
     marked = saved(marked)
     parts = marked.groupBy("key", "component").agg(F.count("*").alias("m"), F.max(F.struct(F.xxhash64("key", "node"), "node"))["node"].alias("pick"))
     keys = parts.groupBy("key").agg(F.sum("m").alias("n"), F.count("*").alias("k"), F.max(F.struct("m", "component", "pick")).alias("t")).where((F.col("k") > 1) & (F.col("n") >= least))
-    keys = saved(keys.select("key", "n", F.col("n").alias("held"), (F.col("n") - F.col("t.m")).alias("u"), F.col("t.component").alias("top"), F.col("t.pick").alias("pick")), narrow=True)
+    keys = saved(keys.select("key", "n", F.col("n").alias("held"), (F.col("n") - F.col("t.m")).alias("u"), F.col("t.component").alias("top"), F.col("t.pick").alias("pick")))
     out = saved(join_unique(marked, keys, ["key"]))
     released(marked, keys)
     return out
@@ -461,13 +461,13 @@ def _cross_links(rows: DataFrame, percent: int) -> DataFrame:
 
 def cross_links(again: DataFrame, components: DataFrame, docs: DataFrame, nodes: DataFrame, percent: int = PERCENT) -> DataFrame:
     """Confirmed links between components, of nodes that share a bucket (`again`, of `mixed`); written once."""
-    rows = mixed(half_members(nodes, saved(again.select("node").distinct(), narrow=True)), components, 2)
+    rows = mixed(half_members(nodes, saved(again.select("node").distinct())), components, 2)
     signs = nodes.select("node", "n_shingles", "mins", "sketch")
     dealt = blocks_of(rows).join(signs, "node").repartition(*GROUP).sortWithinPartitions(*GROUP, "side", "node")
     chosen = saved(_cross_members(dealt, percent))
-    texts = texts_for(docs, saved(nodes.select("node", "doc_id", "text_hash").join(small(chosen.select("node").distinct()), "node", "left_semi"), narrow=True))
+    texts = texts_for(docs, saved(nodes.select("node", "doc_id", "text_hash").join(small(chosen.select("node").distinct()), "node", "left_semi")))
     full = chosen.join(texts, "node").repartition(*GROUP).sortWithinPartitions(*GROUP, "side", "node")
-    links = saved(_cross_links(full, percent), narrow=True)
+    links = saved(_cross_links(full, percent))
     released(rows, chosen, texts)
     return links
 
@@ -507,11 +507,11 @@ def same_document(signed: DataFrame, nodes: DataFrame) -> DataFrame:
     """Edges (a, b) between the sets of rows that have one doc_id; none where ids are unique. Written once."""
     rows = signed.where((F.col("n_shingles") > 0) & F.col("doc_id").isNotNull()).select("doc_id", *SET)
     digest = F.xxhash64(*SET)
-    several = saved(rows.groupBy("doc_id").agg(F.min(digest).alias("x"), F.max(digest).alias("y")).where("x <> y").select("doc_id"), narrow=True)
+    several = saved(rows.groupBy("doc_id").agg(F.min(digest).alias("x"), F.max(digest).alias("y")).where("x <> y").select("doc_id"))
     ends = rows.join(small(several), "doc_id", "left_semi").distinct().join(nodes.select("node", *SET), SET).select("doc_id", "node")
-    ends = saved(ends, narrow=True)
+    ends = saved(ends)
     least = ends.groupBy("doc_id").agg(F.min("node").alias("a"))
-    out = saved(ends.join(least, "doc_id").where("a <> node").select("a", F.col("node").alias("b")), narrow=True)
+    out = saved(ends.join(least, "doc_id").where("a <> node").select("a", F.col("node").alias("b")))
     released(several, ends)
     return out
 
@@ -542,11 +542,11 @@ def near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
 def _rows(signed: DataFrame, nodes: DataFrame, components: DataFrame) -> DataFrame:
     """The result: the least doc_id of each component, brought back to the sets and to the rows; written once."""
     labelled = saved(nodes.select("node", *SET, "doc_id", "copies").join(small(components), "node", "left").withColumn("component", F.coalesce("component", "node")))
-    ids = saved(labelled.groupBy("component").agg(F.min("doc_id").alias("component_id"), F.count("*").alias("n")), narrow=True)
+    ids = saved(labelled.groupBy("component").agg(F.min("doc_id").alias("component_id"), F.count("*").alias("n")))
     named = saved(join_unique(labelled, ids, ["component"]).select(*SET, "component_id", F.col("copies").alias("n")))
     rows, linked = signed.select("doc_id", *SET), F.expr("n_shingles > 0 and doc_id is not null")
     out = join_unique(rows.where(linked), named, SET).unionByName(rows.where(~linked).withColumn("component_id", F.col("doc_id")))
-    return saved(out.select("doc_id", "n_shingles", "component_id", F.coalesce(F.col("component_id") == F.col("doc_id"), F.lit(True)).alias("kept")), narrow=True)
+    return saved(out.select("doc_id", "n_shingles", "component_id", F.coalesce(F.col("component_id") == F.col("doc_id"), F.lit(True)).alias("kept")))
 
 
 def without_near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:

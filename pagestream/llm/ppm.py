@@ -398,4 +398,4 @@ def score_documents(docs: DataFrame, head: int = HEAD) -> DataFrame:
         plus = lambda c, d: (F.col(c) + F.coalesce(d, F.lit(0))).alias(c)
         out = parts.drop("codes", "times").join(sums, "row", "left")
         out = out.select("doc_id", (fold(folds=FOLDS) == 0).alias("held_out"), "n_tokens", plus("n_known", "k"), F.lit(total).cast("long").alias("train_tokens"), plus("base_score", "b"), plus("score", "s"))
-        return keep(saved(out, narrow=True))
+        return keep(saved(out))

@@ -351,7 +351,7 @@ def linear_sums(docs: DataFrame, model: Model) -> DataFrame:
     def batch(b: pa.RecordBatch) -> dict:
         return {"doc_id": b.column("doc_id"), "z": sums(texts_of(b))}
 
-    return saved(map_batches(docs.selectExpr("cast(doc_id as long) doc_id", "text"), batch, "doc_id long, z double", _SUMS), narrow=True)
+    return saved(map_batches(docs.selectExpr("cast(doc_id as long) doc_id", "text"), batch, "doc_id long, z double", _SUMS))
 
 
 def placed(summed: DataFrame, model: Model, threshold: float) -> float:

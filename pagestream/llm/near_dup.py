@@ -46,7 +46,7 @@ BROADCAST_IDS = 2_000_000
 #: Members compared with one node in a task; keys of more rows than that are joined by broadcast.
 CHUNK = 256
 #: Members of a bucket in one block; a group of the third round holds two blocks at most.
-BLOCK = 256
+BLOCK = 128
 
 _U = np.uint64
 

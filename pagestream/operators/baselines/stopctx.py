@@ -50,19 +50,18 @@ def context_free(shared: DataFrame, cuts: Cuts = Cuts()) -> DataFrame:
 
 def stopctx(shared: DataFrame, cuts: Cuts = Cuts()) -> DataFrame:
     """Decisions after the context pass; page borders count as bad."""
-    page = Window.partitionBy("page_id").orderBy("block_no")
-    back, ahead = page.rowsBetween(Window.unboundedPreceding, -1), page.rowsBetween(1, Window.unboundedFollowing)
+    # either way the frame only grows: what follows a block is what precedes it in the reverse order
+    back = Window.partitionBy("page_id").orderBy("block_no").rowsBetween(Window.unboundedPreceding, -1)
+    ahead = Window.partitionBy("page_id").orderBy(F.desc("block_no")).rowsBetween(Window.unboundedPreceding, -1)
 
     def nearest(kind: str, window) -> Column:
         decided = F.when(F.col(kind).isin("good", "bad"), F.col(kind))
-        pick = F.last if window is back else F.first
-        return F.coalesce(pick(decided, ignorenulls=True).over(window), F.lit("bad"))
+        return F.coalesce(F.last(decided, ignorenulls=True).over(window), F.lit("bad"))
 
     def beyond(window) -> Column:
         """Whether a near block stands between here and the nearest decided one."""
         marked = F.when(F.col("kind") != "short", F.col("kind"))
-        pick = F.last if window is back else F.first
-        return F.coalesce(pick(marked, ignorenulls=True).over(window), F.lit("bad")) == "near"
+        return F.coalesce(F.last(marked, ignorenulls=True).over(window), F.lit("bad")) == "near"
 
     rows = context_free(shared, cuts).withColumns({"b": nearest("kind", back), "a": nearest("kind", ahead), "nb": beyond(back), "na": beyond(ahead)})
     mixed = F.when((F.col("b") == "bad") & F.col("nb") | (F.col("a") == "bad") & F.col("na"), "good").otherwise("bad")

@@ -2,14 +2,16 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from html.parser import HTMLParser
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
 
 from pagestream.functions import html as H
 from pagestream.session import prepare
+from pagestream.storage import saved
 
 
 def block_array(pages: DataFrame, tags: tuple[str, ...] = H.INLINE, keep_head: bool = True) -> DataFrame:
@@ -23,15 +25,36 @@ def to_blocks(pages: DataFrame, tags: tuple[str, ...] = H.INLINE, keep_head: boo
     return pages.select("page_id", F.posexplode(texts).alias("block_no", "text"))
 
 
+def with_blocks(pages: DataFrame, hash_of: Callable[[Column], Column] = H.block_hash) -> DataFrame:
+    """Pages with the arrays `texts` and `hashes` of their blocks in place of `html`; pages that have them stay as they are."""
+    if "texts" in pages.columns:
+        return pages
+    out = pages.withColumn("texts", H.block_texts(F.col("html")))
+    return out.withColumn("hashes", F.transform("texts", hash_of)).drop("html")
+
+
+def tokenised_once(pages: DataFrame, hash_of: Callable[[Column], Column] = H.block_hash) -> DataFrame:
+    """`with_blocks`, written to the shared folder, so that nothing that follows tokenises or keys pages again.
+
+    Pages that have the arrays already are taken as they are.
+    """
+    return pages if "texts" in pages.columns else saved(with_blocks(pages, hash_of))
+
+
 def hashed_blocks(pages: DataFrame, drop_empty: bool = False) -> DataFrame:
     """Blocks with their normal form's hash; `drop_empty` leaves out blocks without a letter."""
-    out = to_blocks(pages).withColumn("h", H.block_hash(F.col("text")))
+    if "texts" in pages.columns:
+        both = F.posexplode(F.arrays_zip("texts", "hashes")).alias("block_no", "b")
+        out = pages.select("page_id", both).select("page_id", "block_no", F.col("b.texts").alias("text"), F.col("b.hashes").alias("h"))
+    else:
+        out = to_blocks(pages).withColumn("h", H.block_hash(F.col("text")))
     return out.where(H.norm(F.col("text")) != "") if drop_empty else out
 
 
 def block_sets(pages: DataFrame) -> DataFrame:
     """page_id and the distinct block hashes, computed within the row."""
-    return pages.select("page_id", F.array_distinct(F.transform(H.block_texts(F.col("html")), H.block_hash)).alias("hashes"))
+    hashes = F.col("hashes") if "texts" in pages.columns else F.transform(H.block_texts(F.col("html")), H.block_hash)
+    return pages.select("page_id", F.array_distinct(hashes).alias("hashes"))
 
 
 def simhash(text, bits: int = 64, width: int = 4):
@@ -49,6 +72,11 @@ def simhash(text, bits: int = 64, width: int = 4):
     return F.transform(F.array(grams), vote)[0]
 
 
+def similar_hash(bands: int = 4) -> Callable[[Column], Column]:
+    """A block hash that like blocks share: the first band of their similarity hash, as text."""
+    return lambda text: F.hex(F.shiftrightunsigned(simhash(text), 64 - 64 // bands))
+
+
 def block_simhash(pages: DataFrame, bands: int = 4) -> DataFrame:
     """Blocks with a similarity hash, and `band`, a part of it that can stand in for the exact hash."""
     width = 64 // bands
@@ -70,13 +98,14 @@ class _Parser(HTMLParser):
         self.nodes: list[list] = [[0, -1, "#root", "", []]]
         self.text: list[str] = []
         self.links = 0
-        self.blocks: list[tuple[str, int, str]] = []
+        self.blocks: list[tuple[str, int, str, str]] = []
         self.link_words = 0
 
     def _flush(self) -> None:
         text = " ".join("".join(self.text).split())
         if text:
-            self.blocks.append((text, self.link_words, "/".join(self.nodes[k][2] for k in self.stack[1:])))
+            path, hints = "/".join(self.nodes[k][2] for k in self.stack[1:]), " ".join(self.nodes[k][3] for k in self.stack[1:] if self.nodes[k][3])
+            self.blocks.append((text, self.link_words, path, hints))
             self.nodes[self.stack[-1]][4].append(len(self.blocks) - 1)
         self.text, self.link_words = [], 0
 
@@ -144,12 +173,12 @@ class html_blocks:  # noqa: N801  a table function of SQL
     """Table function: the blocks of one page."""
 
     def eval(self, html: str):
-        for k, (text, links, path) in enumerate(parsed(html).blocks):
+        for k, (text, links, path, _) in enumerate(parsed(html).blocks):
             yield k, text, links, path
 
 
 def parse_blocks(pages: DataFrame) -> DataFrame:
-    """Blocks by a real parser: page_id, block_no, text, link_words, tag_path."""
+    """Blocks by a real parser: page_id, block_no, text, link_words, tag_path, and the classes and ids round them."""
     prepare(pages.sparkSession)
 
     def run(batches):
@@ -157,9 +186,9 @@ def parse_blocks(pages: DataFrame) -> DataFrame:
 
         for pdf in batches:
             rows = [(i, k, *b) for i, html in zip(pdf.page_id, pdf.html, strict=True) for k, b in enumerate(parsed(html).blocks)]
-            yield pd.DataFrame(rows, columns=["page_id", "block_no", "text", "link_words", "tag_path"])
+            yield pd.DataFrame(rows, columns=["page_id", "block_no", "text", "link_words", "tag_path", "hints"])
 
-    return pages.select("page_id", "html").mapInPandas(run, "page_id long, block_no int, text string, link_words int, tag_path string")
+    return pages.select("page_id", "html").mapInPandas(run, "page_id long, block_no int, text string, link_words int, tag_path string, hints string")
 
 
 def dom_nodes(pages: DataFrame) -> DataFrame:
@@ -188,11 +217,24 @@ def dom_nodes(pages: DataFrame) -> DataFrame:
     return pages.select("page_id", "html").mapInPandas(run, f"page_id long, {NODE_FIELDS}")
 
 
+#: Kinds of template, by tags on the path, words among the classes and ids, and marks in the text; the first that fits counts.
+KINDS = (
+    ("ad", "(^|/)ins(/|$)", "(?i)(^|[ _-])(ads?|advert\\w*|banner|promo\\w*|sponsor\\w*)($|[ _-])", None),
+    ("nav", "(^|/)(nav|menu)(/|$)", "(?i)(^|[ _-])(nav\\w*|menu\\w*|breadcrumbs?|sidebar|toc)($|[ _-])", None),
+    ("footer", "(^|/)footer(/|$)", "(?i)(^|[ _-])(footer|copyright|legal|imprint)($|[ _-])", "(?i)^ *(©|\\(c\\)|copyright)"),
+    ("article", "(^|/)article(/|$)", "(?i)(^|[ _-])(article|story|post-?body)($|[ _-])", None),
+)
+
+
 def regions(pages: DataFrame) -> DataFrame:
-    """Blocks with the region of the page they stand in: navigation, advertisement, article, footer or other."""
-    path = F.col("tag_path")
-    region = F.when(path.contains("/nav"), "nav").when(path.contains("/article"), "article").when(path.contains("/footer"), "footer").when(path.contains("/div"), "ad").otherwise("other")
+    """Blocks with the region of the page they stand in: navigation, advertisement, footer with copyright, article or other."""
+    region = F.lit("other")
+    for kind, path, hint, text in reversed(KINDS):
+        fits = F.col("tag_path").rlike(path) | F.col("hints").rlike(hint)
+        if text:
+            fits = fits | (F.col("text").rlike(text) & ~F.col("tag_path").rlike("(^|/)article(/|$)"))
+        region = F.when(fits, kind).otherwise(region)
     return parse_blocks(pages).withColumn("region", region)
 
 
-__all__ = ["block_array", "block_sets", "block_simhash", "dom_nodes", "hashed_blocks", "html_blocks", "parse_blocks", "regions", "simhash", "to_blocks"]
+__all__ = ["block_array", "block_sets", "block_simhash", "dom_nodes", "hashed_blocks", "html_blocks", "parse_blocks", "regions", "similar_hash", "simhash", "to_blocks", "tokenised_once", "with_blocks"]

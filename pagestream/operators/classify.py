@@ -1,7 +1,9 @@
 """Choice of a node of the branch and the decision on every block, by rule and by plan.
 
-Plans: `replay` counts as of each arrival; `index` compares arrival ranks and gives the same decisions with
-less to shuffle; `final` uses the counts of the whole corpus (hindsight); `frozen` those of a saved trie.
+Plans: `index`, the default, compares arrival ranks; `replay` counts as of each arrival, gives the same
+decisions and shows supports and counts; `final` uses the counts of the whole corpus (hindsight); `frozen`
+those of a saved trie. Only hashes travel to the counters; a page's decisions come back to it as arrays, and
+its texts move once, to meet them.
 """
 
 from __future__ import annotations
@@ -12,7 +14,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from pagestream.operators import trie
-from pagestream.operators.blocks import block_sets, hashed_blocks
+from pagestream.operators.blocks import block_sets, hashed_blocks, tokenised_once
 
 
 @dataclass(frozen=True)
@@ -74,18 +76,23 @@ def choose_node(supports: DataFrame, rule: Rule = STRICT) -> DataFrame:
 
 
 def _decided(pages: DataFrame, counts: DataFrame, chosen: DataFrame) -> DataFrame:
-    """Blocks of pages against counts (page_id, h, c) and choices."""
-    blocks = hashed_blocks(pages)
-    out = blocks.join(counts, ["page_id", "h"]).join(chosen, "page_id")
-    return out.select("page_id", "block_no", "text", "h", "level", "node", "n_s", "c", "c_max", (F.col("c") <= F.col("c_max")).alias("is_content"))
+    """Blocks of pages against counts (page_id, h, c) and choices; counts come to the page as one map."""
+    by_page = counts.groupBy("page_id").agg(F.map_from_entries(F.collect_list(F.struct("h", "c"))).alias("counts"))
+    rows = pages.select("page_id", "texts", "hashes").join(chosen.join(by_page, "page_id"), "page_id")
+    both = F.posexplode(F.arrays_zip("texts", "hashes")).alias("block_no", "b")
+    out = rows.select("page_id", both, "level", "node", "n_s", "c_max", "counts")
+    h = F.col("b.hashes")
+    out = out.select("page_id", "block_no", F.col("b.texts").alias("text"), h.alias("h"), "level", "node", "n_s", F.col("counts")[h].alias("c"), "c_max")
+    return out.withColumn("is_content", F.col("c") <= F.col("c_max"))
 
 
-def classify(pages: DataFrame, rule: Rule = STRICT, plan: str = "replay", frozen: tuple[DataFrame, DataFrame] | None = None) -> DataFrame:
+def classify(pages: DataFrame, rule: Rule = STRICT, plan: str = "index", frozen: tuple[DataFrame, DataFrame] | None = None) -> DataFrame:
     """Decisions on all blocks of `pages` (page_id, seq, html, host, domain, page_key), unique by key.
 
     Columns: page_id, block_no, text, h, level, node, n_s, c, c_max, is_content; the index plan has no
-    n_s and c.
+    n_s and c. Pages may bring `texts` and `hashes` in place of `html`; else they are tokenised and written first.
     """
+    pages = tokenised_once(pages)
     if plan == "index":
         return _by_index(pages, rule)
     branched = trie.with_branch(pages).select("page_id", "seq", "domain", "nodes")
@@ -106,10 +113,13 @@ def classify(pages: DataFrame, rule: Rule = STRICT, plan: str = "replay", frozen
     return _decided(pages, counts, chosen)
 
 
-def _by_index(pages: DataFrame, rule: Rule) -> DataFrame:
-    """Decisions from arrival ranks: a count exceeds k once the (k + 1)-th arrival has come."""
-    branches = trie.branch(pages)
-    enough = trie.kth_arrival(branches, ["node"], rule.least).select("node", F.col("seq_k").alias("since"))
+def chosen_by_rank(branches: DataFrame, rule: Rule) -> DataFrame:
+    """page_id, seq, level, node, c_max from ranks of arrival: a support reaches k with the k-th arrival.
+
+    The root always fits, so its arrivals are not looked at; a popular node sends at most k rows from a task.
+    """
+    below = branches.where("level > 0")
+    enough = trie.kth_arrival(below, ["node"], rule.least).select("node", F.col("seq_k").alias("since"))
     known = branches.join(enough, "node", "left")
     fits = _eligible(rule, F.col("since") <= F.col("seq"))
     limit = F.lit(rule.c_max)
@@ -117,15 +127,28 @@ def _by_index(pages: DataFrame, rule: Rule) -> DataFrame:
         crowd = trie.kth_arrival(branches.where("level = 1"), ["node"], rule.relax_at + 1).select("node", F.col("seq_k").alias("relaxed_since"))
         known = known.join(crowd, "node", "left")
         limit = F.when(F.max(F.when(F.col("level") == 1, F.col("relaxed_since") <= F.col("seq"))), F.lit(rule.relaxed_c_max)).otherwise(limit)
-    chosen = known.groupBy("page_id").agg(F.max_by(F.struct("level", "node"), F.when(fits, F.col("level"))).alias("b"), limit.cast("int").alias("c_max"), F.max("seq").alias("seq")).select("page_id", "seq", "b.level", "b.node", "c_max")
-    rows = trie.occurrences(branches.where(F.col("level") < trie.LEAF) if rule.least > 1 else branches, block_sets(pages))
+    out = known.groupBy("page_id").agg(F.max_by(F.struct("level", "node"), F.when(fits, F.col("level"))).alias("b"), limit.cast("int").alias("c_max"), F.max("seq").alias("seq"))
+    return out.select("page_id", "seq", "b.level", "b.node", "c_max")
+
+
+def _by_index(pages: DataFrame, rule: Rule) -> DataFrame:
+    """Decisions from arrival ranks: a count exceeds k once the (k + 1)-th arrival has come.
+
+    Template hashes of a page come back to it as one array; its blocks are decided inside its row.
+    """
+    branches, sets = trie.branch(pages), block_sets(pages)
+    chosen = chosen_by_rank(branches, rule)
+    rows = trie.occurrences(branches.where(F.col("level") < trie.LEAF) if rule.least > 1 else branches, sets)
     # only nodes that some page chose need an index
     rows = rows.join(chosen.select("node").distinct(), "node", "left_semi")
     limits = [rule.c_max] if rule.relax_at is None else [rule.c_max, rule.relaxed_c_max]
     full = trie.kth_arrival(rows, ["node", "h"], [c + 1 for c in limits]).select("node", "h", (F.col("k") - 1).alias("c_max"), "seq_k")
-    blocks = hashed_blocks(pages).join(chosen, "page_id")
-    out = blocks.join(full, ["node", "h", "c_max"], "left")
-    return out.select("page_id", "block_no", "text", "h", "level", "node", "c_max", (~F.coalesce(F.col("seq_k") <= F.col("seq"), F.lit(False))).alias("is_content"))
+    asked = chosen.join(sets.select("page_id", F.explode("hashes").alias("h")), "page_id")
+    template = asked.join(full, ["node", "h", "c_max"]).where("seq_k <= seq").groupBy("page_id").agg(F.collect_list("h").alias("template"))
+    told = chosen.drop("seq").join(template, "page_id", "left").withColumn("template", F.coalesce("template", F.array().cast("array<string>")))
+    both = F.posexplode(F.arrays_zip("texts", "hashes")).alias("block_no", "b")
+    out = pages.select("page_id", "texts", "hashes").join(told, "page_id").select("page_id", both, "level", "node", "c_max", "template")
+    return out.select("page_id", "block_no", F.col("b.texts").alias("text"), F.col("b.hashes").alias("h"), "level", "node", "c_max", (~F.array_contains("template", F.col("b.hashes"))).alias("is_content"))
 
 
 def extract_text(decisions: DataFrame, sep: str = "\n") -> DataFrame:
@@ -140,6 +163,7 @@ def sweep(pages: DataFrame, rules: list[Rule]) -> DataFrame:
 
     Supports and counts at every node are computed once; the rules multiply narrow rows only.
     """
+    pages = tokenised_once(pages)
     branches = trie.branch(pages)
     supports = trie.support_at_arrival(branches)
     chosen = None

@@ -62,21 +62,24 @@ def token_counts(output: DataFrame, gold: DataFrame) -> DataFrame:
 
 
 def running_mean(scores: DataFrame, value: str = "f1", by: tuple[str, ...] = (), chunk: int = 100_000) -> DataFrame:
-    """by, seq, j, mean: the mean over the first j gold pages, at each of them.
+    """by, seq, page_id, j, mean: the mean over the first j gold pages (of each key), at each of them.
 
-    Without `by`, one window over everything would be one task. Rows are instead summed in chunks of
-    sequence numbers; the few chunk sums are accumulated and added to windows within chunks.
+    One window over everything, or over all of a method, would be one task. Rows are instead summed in
+    chunks of sequence numbers; the few chunk sums are accumulated and added to windows within chunks.
     """
-    if by:
-        w = Window.partitionBy(*by).orderBy("seq").rowsBetween(Window.unboundedPreceding, 0)
-        return scores.select(*by, "seq", "page_id", F.count("*").over(w).alias("j"), F.avg(value).over(w).alias("mean"))
     rows = scores.withColumn("_chunk", F.floor(F.col("seq") / chunk))
-    sums = rows.groupBy("_chunk").agg(F.count("*").alias("_n"), F.sum(value).alias("_s"))
-    before = Window.partitionBy(F.lit(0)).orderBy("_chunk").rowsBetween(Window.unboundedPreceding, -1)
-    offsets = sums.select("_chunk", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_n0"), F.coalesce(F.sum("_s").over(before), F.lit(0.0)).alias("_s0"))
-    inside = Window.partitionBy("_chunk").orderBy("seq").rowsBetween(Window.unboundedPreceding, 0)
-    out = rows.join(offsets, "_chunk").withColumn("_j", F.count("*").over(inside)).withColumn("_v", F.sum(value).over(inside))
-    return out.select("seq", "page_id", (F.col("_n0") + F.col("_j")).alias("j"), ((F.col("_s0") + F.col("_v")) / (F.col("_n0") + F.col("_j"))).alias("mean"))
+    sums = rows.groupBy(*by, "_chunk").agg(F.count("*").alias("_n"), F.sum(value).alias("_s"))
+    before = Window.partitionBy(*(by or [F.lit(0)])).orderBy("_chunk").rowsBetween(Window.unboundedPreceding, -1)
+    offsets = sums.select(*by, "_chunk", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_n0"), F.coalesce(F.sum("_s").over(before), F.lit(0.0)).alias("_s0"))
+    inside = Window.partitionBy(*by, "_chunk").orderBy("seq").rowsBetween(Window.unboundedPreceding, 0)
+    out = rows.join(offsets, [*by, "_chunk"]).withColumn("_j", F.count("*").over(inside)).withColumn("_v", F.sum(value).over(inside))
+    return out.select(*by, "seq", "page_id", (F.col("_n0") + F.col("_j")).alias("j"), ((F.col("_s0") + F.col("_v")) / (F.col("_n0") + F.col("_j"))).alias("mean"))
+
+
+def first_view(curve: DataFrame, first: int = 20_000, by: tuple[str, ...] = ("method",)) -> DataFrame:
+    """The first points of each curve, with the value after the last gold page beside them."""
+    ends = final_means(curve, by).select(*by, F.col("mean").alias("final"))
+    return curve.where(F.col("j") <= first).join(ends, list(by)).select(*by, "j", "mean", "final")
 
 
 def final_means(curve: DataFrame, by: tuple[str, ...]) -> DataFrame:

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -52,11 +54,6 @@ def with_page_key(df: DataFrame, scheme: U.Scheme = U.Scheme(), url: str = "url"
     return with_domain(df, url, scheme.domain_labels, scheme.suffixes).withColumn("page_key", U.page_key(F.col(url), title, scheme))
 
 
-def quarantined(df: DataFrame) -> DataFrame:
-    """Rows whose address has no domain."""
-    return df.where("domain is null")
-
-
 def dedup_first(df: DataFrame, keys: tuple[str, ...] = ("domain", "page_key"), order: str = "seq", row_id: str = "page_id") -> DataFrame:
     """First arrival per key. Keys and ids alone are shuffled; wide columns follow by a semi join on the id."""
     first = df.groupBy(*keys).agg(F.min(F.struct(order, row_id)).alias("f")).select(F.col(f"f.{row_id}").alias(row_id))
@@ -108,6 +105,16 @@ def suggest_rules(pages: DataFrame, least: int = 2) -> DataFrame:
     return out.withColumn("keep", (F.col("max_values") >= least) & (F.col("max_titles") >= least))
 
 
+def learned_rules(pages: DataFrame, least: int = 2, most: int = 500) -> tuple[U.Rule, ...]:
+    """Rules from `suggest_rules`: one for each host with parameters worth retaining, which it retains.
+
+    A rule list is a literal of the plan, so at most `most` hosts, those of most pages, get a rule of their own.
+    """
+    kept = suggest_rules(pages, least).where("keep").groupBy("host").agg(F.array_sort(F.collect_set("param")).alias("retain"), F.sum("n_pages").alias("n"))
+    rows = kept.orderBy(F.desc("n"), "host").limit(most).collect()
+    return tuple(U.Rule(k + 1, "://" + re.escape(r.host) + "([:/?#]|$)", tuple(r.retain)) for k, r in enumerate(rows))
+
+
 def cross_reader(items: DataFrame, redirects: DataFrame, scheme: U.Scheme = U.Scheme()) -> DataFrame:
     """Page keys that several feeds deliver."""
     keys = staged_keys(items, redirects, scheme).select("item_id", F.col("step3").alias("page_key"))

@@ -2,21 +2,33 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 
-def asof_join(left: DataFrame, right: DataFrame, on: str, value: str, by: tuple[str, ...] = ()) -> DataFrame:
-    """`left` with the last `value` of `right` at or before `on`: one union and one window, no pairs.
+def asof_join(left: DataFrame, right: DataFrame, on: str, value: str, by: tuple[str, ...] = (), width: int = 86_400) -> DataFrame:
+    """`left` with the last `value` of `right` at or before `on`: one union and windows, no pairs.
 
-    Without `by` the order is global; give a key, or a coarse time bucket, on large data.
+    Rows are ordered within stretches of `width` (seconds, or units of a number) of each key, so no key and
+    no global order is one task; the last value of a stretch is carried over the stretches that follow it.
     """
-    order = "_o"
+    order, stretch = "_o", "_w"
     a = left.withColumn(order, F.lit(1)).withColumn("_v", F.lit(None).cast(right.schema[value].dataType))
     b = right.select(*by, on, F.lit(0).alias(order), F.col(value).alias("_v"))
-    both = a.unionByName(b, allowMissingColumns=True)
-    window = Window.partitionBy(*(by or [F.lit(0)])).orderBy(on, order).rowsBetween(Window.unboundedPreceding, 0)
-    return both.withColumn(value, F.last("_v", ignorenulls=True).over(window)).where(F.col(order) == 1).drop(order, "_v")
+    number = F.unix_seconds(F.col(on).cast("timestamp")) if left.schema[on].dataType.typeName().startswith(("timestamp", "date")) else F.col(on)
+    both = a.unionByName(b, allowMissingColumns=True).withColumn(stretch, F.floor(number / width))
+    last = F.max_by("_v", F.when(F.col("_v").isNotNull(), F.struct(on, order)))
+    ends = both.groupBy(*by, stretch).agg(last.alias("_end"))
+    before = Window.partitionBy(*(by or [F.lit(0)])).orderBy(stretch).rowsBetween(Window.unboundedPreceding, -1)
+    carried = ends.withColumn("_carried", F.last("_end", ignorenulls=True).over(before)).drop("_end")
+    names = {c: f"_k{k}" for k, c in enumerate((*by, stretch))}
+    carried = carried.withColumnsRenamed(names)
+    rows = both.join(carried, reduce(lambda x, y: x & y, (F.col(c).eqNullSafe(F.col(k)) for c, k in names.items()))).drop(*names.values())
+    inside = Window.partitionBy(*by, stretch).orderBy(on, order).rowsBetween(Window.unboundedPreceding, 0)
+    found = F.coalesce(F.last("_v", ignorenulls=True).over(inside), F.col("_carried"))
+    return rows.withColumn(value, found).where(F.col(order) == 1).drop(order, "_v", stretch, "_carried")
 
 
 def interval_join(points: DataFrame, spans: DataFrame, at: str, start: str, end: str, width: int) -> DataFrame:

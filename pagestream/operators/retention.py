@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from pagestream.operators import trie
-from pagestream.operators.blocks import block_sets
+from pagestream.operators.blocks import block_sets, tokenised_once
 from pagestream.operators.classify import STRICT, Rule, _decided, choose_node
 
 DAY = 86_400_000_000
@@ -38,7 +38,8 @@ def evict_count(pages: DataFrame, cap: int) -> DataFrame:
 def _aged(pages: DataFrame, age_days: float, floor: int) -> DataFrame:
     us = F.unix_micros(F.col("ts").cast("timestamp"))
     rows = pages.select("page_id", "domain", "seq", us.alias("us"))
-    later = Window.partitionBy("domain").orderBy("us").rangeBetween(int(age_days * DAY) + 1, Window.unboundedFollowing)
+    # newest first, so that the frame only grows and each row is added to it once
+    later = Window.partitionBy("domain").orderBy(-F.col("us")).rangeBetween(Window.unboundedPreceding, -(int(age_days * DAY) + 1))
     old = F.min("seq").over(later)
     spare = F.lead("seq", floor).over(_in_domain())
     return rows.withColumn("old_at", old).withColumn("spare_at", spare)
@@ -61,11 +62,17 @@ def life_intervals(pages: DataFrame, bounds: Bounds = Bounds()) -> DataFrame:
 
 
 def _running(rows: DataFrame, keys: list[str], name: str) -> DataFrame:
-    """Arrivals with the number of live rows of their key: +1 at seq_in, -1 at seq_out, departures first."""
+    """Arrivals with the number of live rows of their key: +1 at seq_in, -1 at seq_out, departures first.
+
+    Deltas are summed in chunks of sequence numbers, so that the root, or a block that all pages have, is no
+    single task; chunk sums are accumulated and added to windows within chunks.
+    """
     arrive = rows.withColumn("at", F.col("seq_in")).withColumn("delta", F.lit(1))
     leave = rows.where("seq_out is not null").withColumn("at", F.col("seq_out")).withColumn("delta", F.lit(-1))
-    live = F.sum("delta").over(Window.partitionBy(*keys).orderBy("at").rangeBetween(Window.unboundedPreceding, 0))
-    return arrive.unionByName(leave).withColumn(name, live).where("delta = 1").drop("at", "delta", "seq_in", "seq_out")
+    moves = arrive.unionByName(leave).withColumn("_chunk", F.floor(F.col("at") / trie.CHUNK))
+    inside = Window.partitionBy(*keys, "_chunk").orderBy("at").rangeBetween(Window.unboundedPreceding, 0)
+    moves = trie.with_before(moves, keys, F.sum("delta")).withColumn(name, F.col("_before") + F.sum("delta").over(inside))
+    return moves.where("delta = 1").drop("at", "delta", "seq_in", "seq_out", "_chunk", "_before")
 
 
 def supports_under_bounds(branches: DataFrame, intervals: DataFrame) -> DataFrame:
@@ -82,6 +89,7 @@ def counts_under_bounds(branches: DataFrame, sets: DataFrame, intervals: DataFra
 
 def classify_bounded(pages: DataFrame, bounds: Bounds, rule: Rule = STRICT) -> DataFrame:
     """Decisions of a trie held within bounds. Counts may fall, so there is no index plan for it."""
+    pages = tokenised_once(pages)
     branches, sets, life = trie.branch(pages), block_sets(pages), life_intervals(pages, bounds)
     chosen = choose_node(supports_under_bounds(branches, life), rule)
     counts = counts_under_bounds(branches, sets, life).join(chosen.select("page_id", "node"), ["page_id", "node"]).select("page_id", "h", "c")

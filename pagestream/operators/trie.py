@@ -60,15 +60,41 @@ def node_blocks(branches: DataFrame, sets: DataFrame) -> DataFrame:
     return occurrences(branches, sets).groupBy("node", "level", "h").agg(F.count("*").alias("c"))
 
 
+#: Sequence numbers in one chunk of a ranking: the longest run of a key that one task orders.
+CHUNK = 1_000_000
+
+
+def with_before(rows: DataFrame, keys: list[str], value: Column) -> DataFrame:
+    """`rows`, which have `_chunk`, with `_before`: the aggregate summed over the earlier chunks of the same key.
+
+    Chunks of a key are few and are accumulated on their own; the rows stay dealt by key and chunk.
+    """
+    parts = rows.groupBy(*keys, "_chunk").agg(value.alias("_part"))
+    earlier = Window.partitionBy(*keys).orderBy("_chunk").rowsBetween(Window.unboundedPreceding, -1)
+    parts = parts.withColumn("_before", F.coalesce(F.sum("_part").over(earlier), F.lit(0))).drop("_part")
+    return rows.join(parts, [*keys, "_chunk"])
+
+
+def arrival_rank(rows: DataFrame, keys: list[str], name: str, chunk: int | None = None) -> DataFrame:
+    """`rows` with `name`, their place among the rows of the key by `seq`, from 1.
+
+    No key is one task: rows are ranked within chunks of sequence numbers, on top of what earlier chunks hold.
+    """
+    rows = rows.withColumn("_chunk", F.floor(F.col("seq") / (chunk or CHUNK)))
+    inside = Window.partitionBy(*keys, "_chunk").orderBy("seq")
+    ranked = with_before(rows, keys, F.count("*")).withColumn(name, F.col("_before") + F.row_number().over(inside))
+    return ranked.withColumn(name, F.col(name).cast("long")).drop("_chunk", "_before")
+
+
 def support_at_arrival(branches: DataFrame) -> DataFrame:
     """Branches with `n_s`, the support of each node just after the page's own insertion."""
-    return branches.withColumn("n_s", F.row_number().over(Window.partitionBy("node").orderBy("seq")).cast("long"))
+    return arrival_rank(branches, ["node"], "n_s").select(*branches.columns, "n_s")
 
 
 def count_at_arrival(branches: DataFrame, sets: DataFrame) -> DataFrame:
     """Occurrences with `c`, the block's count at each node just after the page's own insertion."""
     rows = occurrences(branches, sets)
-    return rows.withColumn("c", F.row_number().over(Window.partitionBy("node", "h").orderBy("seq")).cast("long"))
+    return arrival_rank(rows, ["node", "h"], "c").select(*rows.columns, "c")
 
 
 def kth_arrival(df: DataFrame, keys: list[str], ks: int | list[int]) -> DataFrame:
@@ -85,20 +111,19 @@ def kth_arrival(df: DataFrame, keys: list[str], ks: int | list[int]) -> DataFram
 def counts_at_choice(pages: DataFrame, sets: DataFrame, chosen: DataFrame, prune_leaf: bool = True) -> DataFrame:
     """page_id, h, c: the block counts as of arrival, at the chosen node of each page only.
 
-    `pages` has page_id, seq, domain, nodes; `chosen` has page_id, level, node. Rows travel once, by
-    (domain, h), with the branch folded up in an array; the branch unfolds after that exchange, which serves
-    the windows of all levels. Pages that chose the root take a second way by h alone, fed by all pages.
+    `pages` has page_id, seq, domain, nodes; `chosen` has page_id, level, node. Occurrences at nodes that no
+    page chose are left out before they are ranked; those of the root count only hashes of pages that chose it.
     """
     low = LEAF if prune_leaf else LEAF + 1
-    inner = F.filter("nodes", lambda x: (x["level"] > 0) & (x["level"] < low))
-    rows = pages.select("page_id", "seq", "domain", inner.alias("nodes")).join(sets, "page_id").join(chosen.select("page_id", F.col("node").alias("pick"), F.col("level").alias("pick_level")), "page_id")
-    single = rows.withColumn("h", F.explode("hashes")).drop("hashes")
-    dealt = single.repartition("domain", "h").withColumn("n", F.explode("nodes")).select("page_id", "seq", "domain", "h", "pick", "pick_level", F.col("n.node").alias("node"))
-    ranked = dealt.withColumn("c", F.row_number().over(Window.partitionBy("domain", "h", "node").orderBy("seq")))
-    below_root = ranked.where("node = pick").select("page_id", "h", F.col("c").cast("long").alias("c"))
-    at_root = single.where("pick_level = 0").select("h").distinct()
-    fed = single.join(at_root, "h", "left_semi").withColumn("c", F.row_number().over(Window.partitionBy("h").orderBy("seq")))
-    return below_root.unionByName(fed.where("pick_level = 0").select("page_id", "h", F.col("c").cast("long").alias("c")))
+    nodes = F.filter("nodes", lambda x: x["level"] < low)
+    picks = chosen.select("page_id", F.col("node").alias("pick"))
+    single = pages.select("page_id", "seq", F.explode(nodes).alias("n")).select("page_id", "seq", F.col("n.node").alias("node"))
+    single = single.join(chosen.select("node").distinct(), "node", "left_semi").join(sets.select("page_id", F.explode("hashes").alias("h")), "page_id")
+    root = F.md5(F.lit(ROOT))
+    at_root = picks.where(F.col("pick") == root).join(sets, "page_id").select(F.explode("hashes").alias("h")).distinct()
+    asked = single.where(F.col("node") != root).unionByName(single.where(F.col("node") == root).join(at_root, "h", "left_semi").select("page_id", "node", "seq", "h"))
+    ranked = arrival_rank(asked, ["node", "h"], "c")
+    return ranked.join(picks, "page_id").where("node = pick").select("page_id", "h", "c")
 
 
 #: Bytes of a counter (a 16-byte hash and an 8-byte count) and of a node, for the memory estimate.

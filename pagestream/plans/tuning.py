@@ -4,13 +4,13 @@ from __future__ import annotations
 
 import re
 
-from pyspark import StorageLevel
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from pagestream.operators import classify as C
 from pagestream.operators import metrics
-from pagestream.operators.blocks import to_blocks
+from pagestream.operators.blocks import hashed_blocks, tokenised_once
+from pagestream.storage import saved
 
 
 def families(grid: list[int]) -> list[C.Rule]:
@@ -20,7 +20,8 @@ def families(grid: list[int]) -> list[C.Rule]:
 
 def swept_texts(pages: DataFrame, rules: list[C.Rule]) -> DataFrame:
     """rule, page_id, text: extracted texts under every rule."""
-    kept = C.sweep(pages, rules).join(to_blocks(pages), ["page_id", "block_no"])
+    pages = tokenised_once(pages)
+    kept = C.sweep(pages, rules).join(hashed_blocks(pages).select("page_id", "block_no", "text"), ["page_id", "block_no"])
     content = F.sort_array(F.collect_list(F.when(F.col("is_content"), F.struct("block_no", "text"))))
     return kept.groupBy("rule", "page_id").agg(F.array_join(F.transform(content, lambda x: x["text"]), "\n").alias("text"))
 
@@ -28,7 +29,7 @@ def swept_texts(pages: DataFrame, rules: list[C.Rule]) -> DataFrame:
 def sweep_scores(pages: DataFrame, gold: DataFrame, rules: list[C.Rule], bags: bool = False) -> DataFrame:
     """rule, page_id, seq and scores of gold pages under every rule."""
     texts = swept_texts(pages, rules)
-    spread = texts.select(F.concat_ws("|", "rule", F.col("page_id").cast("string")).alias("page_id"), "rule", "text", F.col("page_id").alias("page")).persist(StorageLevel.DISK_ONLY)
+    spread = saved(texts.select(F.concat_ws("|", "rule", F.col("page_id").cast("string")).alias("page_id"), "rule", "text", F.col("page_id").alias("page")))
     golds = gold.select(F.col("page_id").alias("page"), "seq", "gold").join(spread.select("page_id", "rule", "page"), "page")
     score = metrics.score_bags if bags else metrics.score
     out = score(spread.select("page_id", "text"), golds.select("page_id", "rule", "page", "seq", "gold"))
@@ -47,3 +48,9 @@ def rule_of(family: str, n: int) -> C.Rule:
     """The rule that a tuning row stands for."""
     found = re.fullmatch(r"relaxed_(climb|domain)", family)
     return C.relaxed(n, found[1]) if found else C.strict_support(n)
+
+
+def tuned_rules(tuned: DataFrame) -> tuple[C.Rule, ...]:
+    """The rules of the tuning rows, one of each family, with the two that have no parameter."""
+    found = [rule_of(r.family, r.n) for r in tuned.select("family", "n").orderBy("family").collect()]
+    return (C.STRICT, C.STRICT_DOMAIN, *found)

@@ -4,7 +4,6 @@ from __future__ import annotations
 
 from functools import reduce
 
-from pyspark import StorageLevel
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -18,6 +17,7 @@ from pagestream.plans import tuning
 from pagestream.session import prepare
 from pagestream.sources import streams
 from pagestream.sources.tables import load
+from pagestream.storage import saved, scratch
 
 #: Grids of N: as published, and scaled to the given tables.
 GRID, SMALL_GRID = tuple(range(100, 1001, 100)), tuple(range(5, 51, 5))
@@ -47,11 +47,11 @@ def gold_of(spark: SparkSession, sf_dir: str, pages: DataFrame, rate: float = 1.
     return gold.join(pages.select("page_id", "domain"), "page_id")
 
 
-def per_domain_curve(spark: SparkSession, sf_dir: str, labels: int = 3, rule: C.Rule = C.STRICT) -> DataFrame:
+def per_domain_curve(spark: SparkSession, sf_dir: str, labels: int = 3, rule: C.Rule = C.STRICT, bags: bool = False) -> DataFrame:
     """Running mean F1 of a rule over the whole stream, at the gold pages of each domain."""
     pages = stream(spark, sf_dir, labels)
-    scores = metrics.score(C.extract_text(C.classify(pages, rule)), gold_of(spark, sf_dir, pages))
-    return metrics.running_mean(scores, by=("domain",))
+    score = metrics.score_bags if bags else metrics.score
+    return metrics.running_mean(score(C.extract_text(C.classify(pages, rule)), gold_of(spark, sf_dir, pages)), by=("domain",))
 
 
 def tuned(spark: SparkSession, sf_dir: str, grid: tuple[int, ...] = SMALL_GRID, labels: int = 2, bags: bool = False) -> DataFrame:
@@ -81,7 +81,7 @@ def baseline_texts(spark: SparkSession, sf_dir: str, pages: DataFrame) -> dict[s
     """Extracted texts (page_id, text) of the control and the ten comparison extractors."""
     prepare(spark)
     pages = pages.select("page_id", "url", "html")
-    features, titles = block_features(pages).persist(StorageLevel.DISK_ONLY), shallow.titles_of(pages)
+    features, titles = saved(block_features(pages)), shallow.titles_of(pages)
     blocks = features.select("page_id", "block_no", "text")
     shared = stopctx.stop_share(features, page_langs(spark, sf_dir), stopctx.stop_lists(load(spark, sf_dir, "documents")))
     texts, nodes = ngram_texts(spark, sf_dir), B.dom_nodes(pages)
@@ -100,28 +100,33 @@ def baseline_texts(spark: SparkSession, sf_dir: str, pages: DataFrame) -> dict[s
     return out | {v.name: domscore.domscore(nodes, v) for v in (domscore.A, domscore.B)}
 
 
-#: The rules compared, with N scaled to the given tables.
+#: The rules compared, with N scaled to the given tables, and with the published N.
 RULES = (C.STRICT, C.strict_support(20), C.STRICT_DOMAIN, C.relaxed(100), C.relaxed(100, "domain"))
+PUBLISHED = (C.STRICT, C.strict_support(100), C.STRICT_DOMAIN, C.relaxed(500), C.relaxed(500, "domain"))
 
 
 def rule_texts(pages: DataFrame, rules: tuple[C.Rule, ...] = RULES) -> dict[str, DataFrame]:
     """Extracted texts under each rule; counts are made once for all."""
-    texts = tuning.swept_texts(pages, list(rules)).persist(StorageLevel.DISK_ONLY)
+    texts = saved(tuning.swept_texts(pages, list(rules)))
     return {r.name: texts.where(F.col("rule") == r.name).select("page_id", "text") for r in rules}
 
 
-def compare(spark: SparkSession, sf_dir: str, labels: int = 2, rules: tuple[C.Rule, ...] = RULES, warm: bool = False, unique_only: bool = False, bags: bool = False) -> DataFrame:
-    """Scores of all rules and baselines on the test part: method, page_id, seq, f1 and the rest.
+def compare(spark: SparkSession, sf_dir: str, labels: int = 2, rules: tuple[C.Rule, ...] | None = RULES, warm: bool = False, unique_only: bool = False, bags: bool = False, baselines: tuple[str, ...] | None = None) -> DataFrame:
+    """Scores of all rules and baselines on the test part: method, page_id, seq, f1 and the rest; written once.
 
-    A cold trie sees test pages only; a warm one has seen the tuning pages too.
+    A cold trie sees test pages only; a warm one has seen the tuning pages too. Without `rules`, those with the
+    N that is best on the tuning part are run. `baselines` names the comparison extractors, or all are run.
     """
+    if rules is None:
+        rules = tuning.tuned_rules(tuned(spark, sf_dir, labels=labels))
     cut = split_at(spark, sf_dir)
-    pages = stream(spark, sf_dir, labels)
-    pages = pages.persist(StorageLevel.DISK_ONLY)  # unique pages serve every method
-    test = pages.where(F.col("seq") >= cut)
-    gold = gold_of(spark, sf_dir, test, unique_only=unique_only)
-    texts = rule_texts(pages if warm else test, rules) | baseline_texts(spark, sf_dir, test)
-    return scored_methods(texts, gold, bags).persist(StorageLevel.DISK_ONLY)
+    with scratch(spark) as keep:
+        pages = saved(stream(spark, sf_dir, labels))  # unique pages serve every method
+        test = pages.where(F.col("seq") >= cut)
+        gold = gold_of(spark, sf_dir, test, unique_only=unique_only)
+        others = baseline_texts(spark, sf_dir, test)
+        others = {k: others[k] for k in (baselines or others)}
+        return keep(saved(scored_methods(rule_texts(pages if warm else test, rules) | others, gold, bags)))
 
 
 def scored_methods(texts: dict[str, DataFrame], gold: DataFrame, bags: bool = False) -> DataFrame:
@@ -155,12 +160,42 @@ def crossovers(scores: DataFrame, baseline: str = "keep_all") -> DataFrame:
     return out.select("method", "n_gold_pages", "first_above", F.when(F.col("below") < F.col("n_gold_pages"), F.col("below") + 1).alias("above_for_good"))
 
 
-def retention_effect(spark: SparkSession, sf_dir: str, bounds: retention.Bounds, labels: int = 2) -> DataFrame:
+def domain_crossovers(spark: SparkSession, sf_dir: str, labels: int = 3, rule: C.Rule = C.STRICT, bags: bool = False) -> DataFrame:
+    """Per domain, the number of gold pages after which a rule's running mean is above that of keeping every block."""
+    pages = saved(stream(spark, sf_dir, labels))
+    gold = gold_of(spark, sf_dir, pages)
+    score = metrics.score_bags if bags else metrics.score
+    ours, keep = (metrics.running_mean(score(C.extract_text(x), gold), by=("domain",)) for x in (C.classify(pages, rule), shallow.keep_all(block_features(pages))))
+    return metrics.crossover(ours, keep, by=("domain",))
+
+
+def similar_effect(spark: SparkSession, sf_dir: str, labels: int = 2, bands: int = 4, bags: bool = False) -> DataFrame:
+    """Mean F1 of the strict rule on exact hashes and on similarity hashes."""
+    pages = saved(stream(spark, sf_dir, labels))
+    gold = gold_of(spark, sf_dir, pages)
+    outputs = {"exact": C.classify(pages), "similar": C.classify(B.tokenised_once(pages, B.similar_hash(bands)))}
+    score = metrics.score_bags if bags else metrics.score
+    parts = [score(C.extract_text(x), gold).agg(F.lit(k).alias("hash"), F.count("*").alias("n_gold"), F.avg("f1").alias("mean_f1")) for k, x in outputs.items()]
+    return parts[0].unionByName(parts[1])
+
+
+def learned_scheme(spark: SparkSession, sf_dir: str, labels: int = 2) -> U.Scheme:
+    """A rule list learned from the pages: per host, the parameters that tell its pages apart, ahead of no rule at all."""
+    return U.Scheme(domain_labels=labels, rules=pagekeys.learned_rules(load(spark, sf_dir, "pages")))
+
+
+def funnel_under(spark: SparkSession, sf_dir: str, scheme: U.Scheme) -> DataFrame:
+    """Duplicates found by each step of the key under a rule list."""
+    return pagekeys.dup_funnel(streams.feed_items(spark, sf_dir), streams.redirects(spark, sf_dir), scheme)
+
+
+def retention_effect(spark: SparkSession, sf_dir: str, bounds: retention.Bounds, labels: int = 2, bags: bool = False) -> DataFrame:
     """Mean F1 of a bounded and of an unbounded trie."""
-    pages = stream(spark, sf_dir, labels)
+    pages = B.tokenised_once(stream(spark, sf_dir, labels))
     gold = gold_of(spark, sf_dir, pages)
     outputs = {"unbounded": C.classify(pages), "bounded": retention.classify_bounded(pages, bounds)}
-    parts = [metrics.score(C.extract_text(x), gold).agg(F.lit(k).alias("trie"), F.count("*").alias("n_gold"), F.avg("f1").alias("mean_f1")) for k, x in outputs.items()]
+    score = metrics.score_bags if bags else metrics.score
+    parts = [score(C.extract_text(x), gold).agg(F.lit(k).alias("trie"), F.count("*").alias("n_gold"), F.avg("f1").alias("mean_f1")) for k, x in outputs.items()]
     return parts[0].unionByName(parts[1])
 
 

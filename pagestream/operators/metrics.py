@@ -102,12 +102,17 @@ def extreme_domains(curve: DataFrame, n: int = 3, by: str = "domain") -> DataFra
     return best.unionByName(worst)
 
 
+#: Means that differ by less are equal; sums of the same numbers in another order differ by far less.
+EVEN = 1e-12
+
+
 def crossover(ours: DataFrame, baseline: DataFrame, by: tuple[str, ...] = ()) -> DataFrame:
     """The number of gold pages after which our running mean is above the baseline's: first time, and for good."""
     keys = [*by, "seq"]
     both = ours.select(*keys, "j", F.col("mean").alias("a")).join(baseline.select(*keys, F.col("mean").alias("b")), keys)
-    first = F.min(F.when(F.col("a") > F.col("b"), F.col("j")))
-    last_below = F.max(F.when(F.col("a") <= F.col("b"), F.col("j")))
+    above = F.col("a") > F.col("b") + EVEN
+    first = F.min(F.when(above, F.col("j")))
+    last_below = F.max(F.when(~above, F.col("j")))
     n = F.max("j")
     return both.groupBy(*by).agg(n.alias("n_gold_pages"), first.alias("first_above"), F.when(F.coalesce(last_below, F.lit(0)) < n, F.coalesce(last_below, F.lit(0)) + 1).alias("above_for_good"))
 

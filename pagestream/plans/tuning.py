@@ -40,7 +40,7 @@ def tune(scores: DataFrame) -> DataFrame:
     """Per family the rule of the best mean F1, the smallest N on ties: family, n, mean_f1."""
     means = scores.groupBy("rule").agg(F.avg("f1").alias("mean_f1"), F.count("*").alias("n_gold"))
     parts = means.select(F.regexp_replace("rule", "_[0-9]+$", "").alias("family"), F.regexp_extract("rule", "([0-9]+)$", 1).cast("int").alias("n"), "mean_f1", "n_gold")
-    best = Window.partitionBy("family").orderBy(F.desc("mean_f1"), "n")
+    best = Window.partitionBy("family").orderBy(F.desc(F.round("mean_f1", 12)), "n")
     return parts.withColumn("r", F.row_number().over(best)).where("r = 1").drop("r")
 
 

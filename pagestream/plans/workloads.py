@@ -155,8 +155,8 @@ def crossovers(scores: DataFrame, baseline: str = "keep_all") -> DataFrame:
     base = curve.where(F.col("method") == baseline).drop("method")
     ours = curve.where(F.col("method") != baseline)
     both = ours.join(base.select("seq", F.col("mean").alias("b")), "seq")
-    last_below, n = F.max(F.when(F.col("mean") <= F.col("b"), F.col("j"))), F.max("j")
-    out = both.groupBy("method").agg(n.alias("n_gold_pages"), F.min(F.when(F.col("mean") > F.col("b"), F.col("j"))).alias("first_above"), F.coalesce(last_below, F.lit(0)).alias("below"))
+    above, n = F.col("mean") > F.col("b") + metrics.EVEN, F.max("j")
+    out = both.groupBy("method").agg(n.alias("n_gold_pages"), F.min(F.when(above, F.col("j"))).alias("first_above"), F.coalesce(F.max(F.when(~above, F.col("j"))), F.lit(0)).alias("below"))
     return out.select("method", "n_gold_pages", "first_above", F.when(F.col("below") < F.col("n_gold_pages"), F.col("below") + 1).alias("above_for_good"))
 
 

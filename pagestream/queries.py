@@ -79,7 +79,7 @@ add("q_rule_hits", lambda s, d: pagekeys.rule_hits(load(s, d, "pages"), streams.
     "SELECT rule_id, count(p.u) AS n_pages FROM (VALUES " + ", ".join(f"({r.rule_id}, '{r.pattern}')" for r in streams.RULES) + f") v(rule_id, pattern) LEFT JOIN (SELECT {O.plain()} AS u FROM pages) p ON regexp_matches(p.u, v.pattern) GROUP BY rule_id")
 add("q_unique_pages", lambda s, d: unique(s, d).select("page_id", "seq", "host", "domain", "page_key"), f"WITH {O.pages()} SELECT page_id, seq, host, domain, page_key FROM uq")
 add("q_dup_funnel", lambda s, d: pagekeys.dup_funnel(streams.feed_items(s, d), streams.redirects(s, d)),
-    f"{O.staged()} SELECT stage, count(*) AS docs, count(DISTINCT domain || ' ' || key) AS distinct_keys, count(*) - count(DISTINCT domain || ' ' || key) AS duplicates, round((count(*) - count(DISTINCT domain || ' ' || key)) / count(*), 6) AS share FROM keys GROUP BY stage")
+    f"{O.staged()} {O.FUNNEL}")
 add("q_dup_funnel_rollup", lambda s, d: pagekeys.dup_funnel_rollup(streams.feed_items(s, d), streams.redirects(s, d)),
     f"{O.staged()}, w AS (SELECT *, CAST(date_trunc('week', ts) AS TIMESTAMP) AS week FROM keys) SELECT stage, domain, week, count(*) AS docs, count(DISTINCT w.domain || ' ' || key) AS distinct_keys, count(*) - count(DISTINCT w.domain || ' ' || key) AS duplicates FROM w GROUP BY ROLLUP (stage, domain, week) HAVING stage IS NOT NULL")
 add("q_rule_mining", lambda s, d: pagekeys.suggest_rules(load(s, d, "pages")),
@@ -94,7 +94,7 @@ add("q_cross_reader", lambda s, d: pagekeys.cross_reader(streams.feed_items(s, d
 _ALL = f"WITH uq AS (SELECT page_id, html FROM pages), {O.BLOCKS}"
 add("q_blocks", lambda s, d: B.to_blocks(load(s, d, "pages")), f"{_ALL} SELECT page_id, CAST(block_no AS INTEGER) AS block_no, text FROM blk")
 add("q_block_arrays", lambda s, d: B.block_array(load(s, d, "pages")).select("page_id", F.array_join("blocks", "|").alias("blocks"), F.size("blocks").cast("long").alias("n_blocks")), f"{_ALL} SELECT page_id, array_to_string(texts, '|') AS blocks, len(texts) AS n_blocks FROM ba")
-add("q_blocks_parsed", lambda s, d: B.parse_blocks(load(s, d, "pages")))
+add("q_blocks_parsed", lambda s, d: B.parse_blocks(load(s, d, "pages")).select("page_id", "block_no", "text"), f"{_ALL} SELECT page_id, CAST(block_no AS INTEGER) AS block_no, text FROM blk")
 add("q_block_hashes", lambda s, d: B.hashed_blocks(load(s, d, "pages")).select("page_id", "block_no", "h"), f"{_ALL} SELECT page_id, CAST(block_no AS INTEGER) AS block_no, h FROM hb")
 add("q_block_simhash", lambda s, d: B.block_simhash(load(s, d, "pages")))
 add("q_block_sets", lambda s, d: B.block_sets(load(s, d, "pages")).select("page_id", F.array_join(F.array_sort("hashes"), ",").alias("hashes")), f"{_ALL} SELECT page_id, string_agg(h, ',' ORDER BY h) AS hashes FROM hs GROUP BY page_id")
@@ -274,13 +274,23 @@ add("q_domain_thresholds", lambda s, d: metrics.domain_thresholds(metrics.runnin
 add("q_extreme_domains", lambda s, d: metrics.extreme_domains(metrics.running_mean(_strict_site_scores(s, d), by=("domain",))))
 
 
-def _strict_site_scores(s: SparkSession, d: str) -> DataFrame:
+def _strict_site_scores(s: SparkSession, d: str, bags: bool = False) -> DataFrame:
     pages = unique(s, d, 3)
-    return scored(C.extract_text(C.classify(pages)), s, d, pages)
+    return scored(C.extract_text(C.classify(pages)), s, d, pages, bags)
 
 
-add("q_region_removal", lambda s, d: _with_regions(s, d, metrics.region_removal))
-add("q_block_confusion", lambda s, d: _with_regions(s, d, metrics.block_confusion))
+_SITES = f"{O.method_scores({'strict': O.blocks_of_rule(C.STRICT, 3)}, 3)}, {O.CURVE.format('domain')}, en AS (SELECT domain, max(j) AS n_gold_pages, arg_max(mean, j) AS mean FROM cu GROUP BY domain)"
+add("q_domain_thresholds_bag", lambda s, d: metrics.domain_thresholds(metrics.running_mean(_strict_site_scores(s, d, True), by=("domain",))),
+    f"{_SITES} SELECT CAST(cut AS DOUBLE) AS cut, count(*) AS n_domains, count(*) FILTER (WHERE mean > cut) AS n_above, round(count(*) FILTER (WHERE mean > cut) / count(*), 6) AS share FROM en, (VALUES (0.7::DOUBLE), (0.84::DOUBLE), (0.9::DOUBLE)) v(cut) GROUP BY cut")
+add("q_extreme_domains_bag", lambda s, d: rounded(metrics.extreme_domains(metrics.running_mean(_strict_site_scores(s, d, True), by=("domain",))), "mean"),
+    f"{_SITES} SELECT domain, n_gold_pages, round(mean, 6) AS mean, side FROM (SELECT *, 'best' AS side FROM (SELECT * FROM en ORDER BY mean DESC, domain LIMIT 3) UNION ALL SELECT *, 'worst' FROM (SELECT * FROM en ORDER BY mean, domain LIMIT 3))")
+
+
+_BY_REGION = f"{O.decided(C.STRICT)}, {O.REGIONS}, rd AS (SELECT region, is_content FROM dec JOIN rg USING (page_id, block_no))"
+add("q_region_removal", lambda s, d: _with_regions(s, d, metrics.region_removal),
+    f"{_BY_REGION} SELECT region, count(*) AS n_blocks, count(*) FILTER (WHERE NOT is_content) AS n_removed, round(count(*) FILTER (WHERE NOT is_content) / count(*), 6) AS share FROM rd GROUP BY region")
+add("q_block_confusion", lambda s, d: _with_regions(s, d, metrics.block_confusion),
+    f"{_BY_REGION} SELECT count(*) FILTER (WHERE region = 'article' AND is_content) AS tp, count(*) FILTER (WHERE region <> 'article' AND is_content) AS fp, count(*) FILTER (WHERE region = 'article' AND NOT is_content) AS fn, count(*) FILTER (WHERE region <> 'article' AND NOT is_content) AS tn FROM rd")
 
 
 def _with_regions(s: SparkSession, d: str, fn) -> DataFrame:

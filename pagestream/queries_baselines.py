@@ -6,12 +6,14 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from pagestream import oracles as O
+from pagestream.functions import urls as U
 from pagestream.operators import blocks as B
-from pagestream.operators import retention
+from pagestream.operators import classify as C
+from pagestream.operators import metrics, retention
 from pagestream.operators.baselines import domscore, ngram, related, shallow, stopctx
 from pagestream.operators.features import block_features
-from pagestream.plans import workloads
-from pagestream.queries import add, rounded
+from pagestream.plans import tuning, workloads
+from pagestream.queries import ORACLES, SMALL_BOUNDS, _life, add, rounded
 from pagestream.session import prepare
 from pagestream.sources import streams
 from pagestream.sources.tables import load
@@ -163,14 +165,19 @@ SELECT blk.page_id, CAST(blk.block_no AS INTEGER) AS block_no, round(entropy, 6)
 
 # ---- experiments
 
-add("q_funnel_workload", workloads.funnel)
+add("q_funnel_workload", workloads.funnel, f"{O.staged()} {O.FUNNEL}")
+add("q_funnel_rules", lambda s, d: workloads.funnel_under(s, d, U.Scheme(rules=streams.RULES)), f"{O.staged(rules=streams.RULES)} {O.FUNNEL}")
+add("q_funnel_learned_rules", lambda s, d: workloads.funnel_under(s, d, workloads.learned_scheme(s, d)), f"{O.staged(learned=True)} {O.FUNNEL}")
 add("q_per_domain_curve", lambda s, d: rounded(workloads.per_domain_curve(s, d), "mean"))
 add("q_tuning_sweep", lambda s, d: rounded(workloads.tuned(s, d), "mean_f1"))
 add("q_tuning_sweep_default_grid", lambda s, d: rounded(workloads.tuned(s, d, workloads.GRID), "mean_f1"))
 add("q_compare_final", lambda s, d: rounded(workloads.final_table(workloads.compare(s, d)), "precision", "recall", "f1"))
 add("q_compare_unique_gold", lambda s, d: rounded(workloads.final_table(workloads.compare(s, d, labels=3, unique_only=True)), "precision", "recall", "f1"))
 add("q_compare_curves", lambda s, d: rounded(workloads.curves(workloads.compare(s, d)), "mean"))
+add("q_compare_tuned", lambda s, d: rounded(workloads.final_table(workloads.compare(s, d, rules=None)), "precision", "recall", "f1"))
 add("q_crossover", lambda s, d: workloads.crossovers(workloads.compare(s, d, warm=True)))
+add("q_crossover_domain", lambda s, d: workloads.domain_crossovers(s, d))
+add("q_similar_hash_effect", lambda s, d: rounded(workloads.similar_effect(s, d), "mean_f1"))
 add("q_retention_default", lambda s, d: rounded(workloads.retention_effect(s, d, retention.Bounds(), labels=3), "mean_f1"))
 
 
@@ -181,3 +188,59 @@ def _related_final(s: SparkSession, d: str) -> DataFrame:
 
 
 add("q_related_final", _related_final)
+
+
+# ---- the same with bags of words, which SQL can count
+
+#: The comparison extractors that have SQL; scoring of document trees has none.
+IN_SQL = {
+    "keep_all": f"{_FEATURES} SELECT page_id, block_no, text, true AS is_content FROM ft",
+    "shallow_tree": f"{_FEATURES} SELECT page_id, block_no, text, {_SAID_TREE} AS is_content FROM ft",
+    "shallow_words": f"{_FEATURES} SELECT page_id, block_no, text, {_SAID_WORDS} AS is_content FROM ft",
+    "shallow_news": f"{_NEWS} SELECT page_id, block_no, text, is_content FROM nw",
+    "shallow_sentences": ORACLES["q_shallow_sentences"],
+    "shallow_largest": ORACLES["q_shallow_largest"],
+    "stopctx": ORACLES["q_stopctx"],
+    "ngram_lex": _ngram(True)[1].replace("round(score, 6) AS score", "ft.text"),
+    "ngram_nonlex": _ngram(False)[1].replace("round(score, 6) AS score", "ft.text"),
+}
+_TEST, _TUNING = f"page_id >= {O.CUT}", f"page_id < {O.CUT}"
+
+
+def _bag_scores(rules, warm: bool = False) -> tuple:
+    """Scores of rules and extractors on the test part, in both engines."""
+    seen = "true" if warm else _TEST
+    sql = O.method_scores({r.name: O.blocks_of_rule(r, only=seen) for r in rules} | IN_SQL, only=_TEST)
+    return lambda s, d: workloads.compare(s, d, rules=rules, warm=warm, bags=True, baselines=tuple(IN_SQL)), sql
+
+
+_SMALL, _LARGE, _WARM = _bag_scores(workloads.RULES), _bag_scores(workloads.PUBLISHED), _bag_scores(workloads.RULES, True)
+_FINAL = "SELECT method, count(*) AS n_gold, round(avg(precision), 6) AS precision, round(avg(recall), 6) AS recall, round(avg(f1), 6) AS f1 FROM sc GROUP BY method"
+for _name, (_run, _sql) in (("q_compare_final_bag", _SMALL), ("q_compare_published_bag", _LARGE)):
+    add(_name, lambda s, d, run=_run: rounded(workloads.final_table(run(s, d)), "precision", "recall", "f1"), f"{_sql} {_FINAL}")
+add("q_compare_view_bag", lambda s, d: rounded(metrics.first_view(workloads.curves(_SMALL[0](s, d))), "mean", "final"),
+    f"{_SMALL[1]}, {O.CURVE.format('method')} SELECT method, j, round(mean, 6) AS mean, round(last_value(mean) OVER (PARTITION BY method ORDER BY j ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING), 6) AS final FROM cu QUALIFY j <= 20000")
+_ABOVE = "count(*) AS n_gold_pages, min(a.j) FILTER (WHERE a.mean > b.mean + {e}) AS first_above, CASE WHEN coalesce(max(a.j) FILTER (WHERE a.mean <= b.mean + {e}), 0) < max(a.j) THEN coalesce(max(a.j) FILTER (WHERE a.mean <= b.mean + {e}), 0) + 1 END AS above_for_good".format(e="1e-12")
+add("q_crossover_bag", lambda s, d: workloads.crossovers(_WARM[0](s, d)), f"{_WARM[1]}, {O.CURVE.format('method')} SELECT a.method, {_ABOVE} FROM cu a JOIN cu b ON a.seq = b.seq AND b.method = 'keep_all' WHERE a.method <> 'keep_all' GROUP BY a.method")
+_SITE = O.method_scores({"strict": O.blocks_of_rule(C.STRICT, 3), "keep_all": IN_SQL["keep_all"]}, 3)
+add("q_crossover_domain_bag", lambda s, d: workloads.domain_crossovers(s, d, bags=True),
+    f"{_SITE}, {O.CURVE.format('method, domain')} SELECT a.domain, {_ABOVE} FROM cu a JOIN cu b ON a.seq = b.seq AND a.domain = b.domain AND b.method = 'keep_all' WHERE a.method = 'strict' GROUP BY a.domain")
+add("q_per_domain_curve_bag", lambda s, d: rounded(workloads.per_domain_curve(s, d, bags=True), "mean"),
+    f"{O.method_scores({'strict': O.blocks_of_rule(C.STRICT, 3)}, 3)}, {O.CURVE.format('domain')} SELECT domain, seq, page_id, j, round(mean, 6) AS mean FROM cu")
+_FAMILIES = tuning.families(list(workloads.SMALL_GRID))
+add("q_tuning_sweep_bag", lambda s, d: rounded(workloads.tuned(s, d, bags=True), "mean_f1"),
+    f"""{O.method_scores({r.name: O.blocks_of_rule(r, only=_TUNING) for r in _FAMILIES}, only=_TUNING)}, mn AS (SELECT regexp_replace(method, '_[0-9]+$', '') AS family, CAST(regexp_extract(method, '([0-9]+)$', 1) AS INTEGER) AS n, avg(f1) AS mean_f1, count(*) AS n_gold FROM sc GROUP BY method)
+SELECT family, n, round(mean_f1, 6) AS mean_f1, n_gold FROM mn QUALIFY row_number() OVER (PARTITION BY family ORDER BY round(mean_f1, 12) DESC, n) = 1""")
+
+
+def _bounded_sql(bounds: retention.Bounds, labels: int = 2) -> str:
+    """Blocks as the strict rule decides them on a trie held within bounds."""
+    live = "SELECT *, sum(delta) OVER (PARTITION BY {keys} ORDER BY pos RANGE BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS n FROM (SELECT *, seq_in AS pos, 1 AS delta FROM {rows} UNION ALL SELECT *, seq_out, -1 FROM {rows} WHERE seq_out IS NOT NULL)"
+    return f"""WITH {_life(bounds)}, {O.BLOCKS}, {O.BRANCH}, sr AS (SELECT br.page_id, br.level, br.node, seq_in, seq_out FROM br JOIN life USING (page_id)),
+sup AS (SELECT page_id, level, node, n AS n_s FROM ({live.format(keys='node', rows='sr')}) WHERE delta = 1), {O.pick(C.STRICT)},
+rw AS (SELECT sr.*, hs.h FROM sr JOIN hs USING (page_id)), cnt AS (SELECT page_id, node, h, n AS c FROM ({live.format(keys='node, h', rows='rw')}) WHERE delta = 1)
+SELECT hb.page_id, hb.block_no, hb.text, c.c <= p.c_max AS is_content FROM hb JOIN pick p USING (page_id) JOIN cnt c ON c.page_id = hb.page_id AND c.h = hb.h AND c.node = p.node"""
+
+
+add("q_retention_effect_bag", lambda s, d: rounded(workloads.retention_effect(s, d, SMALL_BOUNDS, bags=True), "mean_f1"),
+    f"{O.method_scores({'unbounded': O.blocks_of_rule(C.STRICT), 'bounded': _bounded_sql(SMALL_BOUNDS)})} SELECT method AS trie, count(*) AS n_gold, round(avg(f1), 6) AS mean_f1 FROM sc GROUP BY method")

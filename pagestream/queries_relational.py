@@ -39,9 +39,7 @@ _G = f"{O.gold()}"
 # ---- scans, filters, joins
 
 add("q_scan_pages", lambda s, d: pages(s, d).select("page_id", F.length("html").cast("long").alias("n_chars"), "url"), "SELECT page_id, length(html) AS n_chars, url FROM pages")
-add("q_filter_lang", lambda s, d: pages(s, d).where(F.col("url").rlike("/(de|fr)/[0-9]+") & ~F.col("url").contains("#") & F.col("page_id").between(3, 2000)).select("page_id", "url"),
-    "SELECT page_id, url FROM pages WHERE regexp_matches(url, '/(de|fr)/[0-9]+') AND NOT contains(url, '#') AND page_id BETWEEN 3 AND 2000")
-add("q_filter_lang_all", lambda s, d: pages(s, d).where(F.col("url").rlike("/(de|fr)/[0-9]+") & ~F.col("url").contains("#")).select("page_id", "url"),
+add("q_filter_lang", lambda s, d: pages(s, d).where(F.col("url").rlike("/(de|fr)/[0-9]+") & ~F.col("url").contains("#")).select("page_id", "url"),
     "SELECT page_id, url FROM pages WHERE regexp_matches(url, '/(de|fr)/[0-9]+') AND NOT contains(url, '#')")
 add("q_null_safe", lambda s, d: load(s, d, "documents").select("doc_id").join(load(s, d, "labels"), "doc_id", "left").select("doc_id", F.col("toxic").eqNullSafe(None).alias("unlabelled"), F.coalesce("quality", F.lit(-1)).alias("quality")),
     "SELECT d.doc_id, l.toxic IS NOT DISTINCT FROM NULL AS unlabelled, coalesce(l.quality, -1) AS quality FROM documents d LEFT JOIN labels l USING (doc_id)")
@@ -65,22 +63,13 @@ add("q_semi_gold", lambda s, d: _numbered(s, d).join(_GOLDEN(s, d), "doc_id", "l
 add("q_anti_gold", lambda s, d: _numbered(s, d).join(_GOLDEN(s, d), "doc_id", "left_anti").select("page_id", "doc_id"), f"SELECT page_id, {_DOC} AS doc_id FROM pages WHERE {_DOC} NOT IN (SELECT doc_id FROM labels)")
 
 
-def _full(s: SparkSession, d: str) -> DataFrame:
-    a = unique(s, d).select(F.col("page_id").alias("a"), "page_key")
-    b = unique(s, d, 3).where("page_id % 3 <> 0").select(F.col("page_id").alias("b"), "page_key")
-    return a.join(b, "page_key", "full").where(F.col("a").isNull() | F.col("b").isNull()).select("page_key", "a", "b")
-
-
-add("q_full_diff", _full, f"WITH {O.pages()}, b AS (SELECT page_id, page_key FROM uq WHERE page_id % 3 <> 0) SELECT coalesce(uq.page_key, b.page_key) AS page_key, uq.page_id AS a, b.page_id AS b FROM uq FULL JOIN b ON uq.page_key = b.page_key WHERE uq.page_id IS NULL OR b.page_id IS NULL")
-
-
 def _full_modes(s: SparkSession, d: str) -> DataFrame:
     """Pages that only one of the two label modes keeps, whole."""
     a, b = (unique(s, d, n).select(F.col("page_id").alias(c), "page_key") for n, c in ((2, "a"), (3, "b")))
     return a.join(b, (F.col("a") == F.col("b")) & a.page_key.eqNullSafe(b.page_key), "full").where(F.col("a").isNull() | F.col("b").isNull()).select(F.coalesce(a.page_key, b.page_key).alias("page_key"), "a", "b")
 
 
-add("q_full_diff_all", _full_modes, f"WITH x AS (WITH {O.pages()} SELECT page_id, page_key FROM uq), y AS (WITH {O.pages(3)} SELECT page_id, page_key FROM uq) SELECT coalesce(x.page_key, y.page_key) AS page_key, x.page_id AS a, y.page_id AS b FROM x FULL JOIN y ON x.page_id = y.page_id WHERE x.page_id IS NULL OR y.page_id IS NULL")
+add("q_full_diff", _full_modes, f"WITH x AS (WITH {O.pages()} SELECT page_id, page_key FROM uq), y AS (WITH {O.pages(3)} SELECT page_id, page_key FROM uq) SELECT coalesce(x.page_key, y.page_key) AS page_key, x.page_id AS a, y.page_id AS b FROM x FULL JOIN y ON x.page_id = y.page_id WHERE x.page_id IS NULL OR y.page_id IS NULL")
 add("q_cross_grid", lambda s, d: unique(s, d).groupBy("domain").agg(F.count("*").alias("n")).crossJoin(F.broadcast(s.range(100, 1001, 100).toDF("limit_n"))).select("domain", "limit_n", (F.col("n") > F.col("limit_n")).alias("above")),
     f"WITH {O.pages()} SELECT domain, g AS limit_n, n > g AS above FROM (SELECT domain, count(*) AS n FROM uq GROUP BY domain), range(100, 1001, 100) t(g)")
 
@@ -93,14 +82,13 @@ def _bands(s: SparkSession, d: str) -> DataFrame:
 add("q_theta_price", _bands, "SELECT band, count(*) AS n FROM part JOIN (VALUES ('low', 0.0, 1000.0), ('middle', 1000.0, 1500.0), ('high', 1500.0, 1e9)) v(band, a, b) ON p_retailprice >= a AND p_retailprice < b GROUP BY band")
 
 
-def _live(s: SparkSession, d: str, asked: str = "page_id % 10 = 0") -> DataFrame:
+def _live(s: SparkSession, d: str) -> DataFrame:
     spans = retention.life_intervals(timed(s, d), SMALL_BOUNDS).select("domain", "seq_in", "seq_out")
-    points = pages(s, d).where(asked).select(F.col("page_id").alias("at"))
+    points = pages(s, d).select(F.col("page_id").alias("at"))
     return relops.interval_join(points, spans, "at", "seq_in", "seq_out", 64).groupBy("at", "domain").agg(F.count("*").alias("n_live"))
 
 
-add("q_interval_join", _live, f"WITH {_life(SMALL_BOUNDS)} SELECT p.page_id AS at, l.domain, count(*) AS n_live FROM pages p JOIN life l ON p.page_id >= seq_in AND (seq_out IS NULL OR p.page_id < seq_out) WHERE p.page_id % 10 = 0 GROUP BY 1, 2".replace(" AS at,", ' AS "at",'))
-add("q_interval_join_all", lambda s, d: _live(s, d, "true"), f"WITH {_life(SMALL_BOUNDS)} SELECT p.page_id AS \"at\", l.domain, count(*) AS n_live FROM pages p JOIN life l ON p.page_id >= seq_in AND (seq_out IS NULL OR p.page_id < seq_out) GROUP BY 1, 2")
+add("q_interval_join", _live, f"WITH {_life(SMALL_BOUNDS)} SELECT p.page_id AS \"at\", l.domain, count(*) AS n_live FROM pages p JOIN life l ON p.page_id >= seq_in AND (seq_out IS NULL OR p.page_id < seq_out) GROUP BY 1, 2")
 add("q_asof", lambda s, d: relops.asof_join(timed(s, d).select("page_id", "ts"), events(s, d).where("event_type = 'purchase'").select("ts", "event_id"), "ts", "event_id").select("page_id", "event_id"),
     f"WITH {_LIFE}, ts AS (SELECT page_id, e.ts FROM tp JOIN st ON true JOIN events e ON e.event_id = tp.page_id * st.step) SELECT page_id, e.event_id FROM ts ASOF LEFT JOIN (SELECT ts, event_id FROM events WHERE event_type = 'purchase') e ON ts.ts >= e.ts")
 
@@ -157,19 +145,6 @@ add("q_md5_sample", lambda s, d: relops.hash_sample(pages(s, d), "page_id", 0.25
 add("q_sample_by", lambda s, d: load(s, d, "documents").sampleBy("lang", {"en": 0.1, "de": 0.5}, 7).groupBy("lang").count())
 
 
-def _cosine(s: SparkSession, d: str) -> DataFrame:
-    """For a stated query set (vec_id divisible by 100), the three nearest of all vectors."""
-    vectors = load(s, d, "embeddings").select("vec_id", "embedding", F.sqrt(F.aggregate("embedding", F.lit(0.0), lambda a, x: a + x * x)).alias("norm"))
-    asked = vectors.where("vec_id % 100 = 0").select(F.col("vec_id").alias("q"), F.col("embedding").alias("e"), F.col("norm").alias("m"))
-    dot = F.aggregate(F.zip_with("embedding", "e", lambda x, y: x.cast("double") * y), F.lit(0.0), lambda a, x: a + x)
-    pairs = vectors.join(F.broadcast(asked), F.col("vec_id") != F.col("q")).select("q", "vec_id", F.round(dot / (F.col("norm") * F.col("m")), 4).alias("cosine"))
-    return relops.top_k(pairs, ["q"], [F.desc("cosine"), "vec_id"], 3).select("q", F.col("rank"), "cosine")
-
-
-add("q_cosine_topk", _cosine,
-    "WITH p AS (SELECT a.vec_id AS q, b.vec_id, round(list_dot_product(CAST(a.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[])) / sqrt(list_dot_product(CAST(a.embedding AS DOUBLE[]), CAST(a.embedding AS DOUBLE[])) * list_dot_product(CAST(b.embedding AS DOUBLE[]), CAST(b.embedding AS DOUBLE[]))), 4) AS cosine FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id WHERE a.vec_id % 100 = 0) SELECT q, CAST(row_number() OVER (PARTITION BY q ORDER BY cosine DESC, vec_id) AS INTEGER) AS rank, cosine FROM p QUALIFY rank <= 3")
-
-
 #: Query vectors that are broadcast together.
 ASKED = 4_096
 
@@ -193,7 +168,7 @@ def _cosine_every_20(s: SparkSession, d: str, block: int = ASKED) -> DataFrame:
     return found.select("q", "rank", "vec_id", F.round("cosine", 4).alias("cosine"))
 
 
-add("q_cosine_topk_every_20", _cosine_every_20,
+add("q_cosine_topk", _cosine_every_20,
     "WITH v AS (SELECT vec_id, CAST(embedding AS DOUBLE[]) AS e FROM embeddings), p AS (SELECT a.vec_id AS q, b.vec_id, list_dot_product(a.e, b.e) / (sqrt(list_dot_product(a.e, a.e)) * sqrt(list_dot_product(b.e, b.e))) AS cosine FROM v a JOIN v b ON a.vec_id <> b.vec_id WHERE a.vec_id % 20 = 0) SELECT q, CAST(row_number() OVER (PARTITION BY q ORDER BY cosine DESC, vec_id) AS INTEGER) AS rank, vec_id, round(cosine, 4) AS cosine FROM p QUALIFY rank <= 3")
 
 
@@ -204,7 +179,7 @@ def _udtf(s: SparkSession, d: str) -> DataFrame:
     return s.sql("SELECT page_id, b.block_no, b.text FROM pages, LATERAL html_blocks(html) b")
 
 
-add("q_udtf_blocks", _udtf)
+add("q_udtf_blocks", _udtf, f"WITH uq AS (SELECT page_id, html FROM pages), {O.BLOCKS} SELECT page_id, CAST(block_no AS INTEGER) AS block_no, text FROM blk")
 
 # ---- time windows, in batch form
 

@@ -3,7 +3,8 @@
 Pages are dealt by domain. Within a micro-batch they are taken in order of `seq`; a page that arrives late
 counts as arriving now. A first stage holds supports and block counts of all nodes below the root and
 decides every block whose page chose such a node. A second stage, dealt by block hash, holds the global
-counts; every accepted block feeds it, and it decides the blocks of pages that chose the root.
+counts; every accepted block feeds it, and it decides the blocks of pages that chose the root. Under
+bounds, pages that leave a domain's trie are told to the second stage too, so the root forgets them as well.
 """
 
 from __future__ import annotations
@@ -25,7 +26,8 @@ from pagestream.operators.retention import DAY, Bounds
 from pagestream.session import prepare
 
 PAGE_SCHEMA = "page_id long, seq long, ts timestamp_ntz, url string, html string"
-_DECIDED = "page_id long, seq long, block_no int, text string, h string, level int, c long, c_max int"
+#: `delta` is 1 for a block and -1 for a hash of a page that leaves at the insertion of the page `page_id`.
+_DECIDED = "page_id long, seq long, block_no int, text string, h string, level int, c long, c_max int, delta int"
 
 
 def read_pages(spark: SparkSession, path: str, files_per_batch: int = 1) -> DataFrame:
@@ -53,8 +55,9 @@ def tokenised(pages: DataFrame, scheme: U.Scheme = U.Scheme()) -> DataFrame:
 class TrieProcessor(StatefulProcessor):
     """Updates, then classifies, page by page, with keyed state per domain.
 
-    State: support per node, count per (node, hash), and per page its nodes and hashes while bounds may
-    evict it. Counters live in the state store, so a domain need not fit in memory.
+    State: support per node, count per (node, hash), and the pages that bounds may evict, each under its
+    place in the order of arrival, with the first and the next place. Counters and pages live in the state
+    store, so a domain need not fit in memory, and a page reads and writes its own entries only.
     """
 
     def __init__(self, rule: Rule = STRICT, bounds: Bounds | None = None) -> None:
@@ -63,7 +66,8 @@ class TrieProcessor(StatefulProcessor):
     def init(self, handle: StatefulProcessorHandle) -> None:
         self.supports = handle.getMapState("supports", "node string", "n long")
         self.counts = handle.getMapState("counts", "node string, h string", "c long")
-        self.held = handle.getListState("held", "seq long, us long, nodes array<string>, hashes array<string>")
+        self.held = handle.getMapState("held", "place long", "us long, nodes array<string>, hashes array<string>")
+        self.places = handle.getValueState("places", "first long, next long")
 
     def _add(self, state, key: tuple, by: int) -> int:
         now = (state.getValue(key)[0] if state.containsKey(key) else 0) + by
@@ -73,29 +77,33 @@ class TrieProcessor(StatefulProcessor):
             state.removeKey(key)
         return now
 
-    def _evict(self, held: list, us: int) -> list:
+    def _evicted(self, us: int, nodes: list[str], hashes: list[str], ends: list[int]) -> Iterator[list[str]]:
+        """Take in a page, and forget those that leave; yields the hashes of each."""
         b = self.bounds
-        while len(held) > b.cap:
-            self._forget(held.pop(0))
-        while len(held) > b.floor and us - held[0][1] > b.age_days * DAY:
-            self._forget(held.pop(0))
-        return held
-
-    def _forget(self, page: tuple) -> None:
-        for node in page[2]:
-            self._add(self.supports, (node,), -1)
-            for h in page[3]:
-                self._add(self.counts, (node, h), -1)
+        self.held.updateValue((ends[1],), (us, nodes, hashes))
+        ends[1] += 1
+        while ends[1] - ends[0] > b.floor:
+            at, old_nodes, old = self.held.getValue((ends[0],))
+            if ends[1] - ends[0] <= b.cap and us - at <= b.age_days * DAY:
+                break
+            self.held.removeKey((ends[0],))
+            ends[0] += 1
+            for node in old_nodes:
+                self._add(self.supports, (node,), -1)
+                for h in old:
+                    self._add(self.counts, (node, h), -1)
+            yield list(old)
 
     def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:  # noqa: N802, N803
         pages = pd.concat(list(rows)).sort_values(["seq", "page_id"])
-        held = [tuple(x) for x in self.held.get()] if self.bounds else []
+        ends = list(self.places.get()) if self.bounds and self.places.exists() else [0, 0]
         out = []
         for p in pages.itertuples(index=False):
             branch = [(int(a), b) for a, b in zip(p.levels, p.node_ids, strict=True) if a > 0]
             distinct = list(dict.fromkeys(p.hashes))
             if self.bounds:
-                held = self._evict([*held, (int(p.seq), int(p.us), [n for _, n in branch], distinct)], int(p.us))
+                for old in self._evicted(int(p.us), [n for _, n in branch], distinct, ends):
+                    out += [(int(p.page_id), int(p.seq), -1, None, h, 0, None, 0, -1) for h in old]
             support = {level: self._add(self.supports, (node,), 1) for level, node in branch}
             count = {node: {h: self._add(self.counts, (node, h), 1) for h in distinct} for _, node in branch}
             level, node = self._choose(branch, support)
@@ -103,9 +111,9 @@ class TrieProcessor(StatefulProcessor):
             if self.rule.relax_at is not None and support.get(1, 0) > self.rule.relax_at:
                 limit = self.rule.relaxed_c_max
             for k, (text, h) in enumerate(zip(p.texts, p.hashes, strict=True)):
-                out.append((int(p.page_id), int(p.seq), k, text, h, level, None if level == 0 else count[node][h], limit))
+                out.append((int(p.page_id), int(p.seq), k, text, h, level, None if level == 0 else count[node][h], limit, 1))
         if self.bounds:
-            self.held.put([(a, b, list(c), list(d)) for a, b, c, d in held])
+            self.places.update(tuple(ends))
         yield pd.DataFrame(out, columns=[c.split()[0] for c in _DECIDED.split(", ")]).astype({"c": "Int64"})
 
     def _choose(self, branch: list, support: dict) -> tuple[int, str]:
@@ -121,31 +129,35 @@ class TrieProcessor(StatefulProcessor):
 
 
 class RootProcessor(StatefulProcessor):
-    """Global count of a block hash, in pages; decides blocks of pages that chose the root."""
+    """Global count of a block hash, in pages that are held; decides blocks of pages that chose the root."""
 
     def init(self, handle: StatefulProcessorHandle) -> None:
         self.count = handle.getValueState("count", "c long")
 
     def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:  # noqa: N802, N803
+        # departures come before the blocks of the page that causes them
         blocks = pd.concat(list(rows)).sort_values(["seq", "page_id", "block_no"])
         now = self.count.get()[0] if self.count.exists() else 0
         last, kept = None, []
         for b in blocks.itertuples(index=False):
+            if b.delta < 0:
+                now -= 1
+                continue
             now += b.page_id != last
             last = b.page_id
             kept.append(bool((now if b.level == 0 else b.c) <= b.c_max))
-        self.count.update((now,))
-        yield blocks.assign(is_content=kept)[["page_id", "seq", "block_no", "text", "level", "is_content"]]
+        if now > 0:
+            self.count.update((now,))
+        else:
+            self.count.clear()
+        yield blocks[blocks.delta > 0].assign(is_content=kept)[["page_id", "seq", "block_no", "text", "level", "is_content"]]
 
     def close(self) -> None:
         pass
 
 
 def decisions(pages: DataFrame, rule: Rule = STRICT, bounds: Bounds | None = None, scheme: U.Scheme = U.Scheme(), watermark: str | None = "30 days") -> DataFrame:
-    """Streaming decisions (page_id, seq, block_no, text, level, is_content) on a stream of pages.
-
-    Under bounds the root's counts still cover all pages, as the root is a last resort only.
-    """
+    """Streaming decisions (page_id, seq, block_no, text, level, is_content) on a stream of pages."""
     prepare(pages.sparkSession)
     rows = with_page_key(pages, scheme).where("domain is not null")
     rows = dedup(rows, watermark) if watermark else rows
@@ -166,9 +178,25 @@ def run_extractor(pages: DataFrame, sink: str, checkpoint: str, rule: Rule = STR
 
 
 def state_figures(query: StreamingQuery) -> list[dict]:
-    """Rows and bytes of each stateful operator in the last micro-batch, the measured counterpart of the trie's size."""
-    progress = query.lastProgress or {}
-    return [{"operator": s["operatorName"], "rows": s["numRowsTotal"], "bytes": s["memoryUsedBytes"], "dropped_late": s["numRowsDroppedByWatermark"]} for s in progress.get("stateOperators", [])]
+    """Rows and bytes of each stateful operator after the last micro-batch, the measured counterpart of the trie's size, and late rows of all batches known."""
+    progress = query.recentProgress
+    late: dict[str, int] = {}
+    for batch in progress:
+        for s in batch.get("stateOperators", []):
+            late[s["operatorName"]] = late.get(s["operatorName"], 0) + s["numRowsDroppedByWatermark"]
+    last = progress[-1].get("stateOperators", []) if progress else []
+    return [{"operator": s["operatorName"], "rows": s["numRowsTotal"], "bytes": s["memoryUsedBytes"], "dropped_late": late[s["operatorName"]]} for s in last]
+
+
+def late_pages(pages: DataFrame, newest: str) -> DataFrame:
+    """Pages older than a time, for a side output: what the duplicate filter would drop as late."""
+    return pages.where(F.col("ts") < F.lit(newest).cast("timestamp_ntz"))
+
+
+def resolved_stream(pages: DataFrame, closed: DataFrame, url: str = "url") -> DataFrame:
+    """Stream-static join: pages with the address that a table of closed redirects (request_url, response_url) names."""
+    known = closed.select(F.col("request_url").alias(url), F.col("response_url").alias("_response"))
+    return pages.join(known, url, "left").withColumn(url, F.coalesce("_response", url)).drop("_response")
 
 
 def joined_feed(items: DataFrame, fetched: DataFrame, within: str = "1 hour") -> DataFrame:

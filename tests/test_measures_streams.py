@@ -8,9 +8,11 @@ import pytest
 from pyspark.sql import functions as F
 
 from pagestream.functions import html as H
+from pagestream.functions import urls as U
 from pagestream.functions.lcs import lcs_len, matching_len
+from pagestream.operators import blocks as B
 from pagestream.operators import classify as C
-from pagestream.operators import metrics, pagekeys, relops
+from pagestream.operators import metrics, pagekeys, relops, trie
 from pagestream.operators.baselines import domscore, related, shallow
 from pagestream.operators.blocks import dom_nodes
 from pagestream.operators.features import block_features
@@ -162,14 +164,10 @@ def test_streaming_equals_batch_after_restart(rocks, sf_dir, tmp_path, bounds):
         query.awaitTermination(240)
     figures = extractor.state_figures(query)
     assert {f["operator"] for f in figures} == {"dedupeWithinWatermark", "transformWithStateInPandasExec"} and all(f["rows"] >= 0 for f in figures)
-    got = rocks.read.parquet(sink).where("level > 0").select("page_id", "block_no", "is_content")
-    want = C.classify(batch) if bounds is None else classify_bounded(batch, bounds)
-    rows = rocks.read.parquet(sink)
-    if bounds is None:
-        assert rows.select("page_id", "block_no", "is_content").exceptAll(want.select("page_id", "block_no", "is_content")).count() == 0
-        assert rows.count() == want.count()
-    else:
-        assert got.exceptAll(want.select("page_id", "block_no", "is_content")).count() == 0 and rows.count() == want.count()
+    rows = rocks.read.parquet(sink).select("page_id", "block_no", "is_content")
+    want = (C.classify(batch) if bounds is None else classify_bounded(batch, bounds)).select("page_id", "block_no", "is_content")
+    # all levels, the root among them
+    assert rows.exceptAll(want).count() == 0 and rows.count() == want.count() and rocks.read.parquet(sink).where("level = 0").count() > 0
 
 
 def test_streaming_windows_and_joins(rocks, sf_dir, tmp_path):
@@ -178,3 +176,87 @@ def test_streaming_windows_and_joins(rocks, sf_dir, tmp_path):
     q = extractor.pages_per_domain(extractor.read_pages(rocks, str(tmp_path / "p"), 100)).writeStream.format("memory").queryName("per_day").outputMode("complete").trigger(availableNow=True).start()
     q.awaitTermination(120)
     assert rocks.table("per_day").agg(F.sum("count")).first()[0] == pages.count()
+
+
+def test_late_pages_are_dropped_and_counted(rocks, tmp_path):
+    """A page behind the watermark does not come through the duplicate filter; it is counted, and can be set aside."""
+    day = lambda k, d, u: (k, k, f"2024-01-{d:02d} 00:00:00", u, f"<p>block {k}</p>")
+    schema = "page_id long, seq long, t string, url string, html string"
+    batches = [[day(1, 1, "http://a.org/1"), day(2, 20, "http://a.org/2")], [day(3, 21, "http://a.org/3")], [day(4, 2, "http://a.org/4"), day(5, 22, "http://a.org/2")]]
+    feed = str(tmp_path / "feed")
+    names = {}
+    for k, rows in enumerate(batches):
+        df = rocks.createDataFrame(rows, schema).selectExpr("page_id", "seq", "cast(t as timestamp_ntz) ts", "url", "html")
+        df.coalesce(1).write.mode("append").parquet(feed)
+        query = extractor.run_extractor(extractor.read_pages(rocks, feed, 1), str(tmp_path / "sink"), str(tmp_path / "check"), watermark="5 days")
+        query.awaitTermination(240)
+        names[k] = {f["operator"]: f["dropped_late"] for f in extractor.state_figures(query)}
+    # page 4 is late, page 5 a copy of page 2
+    assert {r.page_id for r in rocks.read.parquet(str(tmp_path / "sink")).collect()} == {1, 2, 3} and sum(n.get("dedupeWithinWatermark", 0) for n in names.values()) >= 1
+    assert [r.page_id for r in extractor.late_pages(rocks.read.parquet(feed), "2024-01-15").orderBy("page_id").collect()] == [1, 4]
+
+
+def test_streaming_joins(rocks, tmp_path):
+    items = rocks.createDataFrame([(1, "u1", "2024-01-01 00:00:00"), (2, "u2", "2024-01-01 00:10:00"), (3, "u3", "2024-01-01 00:20:00")], "item_id long, request_url string, t string").selectExpr("item_id", "request_url", "cast(t as timestamp_ntz) ts")
+    pages = rocks.createDataFrame([("u1", "2024-01-01 00:30:00", "x"), ("u2", "2024-01-01 02:00:00", "y"), ("u3", "2024-01-01 00:10:00", "z")], "request_url string, t string, html string").selectExpr("request_url", "cast(t as timestamp_ntz) fetched_at", "html")
+    for name, df in (("items", items), ("pages", pages)):
+        df.coalesce(1).write.parquet(str(tmp_path / name))
+    stream_of = lambda name, df: rocks.readStream.schema(df.schema).parquet(str(tmp_path / name))
+    joined = extractor.joined_feed(stream_of("items", items), stream_of("pages", pages))
+    query = joined.select("item_id", "html").writeStream.format("memory").queryName("joined").trigger(availableNow=True).start()
+    query.awaitTermination(120)
+    # u2 was fetched too late, u3 before its item
+    assert [(r.item_id, r.html) for r in rocks.table("joined").collect()] == [(1, "x")]
+    closed = pagekeys.closed_redirects(rocks.createDataFrame([("u1", "u9"), ("u9", "u10")], "request_url string, response_url string"))
+    known = extractor.resolved_stream(stream_of("pages", pages), closed, "request_url")
+    query = known.writeStream.format("memory").queryName("resolved").trigger(availableNow=True).start()
+    query.awaitTermination(120)
+    assert {(r.request_url, r.html) for r in rocks.table("resolved").collect()} == {("u10", "x"), ("u2", "y"), ("u3", "z")}
+
+
+def test_similarity_hash_joins_blocks_that_differ_a_little(spark):
+    rows = [(k, k, f"http://site.org/{k}", f"<p>Subscribe to our weekly letter of all the news from the region and beyond, number {word}</p><p>story {word * 9}</p>") for k, word in enumerate(["one", "two", "six", "ten", "four", "five"], 1)]
+    pages = pagekeys.with_page_key(spark.createDataFrame(rows, "page_id long, seq long, url string, html string"), title=F.lit("t"))
+    exact, similar = (C.classify(B.tokenised_once(pages, h), C.STRICT_DOMAIN) for h in (H.block_hash, B.similar_hash(8)))
+    assert exact.where("is_content").count() == 12
+    assert {(r.page_id, r.block_no) for r in similar.where("not is_content").collect()} >= {(k, 0) for k in (4, 5, 6)} and similar.where("block_no = 1 and is_content").count() >= 5
+
+
+def test_learned_rules_keep_what_tells_pages_apart(spark):
+    page = lambda k, q, t: (k, k, f"http://s.org/show?{q}", f"<title>{t}</title><p>x</p>")
+    pages = spark.createDataFrame([page(1, "id=1&from=a", "A"), page(2, "id=2&from=a", "B"), page(3, "id=1&from=b", "A"), page(4, "id=2&from=b", "B")], "page_id long, seq long, url string, html string")
+    rules = pagekeys.learned_rules(pages.where("page_id <> 3 and page_id <> 4"))
+    assert [(r.pattern, r.retain) for r in rules] == [("://s\\.org([:/?#]|$)", ("id",))]
+    assert pagekeys.unique_pages(pages, U.Scheme(rules=rules)).count() == 2 and pagekeys.unique_pages(pages, U.Scheme()).count() == 1
+
+
+def test_chunked_rankings_equal_plain_ones(spark, sf_dir):
+    pages = unique(spark, sf_dir)
+    branches = trie.branch(pages)
+    plain = trie.arrival_rank(branches, ["node"], "n", 10**6)
+    for chunk in (1, 7):
+        assert trie.arrival_rank(branches, ["node"], "n", chunk).exceptAll(plain.select(*trie.arrival_rank(branches, ["node"], "n", chunk).columns)).count() == 0
+    a = spark.createDataFrame([(k, 10 * k) for k in range(40)], "id long, t long")
+    b = spark.createDataFrame([(35, "x"), (130, "y"), (131, None), (290, "z")], "t long, v string")
+    want = {k: None if 10 * k < 35 else "x" if 10 * k < 130 else "y" if 10 * k < 290 else "z" for k in range(40)}
+    for width in (1, 25, 1000):
+        assert {r.id: r.v for r in relops.asof_join(a, b, "t", "v", width=width).collect()} == want
+
+
+def test_regions_by_tags_classes_and_marks(spark):
+    html = '<div class="top-menu"><a href="x">Home</a></div><aside class="sponsor box"><p>Buy</p></aside><article><p>Story © 2</p></article><div id="legal"><p>Terms</p></div><p>© Us</p><div><p>Rest</p></div>'
+    rows = B.regions(spark.createDataFrame([(1, html)], "page_id long, html string")).orderBy("block_no").collect()
+    assert [(r.text, r.region) for r in rows] == [("Home", "nav"), ("Buy", "ad"), ("Story © 2", "article"), ("Terms", "footer"), ("© Us", "footer"), ("Rest", "other")]
+
+
+def plan_of(df):
+    return df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_no_text_among_the_counters(spark, sf_dir):
+    """Texts meet their decisions by page; what is dealt by node or hash has no text, and the root is no window."""
+    pages = B.tokenised_once(unique(spark, sf_dir))
+    plan = plan_of(C.classify(pages))
+    dealt = [line for line in plan.splitlines() if "Exchange hashpartitioning(" in line]
+    assert dealt and all("node#" in line or "page_id#" in line or " h#" in line or "(h#" in line for line in dealt)
+    assert plan.count("texts#") and "html#" not in plan

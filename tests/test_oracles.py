@@ -8,7 +8,7 @@ import pytest
 from pagestream import queries, queries_baselines, queries_relational
 from pagestream.sources.tables import SCHEMAS
 
-NAMES = "q_reader_cache q_page_key q_dup_funnel q_redirects q_blocks q_branch q_count_at_arrival q_strict q_relaxed_domain q_strict_index q_life_interval q_counts_retained q_prf_bag q_shallow_news q_stopctx q_ngram_nonlex q_entropy_blocks q_interval_join q_asof q_session".split()
+NAMES = "q_reader_cache q_page_key q_dup_funnel q_redirects q_blocks q_branch q_count_at_arrival q_strict q_relaxed_domain q_strict_index q_life_interval q_counts_retained q_prf_bag q_shallow_news q_stopctx q_ngram_nonlex q_entropy_blocks q_interval_join q_asof q_session q_blocks_parsed q_udtf_blocks q_region_removal q_block_confusion q_funnel_workload q_funnel_rules q_funnel_learned_rules q_domain_thresholds_bag q_extreme_domains_bag q_per_domain_curve_bag q_crossover_domain_bag q_tuning_sweep_bag q_retention_effect_bag q_compare_final_bag q_crossover_bag q_compare_view_bag".split()
 assert queries_baselines and queries_relational
 
 

@@ -12,21 +12,21 @@ assert duck and queries_relational
 
 
 def test_every_query_vector_is_answered(spark, duck, sf_dir):
-    equals_oracle(spark, duck, sf_dir, "q_cosine_topk_every_20")
+    equals_oracle(spark, duck, sf_dir, "q_cosine_topk")
     want = {r[0] for r in duck.execute("SELECT vec_id FROM embeddings WHERE vec_id % 20 = 0").fetchall()}
     rows = queries_relational._cosine_every_20(spark, sf_dir, block=7).collect()
-    whole = queries.QUERIES["q_cosine_topk_every_20"](spark, sf_dir).collect()
+    whole = queries.QUERIES["q_cosine_topk"](spark, sf_dir).collect()
     assert {r.q for r in rows} == want and len(rows) == 3 * len(want) and sorted(rows) == sorted(whole)
 
 
 @pytest.mark.parametrize("name", ["q_filter_lang", "q_full_diff", "q_interval_join"])
 def test_every_row_is_read(spark, duck, sf_dir, name):
-    equals_oracle(spark, duck, sf_dir, f"{name}_all")
+    equals_oracle(spark, duck, sf_dir, name)
 
 
 def test_no_page_id_is_left_out(spark, duck, tmp_path):
     """Pages beyond the ids of the small tables, and ids not divisible by 10, are answered."""
     rows = [(i, f"http://a{i % 2}.x.org/{'de' if i % 3 else 'en'}/{i}", "<p>t</p>") for i in (1, 2, 7, 2500, 2501, 90001)]
     spark.createDataFrame(rows, "page_id long, url string, html string").coalesce(1).write.parquet(f"{tmp_path}/pages.parquet")
-    got = {r.page_id for r in queries.QUERIES["q_filter_lang_all"](spark, str(tmp_path)).collect()}
+    got = {r.page_id for r in queries.QUERIES["q_filter_lang"](spark, str(tmp_path)).collect()}
     assert got == {i for i, u, _ in rows if "/de/" in u}

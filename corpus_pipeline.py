@@ -6,7 +6,7 @@ from pagestream import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
 from pagestream.llm import bpe, decontaminate, line_dedup, near_dup, quality_classifier
-from pagestream.llm.common import saved, table
+from pagestream.llm.common import released, saved, table
 
 
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -47,10 +47,13 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages over the table; every stage's result is written to the shared checkpoint folder."""
-    docs = table(spark, sf_dir, "documents")
+    """All stages over the table; every stage's result is written to the shared checkpoint folder, and deleted once the next one is there."""
+    docs, before = table(spark, sf_dir, "documents"), None
     for k, (_, stage) in enumerate(STAGES):
         docs = stage(spark, docs, sf_dir)
         if k + 1 < len(STAGES):
             docs = saved(docs)
+            if before is not None:
+                released(before)
+            before = docs
     return docs

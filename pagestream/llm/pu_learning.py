@@ -26,7 +26,7 @@ from __future__ import annotations
 import zlib
 from collections import Counter
 from collections.abc import Callable, Iterable
-from dataclasses import dataclass, field, replace
+from dataclasses import dataclass, field
 from itertools import islice
 from operator import eq
 
@@ -35,8 +35,9 @@ import pyarrow as pa
 from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, StructField, StructType
 
-from pagestream.llm.common import bounded, fold, map_batches, released, saved, texts_of
+from pagestream.llm.common import bounded, fold, map_batches, saved, texts_of, unused
 
 #: Hash space of the words; shape bands follow after it.
 BUCKETS = 1 << 18
@@ -381,18 +382,18 @@ def score_documents(docs: DataFrame, model: Model, threshold: float) -> DataFram
 def filter_documents(docs: DataFrame, model: Model, threshold: float) -> DataFrame:
     """The rows of `docs` that score `threshold` or more, with all columns.
 
-    The text is scored again in the row's own task, so nothing is joined and repeated ids stay apart.
+    The value is computed once, in the row's own task, and written beside the row, so nothing is joined and
+    repeated ids stay apart.
     """
-    summed = linear_sums(docs, model)
-    model = replace(model, bias=model.bias + placed(summed, model, threshold))
-    released(summed)
+    (name,) = unused(docs, "_z")
     sums = _sums(docs.sparkSession.sparkContext.broadcast(model))
-    least = float(np.log(threshold / (1 - threshold)))
 
     def run(batches: Iterable[pa.RecordBatch]) -> Iterable[pa.RecordBatch]:
         for b in batches:
             if b.num_rows:
-                yield b.filter(pa.array(sums(texts_of(b)) >= least))
+                yield b.append_column(name, pa.array(sums(texts_of(b)), pa.float64()))
 
     bounded(docs.sparkSession)
-    return docs.mapInArrow(run, docs.schema)
+    valued = saved(docs.mapInArrow(run, StructType([*docs.schema.fields, StructField(name, DoubleType())])))
+    shift = placed(valued.select("doc_id", F.col(name).alias("z")), model, threshold)
+    return valued.where(F.col(name) + shift >= float(np.log(threshold / (1 - threshold)))).drop(name)

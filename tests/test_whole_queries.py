@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import duckdb
 import pytest
 
 from pagestream import queries, queries_relational
@@ -30,3 +31,13 @@ def test_no_page_id_is_left_out(spark, duck, tmp_path):
     spark.createDataFrame(rows, "page_id long, url string, html string").coalesce(1).write.parquet(f"{tmp_path}/pages.parquet")
     got = {r.page_id for r in queries.QUERIES["q_filter_lang"](spark, str(tmp_path)).collect()}
     assert got == {i for i, u, _ in rows if "/de/" in u}
+
+
+def test_references_without_a_semicolon_stay(spark, duck, tmp_path):
+    """Cut references, those the engine does not list and blanks that SQL takes for text are the same for parser and SQL."""
+    pages = ["<p>cut &amp", "<p>a &copy b &amp;amp; &lt;i&gt; &eacute; &#65;</p>", "<p>x  y &nbsp; z</p><p> </p>", "<p class='a&amp;b'>k<a href='?a&amp=b'>l &l</a>t;</p>"]
+    spark.createDataFrame([(k, f"http://a.org/{k}", h) for k, h in enumerate(pages)], "page_id long, url string, html string").coalesce(1).write.parquet(f"{tmp_path}/pages.parquet")
+    own = duckdb.connect()
+    own.execute(f"CREATE VIEW pages AS SELECT * FROM read_parquet('{tmp_path}/pages.parquet/*.parquet')")
+    for name in ("q_blocks_parsed", "q_udtf_blocks"):
+        equals_oracle(spark, own, str(tmp_path), name)

@@ -4,8 +4,10 @@ from __future__ import annotations
 
 import duckdb
 import pytest
+from pyspark.sql import functions as F
 
 from pagestream import queries, queries_relational
+from pagestream.operators import relops
 from test_oracles import duck
 from test_oracles import test_query_equals_oracle as equals_oracle
 
@@ -41,3 +43,13 @@ def test_references_without_a_semicolon_stay(spark, duck, tmp_path):
     own.execute(f"CREATE VIEW pages AS SELECT * FROM read_parquet('{tmp_path}/pages.parquet/*.parquet')")
     for name in ("q_blocks_parsed", "q_udtf_blocks"):
         equals_oracle(spark, own, str(tmp_path), name)
+
+
+def test_salted_join_repeats_rows_of_hot_keys_only(spark):
+    """No side is broadcast after its rows were repeated, and a hot key meets all its rows."""
+    left = spark.range(3000).select(F.when(F.col("id") < 2000, 1).otherwise(F.col("id")).alias("k"), F.col("id").alias("v"))
+    right = spark.range(4000).select(F.col("id").alias("k"), (F.col("id") * 2).alias("w")).unionByName(spark.createDataFrame([(1, -1), (None, 0)], "k long, w long"))
+    out = relops.salted_join(left, right, "k", limit=100)
+    plan = out._jdf.queryExecution().executedPlan().toString()
+    assert not any("BroadcastHashJoin" in line and "_s#" in line for line in plan.splitlines()) and "SortMergeJoin" in plan
+    assert sorted(out.collect()) == sorted(left.join(right, "k").collect()) and out.columns == ["k", "v", "w"]

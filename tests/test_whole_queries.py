@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+import collections
+
 import duckdb
 import pytest
 from pyspark.sql import functions as F
 
 from pagestream import queries, queries_relational
+from pagestream.operators import blocks as B
 from pagestream.operators import relops
 from test_oracles import duck
 from test_oracles import test_query_equals_oracle as equals_oracle
@@ -53,3 +56,17 @@ def test_salted_join_repeats_rows_of_hot_keys_only(spark):
     plan = out._jdf.queryExecution().executedPlan().toString()
     assert not any("BroadcastHashJoin" in line and "_s#" in line for line in plan.splitlines()) and "SortMergeJoin" in plan
     assert sorted(out.collect()) == sorted(left.join(right, "k").collect()) and out.columns == ["k", "v", "w"]
+
+
+def test_similarity_hashes_of_long_blocks(spark):
+    """The majority of each bit of Spark's own hashes; time in proportion to the text."""
+    texts = ["", "ab", "Ünder the 12 trees", "abcd efgh ijkl " * 4_000]
+    runs = spark.createDataFrame([(k, norm[i : i + 4]) for k, t in enumerate(texts[:3]) for norm in ["".join(c for c in t if c.isalpha()).lower()] for i in range(max(len(norm) - 4, 0) + 1)], "k int, run string")
+    got = [r.s for r in spark.createDataFrame([(k, t) for k, t in enumerate(texts)], "k int, t string").select("k", B.simhash(F.col("t")).alias("s")).orderBy("k").collect()]
+    hashes = collections.defaultdict(list)
+    for r in runs.select("k", F.xxhash64("run").alias("h")).collect():
+        hashes[r.k].append(r.h & (1 << 64) - 1)
+    for k, hs in hashes.items():
+        want = sum(1 << b for b in range(64) if 2 * sum(h >> b & 1 for h in hs) > len(hs))
+        assert got[k] & (1 << 64) - 1 == want
+    assert got[3] == B.simhash_of("abcdefghijkl" * 4_000)

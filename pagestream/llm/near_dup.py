@@ -14,7 +14,8 @@ emits its pairs; candidates are taken in three rounds, and links join components
 3. where a bucket still holds several components, its nodes meet again in the HALF tables of the first
    collection, which hold every pair that shares a bucket: there the members outside the largest component
    are compared with all members of other components, if they also share a key of the second collection,
-   each pair in its first common table only, by pairs of blocks of BLOCK members.
+   each pair in its first common table only: a task holds a block of BLOCK members and streams a wider one
+   of those outside past it, so that few copies of a member travel.
 Sizes and a sketch of the sets (one hash a bin) sort out pairs that cannot reach the similarity, all others
 are confirmed on the full sets (100 * common >= 80 * all). Joins on nodes or keys of more than CHUNK rows
 take these, which are few, by broadcast. Intermediate tables are deleted.
@@ -45,8 +46,8 @@ BINS, DEVIATIONS = 128, 4.5
 BROADCAST_IDS = 2_000_000
 #: Members compared with one node in a task; keys of more rows than that are joined by broadcast.
 CHUNK = 256
-#: Members of a bucket in one block; a group of the third round holds two blocks at most.
-BLOCK = 128
+#: Members of a bucket that a task of the third round holds; WIDER times as many are streamed past them.
+BLOCK, WIDER = 512, 2
 
 _U = np.uint64
 
@@ -374,26 +375,28 @@ def _groups(batches: Iterator[pa.RecordBatch], keys: tuple[str, ...]) -> Iterato
 
 
 GROUP = ("key", "xb", "yb")
-_ROW = (*GROUP, "side", "node", "component", "top")
+_ROW = (*GROUP, "streamed", "x", "node", "component", "top")
 
 
 def blocks_of(rows: DataFrame) -> DataFrame:
-    """Rows of `mixed` by pairs of blocks (xb, yb): side 1 are members outside the largest component, side 0 all.
+    """Rows of `mixed` by pairs of blocks (xb, yb): all members are held (streamed 0), those outside the largest component stream past.
 
-    Each block of one side meets each of the other; in a bucket of one pair of blocks a row serves both sides.
+    Each block of one side meets each of the other; in a bucket of one pair of blocks a held row serves both
+    sides (x is 1). Blocks of the streamed side are wider, as there are more copies of the smaller side then.
     """
-    nx, ny = F.ceil(F.col("u") / BLOCK), F.ceil(F.col("held") / BLOCK)
+    nx, ny = F.ceil(F.col("u") / (WIDER * BLOCK)), F.ceil(F.col("held") / BLOCK)
+    outside, one = F.col("component") != F.col("top"), nx * ny == 1
     block = lambda n: F.pmod(F.xxhash64("node"), n)
     all_of = lambda n: F.explode(F.sequence(F.lit(0).cast("long"), n - 1))
-    y = rows.select("*", block(ny).alias("yb"), all_of(nx).alias("xb"), F.lit(0).cast("long").alias("side"))
-    x = rows.where((F.col("component") != F.col("top")) & (nx * ny > 1)).select("*", block(nx).alias("xb"), all_of(ny).alias("yb"), F.lit(1).cast("long").alias("side"))
-    return y.unionByName(x).withColumn("side", F.when((nx * ny == 1) & (F.col("component") != F.col("top")), F.lit(2).cast("long")).otherwise(F.col("side"))).select(*_ROW)
+    y = rows.select("*", block(ny).alias("yb"), all_of(nx).alias("xb"), F.lit(0).cast("long").alias("streamed"), (outside & one).cast("long").alias("x"))
+    x = rows.where(outside & ~one).select("*", block(nx).alias("xb"), all_of(ny).alias("yb"), F.lit(1).cast("long").alias("streamed"), F.lit(1).cast("long").alias("x"))
+    return y.unionByName(x).select(*_ROW)
 
 
 def _candidates(group: pa.Table, percent: int) -> Iterator[tuple[int, np.ndarray]]:
     """(x, ys): places of the pairs of one pair of blocks to check: across components, in the pair's first table, allowed by sizes and sketches."""
-    side, node, comp, top, size = (group.column(c).to_numpy() for c in ("side", "node", "component", "top", "n_shingles"))
-    xs, all_ys = np.flatnonzero(side > 0), np.flatnonzero(side != 1)
+    streamed, x_side, node, comp, top, size = (group.column(c).to_numpy() for c in ("streamed", "x", "node", "component", "top", "n_shingles"))
+    xs, all_ys = np.flatnonzero(x_side), np.flatnonzero(streamed == 0)
     if not len(xs) or not len(all_ys):
         return
     mins, sketches = _unpack(group.column("mins")), _sketches(group.column("sketch"))
@@ -430,30 +433,39 @@ def _cross_members(rows: DataFrame, percent: int) -> DataFrame:
 def _cross_links(rows: DataFrame, percent: int) -> DataFrame:
     """Links (a, b) of each pair of blocks, confirmed on full sets; one per joined component.
 
-    An inverted index of the group's sets gives the common shingles of one member with all others at once.
+    An inverted index of the held sets gives the common shingles of one member with all of them at once; the
+    sets of streamed members are made one at a time.
     """
     schema = pa.schema([("a", pa.int64()), ("b", pa.int64())])
 
     def stream(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         shingler = Shingler()
-        for group in _groups(batches, GROUP):
-            node, side, now = (group.column(c).to_numpy().copy() for c in ("node", "side", "component"))
-            sets = [shingler.set_of(t) for t in texts_of(group)]
-            size = np.array([len(s) for s in sets])
-            flat, owner = np.concatenate(sets), np.repeat(np.arange(len(sets)), size)
-            order = np.argsort(flat, kind="stable")
-            flat, owner = flat[order], owner[order]
+        for group in _groups(batches, (*GROUP, "streamed")):
+            names, components = group.column("node").to_numpy(), group.column("component").to_numpy()
+            if not group.column("streamed")[0].as_py():
+                node, now, joined = names, components.copy(), {}
+                sets = [shingler.set_of(t) for t in texts_of(group)]
+                size = np.array([len(s) for s in sets])
+                flat, owner = np.concatenate(sets), np.repeat(np.arange(len(sets), dtype=np.int32), size)
+                order = np.argsort(flat, kind="stable")
+                flat, owner = flat[order], owner[order]
+                tested = [(n, c, s) for n, c, s, x in zip(names, components, sets, group.column("x").to_pylist(), strict=True) if x]
+                del sets, order
+            else:
+                tested = ((n, c, shingler.set_of(t)) for n, c, t in zip(names, components, texts_of(group), strict=True))
             a, b = [], []
-            for x in np.flatnonzero(side > 0):
-                low, high = np.searchsorted(flat, sets[x], "left"), np.searchsorted(flat, sets[x], "right")
+            for name, component, s in tested:
+                mine = joined.get(component, component)
+                low, high = np.searchsorted(flat, s, "left"), np.searchsorted(flat, s, "right")
                 n = high - low
                 at = np.repeat(low - np.concatenate([[0], np.cumsum(n)[:-1]]), n) + np.arange(n.sum())
-                common = np.bincount(owner[at], minlength=len(sets))
-                for y in np.flatnonzero((100 * common >= percent * (size + size[x] - common)) & (now != now[x]) & (side != 1)):
-                    if now[y] != now[x]:
-                        a.append(int(min(node[x], node[y])))
-                        b.append(int(max(node[x], node[y])))
-                        now[now == now[y]] = now[x]
+                common = np.bincount(owner[at], minlength=len(node))
+                for y in np.flatnonzero((100 * common >= percent * (size + len(s) - common)) & (now != mine)):
+                    if (other := now[y]) != mine:
+                        a.append(int(min(name, node[y])))
+                        b.append(int(max(name, node[y])))
+                        now[now == other] = mine
+                        joined = {k: mine if v == other else v for k, v in joined.items()} | {other: mine}
             yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], schema=schema)
 
     return rows.mapInArrow(stream, "a long, b long")
@@ -463,10 +475,10 @@ def cross_links(again: DataFrame, components: DataFrame, docs: DataFrame, nodes:
     """Confirmed links between components, of nodes that share a bucket (`again`, of `mixed`); written once."""
     rows = mixed(half_members(nodes, saved(again.select("node").distinct())), components, 2)
     signs = nodes.select("node", "n_shingles", "mins", "sketch")
-    dealt = blocks_of(rows).join(signs, "node").repartition(*GROUP).sortWithinPartitions(*GROUP, "side", "node")
+    dealt = blocks_of(rows).join(signs, "node").repartition(*GROUP).sortWithinPartitions(*GROUP, "streamed", "node")
     chosen = saved(_cross_members(dealt, percent))
     texts = texts_for(docs, saved(nodes.select("node", "doc_id", "text_hash").join(small(chosen.select("node").distinct()), "node", "left_semi")))
-    full = chosen.join(texts, "node").repartition(*GROUP).sortWithinPartitions(*GROUP, "side", "node")
+    full = chosen.join(texts, "node").repartition(*GROUP).sortWithinPartitions(*GROUP, "streamed", "node")
     links = saved(_cross_links(full, percent))
     released(rows, chosen, texts)
     return links

@@ -92,6 +92,15 @@ def test_every_mixed_bucket_is_compared(many_blocks):
     assert found(many_blocks.createDataFrame(ring, "doc_id long, text string")) == components(ring)
 
 
+def test_rows_of_the_exact_round_do_not_follow_the_pairs(spark):
+    """1,500 members of one bucket, a third of them outside its largest component: each travels a few times only."""
+    rows = spark.range(1500).select(F.lit(7).cast("long").alias("key"), F.col("id").alias("node"), F.when(F.col("id") < 1000, 0).otherwise(F.col("id")).alias("component"), F.lit(1500).cast("long").alias("held"), F.lit(500).cast("long").alias("u"), F.lit(0).cast("long").alias("top"))
+    blocks = near_dup.blocks_of(rows).groupBy("xb", "yb").agg(F.count_if(F.col("streamed") == 0).alias("n_held"), F.collect_set(F.when(F.col("x") == 1, F.col("node"))).alias("xs"), F.collect_set(F.when(F.col("streamed") == 0, F.col("node"))).alias("ys")).collect()
+    assert sum(len(b.ys) + len(b.xs) for b in blocks) <= 3_000
+    assert len({(x, y) for b in blocks for x in b.xs for y in b.ys}) == 500 * 1500
+    assert max(b.n_held for b in blocks) < 2 * near_dup.BLOCK
+
+
 def test_rows_of_one_id_are_one_document(spark):
     a, b = " ".join(f"a{k}" for k in range(40)), " ".join(f"b{k}" for k in range(40))
     texts = [(1, a), (5, a), (5, b), (9, b), (9, b), (12, "alone here"), (12, ""), (14, None)]

@@ -70,3 +70,10 @@ def test_similarity_hashes_of_long_blocks(spark):
         want = sum(1 << b for b in range(64) if 2 * sum(h >> b & 1 for h in hs) > len(hs))
         assert got[k] & (1 << 64) - 1 == want
     assert got[3] == B.simhash_of("abcdefghijkl" * 4_000)
+
+
+def test_recursion_reads_a_table(spark, duck, sf_dir):
+    equals_oracle(spark, duck, sf_dir, "q_recursive")
+    rows = queries.QUERIES["q_recursive"](spark, sf_dir)
+    assert "lineitem.parquet" in " ".join(rows.inputFiles())
+    assert max(r.lines for r in rows.collect()) == spark.read.parquet(f"{sf_dir}/lineitem.parquet").count()

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from pagestream import queries, queries_relational
 from pagestream.operators import blocks as B
-from pagestream.operators import relops
+from pagestream.operators import metrics, relops
 from test_oracles import duck
 from test_oracles import test_query_equals_oracle as equals_oracle
 
@@ -77,3 +77,10 @@ def test_recursion_reads_a_table(spark, duck, sf_dir):
     rows = queries.QUERIES["q_recursive"](spark, sf_dir)
     assert "lineitem.parquet" in " ".join(rows.inputFiles())
     assert max(r.lines for r in rows.collect()) == spark.read.parquet(f"{sf_dir}/lineitem.parquet").count()
+
+
+def test_common_bags_need_no_row_for_a_word(spark):
+    gold = spark.createDataFrame([(1, "a b b c"), (2, "x"), (3, "")], "page_id long, gold string")
+    out = metrics.score_bags(spark.createDataFrame([(1, "b a b b d"), (3, "")], "page_id long, text string"), gold)
+    assert {r.page_id: (r.n_gold, r.n_out, r.common) for r in out.collect()} == {1: (4, 5, 3), 2: (1, 0, 0), 3: (0, 0, 0)}
+    assert "Generate explode" not in out._jdf.queryExecution().executedPlan().toString()

@@ -64,21 +64,28 @@ def _words(cuts: Cuts) -> Column:
 
 def tree(features: DataFrame, cuts: Cuts = Cuts()) -> DataFrame:
     """Link and text density of the block and its neighbours in a fixed decision tree."""
-    return features.select("page_id", "block_no", "text", _tree(cuts).alias("is_content"))
+    return with_tree(features, cuts).select("page_id", "block_no", "text", "is_content")
+
+
+def with_tree(features: DataFrame, cuts: Cuts = Cuts(), name: str = "is_content") -> DataFrame:
+    """Features with the decisions of `tree` as the column `name`."""
+    return features.withColumn(name, _tree(cuts))
 
 
 def word_counts(features: DataFrame, cuts: Cuts = Cuts()) -> DataFrame:
     """Word counts of the block and its neighbours."""
-    return features.select("page_id", "block_no", "text", _words(cuts).alias("is_content"))
+    return with_word_counts(features, cuts).select("page_id", "block_no", "text", "is_content")
 
 
-def news(features: DataFrame, titles: DataFrame, cuts: Cuts = Cuts(), markers: tuple[str, ...] = END_MARKERS) -> DataFrame:
-    """Word counts, without title blocks and what follows an end marker; then the runs of content with most words.
+def with_word_counts(features: DataFrame, cuts: Cuts = Cuts(), name: str = "is_content") -> DataFrame:
+    """Features with the decisions of `word_counts` as the column `name`."""
+    return features.withColumn(name, _words(cuts))
 
-    Runs are separated by more than one other block. `titles` has page_id and title.
-    """
+
+def with_news(rows: DataFrame, cuts: Cuts = Cuts(), markers: tuple[str, ...] = END_MARKERS, name: str = "is_content") -> DataFrame:
+    """Features that have `title`, with the decisions of `news` as the column `name`."""
     page = Window.partitionBy("page_id").orderBy("block_no")
-    rows = features.withColumn("said", _words(cuts)).join(titles, "page_id", "left")
+    rows = rows.withColumn("said", _words(cuts))
     marker = F.lower(F.trim("text")).rlike("^(" + "|".join(markers) + ")")
     ended = F.max(F.when(marker, 1).otherwise(0)).over(page)
     rows = rows.withColumn("said", F.col("said") & (ended == 0) & ~F.coalesce(F.col("text") == F.col("title"), F.lit(False)))
@@ -89,24 +96,42 @@ def news(features: DataFrame, titles: DataFrame, cuts: Cuts = Cuts(), markers: t
     size = F.sum(F.when(F.col("said"), F.col("words")).otherwise(0)).over(Window.partitionBy("page_id", "run"))
     rows = rows.withColumn("size", size)
     best = F.max("size").over(Window.partitionBy("page_id"))
-    return rows.select("page_id", "block_no", "text", (F.col("said") & (F.col("size") >= cuts.region_share * best)).alias("is_content"))
+    return rows.withColumn(name, F.col("said") & (F.col("size") >= cuts.region_share * best)).drop("said", "starts", "run", "size")
+
+
+def news(features: DataFrame, titles: DataFrame, cuts: Cuts = Cuts(), markers: tuple[str, ...] = END_MARKERS) -> DataFrame:
+    """Word counts, without title blocks and what follows an end marker; then the runs of content with most words.
+
+    Runs are separated by more than one other block. `titles` has page_id and title.
+    """
+    return with_news(features.join(titles, "page_id", "left"), cuts, markers).select("page_id", "block_no", "text", "is_content")
+
+
+def up_to_sentence(text: Column) -> Column:
+    """The text up to its last sentence's end, empty if there is none."""
+    return F.regexp_replace(F.regexp_extract(text, "(?s)^(.*[.!?…])", 1), "\\s+$", "")
 
 
 def sentences(features: DataFrame, titles: DataFrame, cuts: Cuts = Cuts()) -> DataFrame:
     """News, cut down to text that ends like a sentence; blocks without any vanish."""
-    whole = F.regexp_replace(F.regexp_extract("text", "(?s)^(.*[.!?…])", 1), "\\s+$", "")
+    whole = up_to_sentence(F.col("text"))
     return news(features, titles, cuts).select("page_id", "block_no", whole.alias("text"), (F.col("is_content") & (whole != "")).alias("is_content"))
 
 
-def largest(features: DataFrame, cuts: Cuts = Cuts()) -> DataFrame:
-    """The one run of adjacent content blocks with most words, the earliest of equals."""
+def with_largest(features: DataFrame, cuts: Cuts = Cuts(), name: str = "is_content") -> DataFrame:
+    """Features with the decisions of `largest` as the column `name`."""
     page = Window.partitionBy("page_id").orderBy("block_no")
     rows = features.withColumn("said", _words(cuts))
     before = F.lag("said", 1, False).over(page)
     rows = rows.withColumn("starts", (F.col("said") & ~before).cast("int")).withColumn("run", F.sum("starts").over(page))
     rows = rows.withColumn("size", F.sum(F.when(F.col("said"), F.col("words")).otherwise(0)).over(Window.partitionBy("page_id", "run")))
     best = F.max(F.when(F.col("said"), F.struct("size", (-F.col("run")).alias("first")))).over(Window.partitionBy("page_id"))
-    return rows.select("page_id", "block_no", "text", (F.col("said") & F.coalesce(-F.col("run") == best.getField("first"), F.lit(False))).alias("is_content"))
+    return rows.withColumn(name, F.col("said") & F.coalesce(-F.col("run") == best.getField("first"), F.lit(False))).drop("said", "starts", "run", "size")
+
+
+def largest(features: DataFrame, cuts: Cuts = Cuts()) -> DataFrame:
+    """The one run of adjacent content blocks with most words, the earliest of equals."""
+    return with_largest(features, cuts).select("page_id", "block_no", "text", "is_content")
 
 
 def titles_of(pages: DataFrame) -> DataFrame:

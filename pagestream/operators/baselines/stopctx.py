@@ -2,12 +2,16 @@
 
 from __future__ import annotations
 
+from collections import Counter, defaultdict
+from collections.abc import Iterator
 from dataclasses import dataclass
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from pagestream.functions import html as H
+from pagestream.session import prepare
 
 
 @dataclass(frozen=True)
@@ -21,8 +25,18 @@ class Cuts:
 
 def stop_lists(documents: DataFrame, k: int = 100) -> DataFrame:
     """lang, token: the k most frequent tokens per language; at most k rows a language."""
-    tokens = documents.select("lang", F.explode(H.words(F.lower(F.coalesce("text", F.lit(""))))).alias("token"))
-    counted = tokens.groupBy("lang", "token").agg(F.count("*").alias("n"))
+    prepare(documents.sparkSession)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            found: dict[str | None, Counter] = defaultdict(Counter)
+            for lang, text in zip(batch.column("lang").to_pylist(), batch.column("text").to_pylist(), strict=True):
+                found[lang].update(text.encode().split())  # the white space of bytes is that of `html.words`
+            rows = [(lang, token.decode(), n) for lang, tokens in found.items() for token, n in tokens.items()]
+            yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], type=t) for k, t in enumerate((pa.string(), pa.string(), pa.int64()))], names=["lang", "token", "n"])
+
+    lowered = documents.select("lang", F.lower(F.coalesce("text", F.lit(""))).alias("text"))
+    counted = lowered.mapInArrow(run, "lang string, token string, n long").groupBy("lang", "token").agg(F.sum("n").alias("n"))
     rank = F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "token"))
     return counted.withColumn("r", rank).where(F.col("r") <= k).select("lang", "token")
 
@@ -50,6 +64,11 @@ def context_free(shared: DataFrame, cuts: Cuts = Cuts()) -> DataFrame:
 
 def stopctx(shared: DataFrame, cuts: Cuts = Cuts()) -> DataFrame:
     """Decisions after the context pass; page borders count as bad."""
+    return with_context(shared, cuts).select("page_id", "block_no", "text", "is_content")
+
+
+def with_context(shared: DataFrame, cuts: Cuts = Cuts(), name: str = "is_content") -> DataFrame:
+    """`shared` with the decisions of `stopctx` as the column `name`."""
     # either way the frame only grows: what follows a block is what precedes it in the reverse order
     back = Window.partitionBy("page_id").orderBy("block_no").rowsBetween(Window.unboundedPreceding, -1)
     ahead = Window.partitionBy("page_id").orderBy(F.desc("block_no")).rowsBetween(Window.unboundedPreceding, -1)
@@ -69,4 +88,4 @@ def stopctx(shared: DataFrame, cuts: Cuts = Cuts()) -> DataFrame:
     rows = rows.withColumn("kind2", second)
     rows = rows.withColumns({"b": nearest("kind2", back), "a": nearest("kind2", ahead)})
     final = F.when(F.col("kind2") != "near", F.col("kind2") == "good").otherwise((F.col("a") == "good") | (F.col("b") == "good"))
-    return rows.select("page_id", "block_no", "text", final.alias("is_content"))
+    return rows.withColumn(name, final).drop("kind", "kind2", "a", "b", "na", "nb")

@@ -7,6 +7,7 @@ from functools import reduce
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from pagestream.functions import html as H
 from pagestream.functions import urls as U
 from pagestream.operators import blocks as B
 from pagestream.operators import classify as C
@@ -21,6 +22,8 @@ from pagestream.storage import saved, scratch
 
 #: Grids of N: as published, and scaled to the given tables.
 GRID, SMALL_GRID = tuple(range(100, 1001, 100)), tuple(range(5, 51, 5))
+#: The language in a page's address.
+LANG = "/(en|de|fr|es)/[0-9]"
 
 
 def stream(spark: SparkSession, sf_dir: str, labels: int = 2) -> DataFrame:
@@ -65,6 +68,7 @@ def ngram_texts(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(text, clean): prose of documents that no page shows, and template of the first pages."""
     cut = split_at(spark, sf_dir)
     shown = load(spark, sf_dir, "pages").select(streams.doc_id_of(F.col("url")).alias("doc_id"))
+    shown = streams.small(shown, shown.count())
     clean = load(spark, sf_dir, "documents").join(shown, "doc_id", "left_anti").select("text", F.lit(True).alias("clean"))
     early = load(spark, sf_dir, "pages").where(F.col("page_id") < cut)
     html = F.regexp_replace("html", "(?is)<article>.*</article>", "")
@@ -74,30 +78,42 @@ def ngram_texts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def page_langs(spark: SparkSession, sf_dir: str) -> DataFrame:
     """page_id, lang from the address."""
-    return load(spark, sf_dir, "pages").select("page_id", F.regexp_extract("url", "/(en|de|fr|es)/[0-9]", 1).alias("lang"))
+    return load(spark, sf_dir, "pages").select("page_id", F.regexp_extract("url", LANG, 1).alias("lang"))
 
 
-def baseline_texts(spark: SparkSession, sf_dir: str, pages: DataFrame) -> dict[str, DataFrame]:
-    """Extracted texts (page_id, text) of the control and the ten comparison extractors."""
-    prepare(spark)
-    pages = pages.select("page_id", "url", "html")
-    features, titles = saved(block_features(pages)), shallow.titles_of(pages)
-    blocks = features.select("page_id", "block_no", "text")
-    shared = stopctx.stop_share(features, page_langs(spark, sf_dir), stopctx.stop_lists(load(spark, sf_dir, "documents")))
-    texts, nodes = ngram_texts(spark, sf_dir), B.dom_nodes(pages)
-    decisions = {
-        "keep_all": shallow.keep_all(features),
-        "shallow_tree": shallow.tree(features),
-        "shallow_news": shallow.news(features, titles),
-        "shallow_sentences": shallow.sentences(features, titles),
-        "shallow_largest": shallow.largest(features),
-        "shallow_words": shallow.word_counts(features),
-        "stopctx": stopctx.stopctx(shared),
-        "ngram_lex": ngram.ngram_score(blocks, ngram.train_ngrams(texts)),
-        "ngram_nonlex": ngram.ngram_score(blocks, ngram.train_ngrams(texts, lexical=False), lexical=False),
-    }
-    out = {k: C.extract_text(v).select("page_id", "text") for k, v in decisions.items()}
-    return out | {v.name: domscore.domscore(nodes, v) for v in (domscore.A, domscore.B)}
+#: The control and the extractors that decide on blocks, and those that score document trees.
+ON_BLOCKS = ("keep_all", "shallow_tree", "shallow_news", "shallow_largest", "shallow_words", "stopctx", "ngram_lex", "ngram_nonlex")
+SENTENCES, ON_TREES = "shallow_sentences", (domscore.A, domscore.B)
+BASELINES = (*ON_BLOCKS, SENTENCES, *(v.name for v in ON_TREES))
+
+
+def baseline_blocks(spark: SparkSession, sf_dir: str, pages: DataFrame) -> DataFrame:
+    """page_id, blocks, kept, cut: block texts of pages, a set of bits for each, and texts cut to sentences.
+
+    Bit k of a block says that extractor k of `ON_BLOCKS` keeps it. Features are dealt by page once for all of them.
+    """
+    texts = ngram_texts(spark, sf_dir)
+    counted = saved(ngram.count_grams(texts))
+    models = {True: saved(ngram.model_of(counted)), False: saved(ngram.model_of(ngram.shaped(counted)))}
+    features = block_features(pages)
+    for lexical, model in models.items():
+        features = ngram.with_ngrams(features, model, lexical, name="ngram_lex" if lexical else "ngram_nonlex")
+    lang = F.regexp_extract("url", LANG, 1).alias("lang")
+    about = pages.select("page_id", H.title_of(F.col("html")).alias("title"), lang)
+    rows = dealt(saved(features))
+    rows = stopctx.stop_share(rows, about, stopctx.stop_lists(load(spark, sf_dir, "documents")))
+    rows = shallow.with_word_counts(shallow.with_tree(rows, name="shallow_tree"), name="shallow_words").withColumn("keep_all", F.lit(True))
+    rows = shallow.with_largest(shallow.with_news(rows, name="shallow_news"), name="shallow_largest")
+    rows = stopctx.with_context(rows, name="stopctx")
+    bits = sum((F.when(F.col(k), 1 << i).otherwise(0) for i, k in enumerate(ON_BLOCKS)), F.lit(0))
+    cut = F.when(F.col("shallow_news"), shallow.up_to_sentence(F.col("text")))
+    of_page = rows.groupBy("page_id").agg(F.sort_array(F.collect_list(F.struct("block_no", "text", bits.alias("kept"), cut.alias("cut")))).alias("b"))
+    return of_page.select("page_id", F.col("b.text").alias("blocks"), F.col("b.kept").alias("kept"), F.col("b.cut").alias("cut"))
+
+
+def dealt(rows: DataFrame) -> DataFrame:
+    """`rows` dealt by page to all shuffle partitions, also if few bytes are to cost much time."""
+    return rows.repartition(int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions")), "page_id")
 
 
 #: The rules compared, with N scaled to the given tables, and with the published N.
@@ -120,13 +136,22 @@ def compare(spark: SparkSession, sf_dir: str, labels: int = 2, rules: tuple[C.Ru
     if rules is None:
         rules = tuning.tuned_rules(tuned(spark, sf_dir, labels=labels))
     cut = split_at(spark, sf_dir)
+    prepare(spark)
     with scratch(spark) as keep:
         pages = saved(stream(spark, sf_dir, labels))  # unique pages serve every method
         test = pages.where(F.col("seq") >= cut)
-        gold = gold_of(spark, sf_dir, test, unique_only=unique_only)
-        others = baseline_texts(spark, sf_dir, test)
-        others = {k: others[k] for k in (baselines or others)}
-        return keep(saved(scored_methods(rule_texts(pages if warm else test, rules) | others, gold, bags)))
+        gold = saved(gold_of(spark, sf_dir, test, unique_only=unique_only))
+        asked = gold.select("page_id").distinct()
+        shown = saved(test.join(asked, "page_id", "left_semi").select("page_id", "url", "html"))  # extractors look at one page at a time
+        rows = dealt(gold).join(C.kept_bits(pages if warm else test, rules, asked), "page_id", "left").join(baseline_blocks(spark, sf_dir, shown), "page_id", "left")
+        groups = [("texts", "bits", tuple(r.name for r in rules)), ("blocks", "kept", ON_BLOCKS), ("cut", None, (SENTENCES,))]
+        trees = [v for v in ON_TREES if v.name in (baselines or BASELINES)]
+        nodes = saved(B.dom_nodes(shown)) if trees else None
+        for v in trees:
+            rows = rows.join(domscore.domscore(nodes, v).select("page_id", F.array("text").alias(v.name)), "page_id", "left")
+            groups.append((v.name, None, (v.name,)))
+        scores = metrics.score_pages(rows, groups, bags)
+        return keep(saved(scores.where(F.col("method").isin(*(r.name for r in rules), *(baselines or BASELINES)))))
 
 
 def scored_methods(texts: dict[str, DataFrame], gold: DataFrame, bags: bool = False) -> DataFrame:
@@ -206,8 +231,6 @@ def wrappers() -> dict[str, str]:
 
 def hosted_blocks(pages: DataFrame) -> DataFrame:
     """Parsed blocks with host, tag path and hash, for the template detectors."""
-    from pagestream.functions import html as H
-
     hosts = pagekeys.with_domain(pages.select("page_id", "url")).select("page_id", "host")
     return B.parse_blocks(pages).withColumn("h", H.block_hash(F.col("text"))).join(hosts, "page_id")
 

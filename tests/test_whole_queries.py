@@ -9,8 +9,14 @@ import pytest
 from pyspark.sql import functions as F
 
 from pagestream import queries, queries_relational
+from pagestream.functions import lcs as L
 from pagestream.operators import blocks as B
+from pagestream.operators import classify as C
 from pagestream.operators import metrics, relops
+from pagestream.operators.baselines import domscore, ngram, stopctx
+from pagestream.plans import workloads
+from pagestream.sources.tables import load
+from pagestream.storage import saved
 from test_oracles import duck
 from test_oracles import test_query_equals_oracle as equals_oracle
 
@@ -84,3 +90,64 @@ def test_common_bags_need_no_row_for_a_word(spark):
     out = metrics.score_bags(spark.createDataFrame([(1, "b a b b d"), (3, "")], "page_id long, text string"), gold)
     assert {r.page_id: (r.n_gold, r.n_out, r.common) for r in out.collect()} == {1: (4, 5, 3), 2: (1, 0, 0), 3: (0, 0, 0)}
     assert "Generate explode" not in out._jdf.queryExecution().executedPlan().toString()
+
+
+def test_counts_and_scores_need_no_row_for_a_gram_or_word(spark, sf_dir):
+    """Training texts become no rows of grams or words, and model and decisions are those of the exploded form."""
+    texts = spark.createDataFrame([("ab  cd", True), ("xx", False), (None, False), ("Ünd 12.", False), ("ab cd😀e", False)], "text string, clean boolean")
+    for lexical in (True, False):
+        model = ngram.train_ngrams(texts, lexical=lexical)
+        assert "Generate explode" not in model._jdf.queryExecution().executedPlan().toString()
+        rows = texts.select("clean", F.explode(ngram.grams(ngram.prepared(F.col("text"), lexical))).alias("gram")).where("gram not like '?%'")
+        plain = rows.groupBy("gram").agg(F.count_if("clean").alias("c"), F.count_if(~F.col("clean")).alias("d"))
+        counted = ngram.count_grams(texts, lexical=lexical)
+        assert sorted(counted.collect()) == sorted(plain.collect())
+        if lexical:
+            assert sorted(ngram.shaped(counted).collect()) == sorted(ngram.count_grams(texts, lexical=False).collect())
+        blocks = spark.createDataFrame([(1, 0, "ab cd"), (1, 1, "Und 34."), (2, 0, "x"), (2, 1, "qqqq"), (2, 2, "")], "page_id long, block_no int, text string")
+        want = {(r.page_id, r.block_no): r.is_content for r in ngram.ngram_score(blocks, model, lexical=lexical).collect()}
+        for held in (0, ngram.HELD):
+            got = ngram.with_ngrams(blocks, model, lexical, held=held)
+            assert {(r.page_id, r.block_no): r.is_content for r in got.collect()} == want
+    assert "Generate explode" not in stopctx.stop_lists(load(spark, sf_dir, "documents"))._jdf.queryExecution().executedPlan().toString()
+
+
+def test_tree_scores_do_not_depend_on_where_nodes_come_from(spark):
+    """Groups over a union stay whole when its parts are dealt unlike by adaptive plans."""
+    pages = saved(load(spark, "/root/testdata/sf0.01", "pages").limit(60))
+    nodes = B.dom_nodes(pages)
+    assert sorted(domscore.domscore(saved(nodes)).collect()) == sorted(domscore.domscore(nodes).collect())
+
+
+def test_pages_are_scored_within_their_rows(spark):
+    """Texts of a page are not repeated for each output, and scores are those of the plain form."""
+    rows = [(1, "a b c", ["x y", "a b", "c"], [0, 1, 3], ["a"]), (2, "", [], [], None), (3, None, ["z", None], [2, None], ["", None])]
+    pages = spark.createDataFrame(rows, "page_id long, gold string, texts array<string>, bits array<int>, more array<string>")
+    groups = [("texts", "bits", ("p", "q")), ("more", None, ("r",))]
+    got = metrics.score_pages(pages, groups)
+    plan = got._jdf.queryExecution().executedPlan().toString()
+    assert all("gold#" not in line and "texts#" not in line for line in plan.splitlines() if "Generate posexplode" in line)
+    gold = pages.select("page_id", "gold")
+    outputs = {"p": [(1, "a b\nc"), (2, "")], "q": [(1, "c"), (3, "z")], "r": [(1, "a"), (3, "")]}
+    columns = ["page_id", "n_gold", "n_out", "common", "recall", "precision", "f1"]
+    for name, texts in outputs.items():
+        plain = metrics.score(spark.createDataFrame(texts, "page_id long, text string"), gold)
+        assert sorted(got.where(F.col("method") == name).select(columns).collect()) == sorted(plain.select(columns).collect())
+
+
+def test_subsequences_are_found_in_one_pass():
+    page = [f"w{k}" for k in range(60_000)]
+    assert L.lcs_len(page[::2], ["nav", *page, "end"]) == 30_000
+    assert L.lcs_len([*page[::2], "own"], ["nav", *page[::3]]) == 10_000
+
+
+def test_many_rules_at_once_equal_the_plain_sweep(spark):
+    """Bits of kept blocks for some pages, of all rules, are the decisions of the sweep over all pages."""
+    pages = saved(workloads.stream(spark, "/root/testdata/sf0.01"))
+    rules = (*workloads.RULES, C.ROOT_ONLY, C.Rule("never", c_max=0))
+    got = C.kept_bits(pages, rules, pages.where("page_id % 3 = 0").select("page_id")).select("page_id", F.posexplode("bits").alias("block_no", "bits"))
+    want = C.sweep(pages, list(rules)).where("page_id % 3 = 0")
+    name = F.create_map(*(F.lit(x) for k, r in enumerate(rules) for x in (r.name, k)))
+    both = want.join(got, ["page_id", "block_no"], "full")
+    assert both.where(~F.col("is_content").eqNullSafe(F.getbit("bits", name[F.col("rule")]) == 1)).count() == 0
+    assert both.select("page_id").distinct().count() == 84 == got.select("page_id").distinct().count()

@@ -86,6 +86,24 @@ def test_bpe_equals_the_library(codecs):
         assert own.decode(ids) == text.encode()
 
 
+def test_merges_equal_plain_ones_and_few_pairs_wait(codecs, monkeypatch):
+    """Only pairs that come before both neighbours wait, so most pieces push no entry twice and leave the queue empty."""
+    own, rng = codecs[0], random.Random(5)
+    pushed = []
+    monkeypatch.setattr(bpe, "heappush", lambda bucket, i: (pushed.append(i), bucket.append(i), bucket.sort()))
+    for _ in range(300):
+        piece = bytes(rng.choice(rng.choice([b"ab", b"etaoin srhl", "é日本".encode(), bytes(range(256))])) for _ in range(rng.randrange(1, 40)))
+        parts = [piece[k : k + 1] for k in range(len(piece))]
+        while ranked := [(own.ranks[a + b], k) for k, (a, b) in enumerate(zip(parts, parts[1:])) if a + b in own.ranks]:
+            k = min(ranked)[1]
+            parts[k : k + 2] = [parts[k] + parts[k + 1]]
+        assert own.merge(piece) == ([own.ranks[piece]] if piece in own.ranks else [own.ranks[x] for x in parts])
+    assert not own.queue.buckets and not any(own.queue.leaf) and not any(own.queue.mid)
+    pushed.clear()
+    own.merge(b"a" * 64)
+    assert len(pushed) < 64  # before, all 63 equal pairs waited in one bucket, and grown ones after them
+
+
 def test_rank_queue_pops_lowest_rank_leftmost_first():
     queue, rng = bpe.RankQueue(50_000), random.Random(1)
     items = [(rng.randrange(50_000), k) for k in range(500)] + [(7, 3), (7, 1)]

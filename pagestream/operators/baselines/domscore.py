@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -25,8 +26,8 @@ A, B = Variant("domscore_a"), Variant("domscore_b", 50, 0.25, True)
 PARAGRAPHS = ("p", "pre", "td", "blockquote")
 
 
-def domscore(nodes: DataFrame, variant: Variant = A) -> DataFrame:
-    """page_id, text: the best container with its good siblings, in document order.
+def kept_nodes(nodes: DataFrame, variant: Variant = A) -> DataFrame:
+    """page_id, node: the best container with its good siblings, and what is under them. Texts are not read.
 
     Everything happens within a page, so all joins and windows share one distribution by page_id.
     """
@@ -52,7 +53,7 @@ def domscore(nodes: DataFrame, variant: Variant = A) -> DataFrame:
     strong = F.col("score") >= F.greatest(F.lit(10.0), variant.sibling * F.col("best"))
     prose = (F.col("tag") == "p") & (F.coalesce("ld", F.lit(0.0)) < 0.25) & (F.col("chars") > 80)
     kept = siblings.where((F.col("node") == F.col("top")) | strong | prose).select("page_id", "node")
-    # text of the kept nodes and of all their descendants, which follow them up to `last`; kept nodes are siblings
+    # the kept nodes and all their descendants, which follow them up to `last`; kept nodes are siblings
     tops = nodes.join(kept, ["page_id", "node"], "left_semi").select("page_id", F.col("node").alias("from"), F.col("last").alias("to"))
     under = nodes.join(tops, "page_id").where((F.col("node") > F.col("from")) & (F.col("node") <= F.col("to")))
     below = under.select("page_id", "node")
@@ -61,7 +62,19 @@ def domscore(nodes: DataFrame, variant: Variant = A) -> DataFrame:
         lists = F.col("tag").isin("ul", "ol", "form", "table", "li")
         cut = under.where(lists & (dense | (F.col("commas") < 10))).select(F.col("page_id").alias("_page"), F.col("node").alias("_from"), F.col("last").alias("_to"))
         below = below.join(cut, (F.col("page_id") == F.col("_page")) & (F.col("node") >= F.col("_from")) & (F.col("node") <= F.col("_to")), "left_anti")
-    inside = kept.unionByName(below)
-    texts = nodes.join(inside.distinct(), ["page_id", "node"], "left_semi").where("text <> ''")
+    return kept.unionByName(below).distinct()
+
+
+def kept_bits(nodes: DataFrame, variants: list[Variant]) -> DataFrame:
+    """page_id, trees: a map from nodes to a set of bits, of which bit k says that variant k keeps the node."""
+    kept = [kept_nodes(nodes, v).withColumn("bit", F.lit(1 << k)) for k, v in enumerate(variants)]
+    of_node = reduce(DataFrame.unionByName, kept).groupBy("page_id", "node").agg(F.bit_or("bit").alias("bits"))
+    return of_node.groupBy("page_id").agg(F.map_from_entries(F.collect_list(F.struct("node", "bits"))).alias("trees"))
+
+
+def domscore(nodes: DataFrame, variant: Variant = A) -> DataFrame:
+    """page_id, text: the text of the kept nodes, in document order."""
+    nodes = nodes.repartition("page_id")
+    texts = nodes.join(kept_nodes(nodes, variant), ["page_id", "node"], "left_semi").where("text <> ''")
     out = texts.groupBy("page_id").agg(F.sort_array(F.collect_list(F.struct("node", "text"))).alias("t"))
     return out.select("page_id", F.array_join(F.transform("t", lambda x: x["text"]), "\n").alias("text"))

@@ -82,13 +82,18 @@ def with_word_counts(features: DataFrame, cuts: Cuts = Cuts(), name: str = "is_c
     return features.withColumn(name, _words(cuts))
 
 
-def with_news(rows: DataFrame, cuts: Cuts = Cuts(), markers: tuple[str, ...] = END_MARKERS, name: str = "is_content") -> DataFrame:
-    """Features that have `title`, with the decisions of `news` as the column `name`."""
+def with_marks(rows: DataFrame, markers: tuple[str, ...] = END_MARKERS) -> DataFrame:
+    """Features that have `title`, with what `with_news` asks of a text: whether it is an end marker or the title."""
+    marker = F.lower(F.trim("text")).rlike("^(" + "|".join(markers) + ")")
+    return rows.withColumns({"marker": marker, "titled": F.coalesce(F.col("text") == F.col("title"), F.lit(False))})
+
+
+def with_news(rows: DataFrame, cuts: Cuts = Cuts(), name: str = "is_content") -> DataFrame:
+    """Features of `with_marks`, with the decisions of `news` as the column `name`; texts and titles are not read."""
     page = Window.partitionBy("page_id").orderBy("block_no")
     rows = rows.withColumn("said", _words(cuts))
-    marker = F.lower(F.trim("text")).rlike("^(" + "|".join(markers) + ")")
-    ended = F.max(F.when(marker, 1).otherwise(0)).over(page)
-    rows = rows.withColumn("said", F.col("said") & (ended == 0) & ~F.coalesce(F.col("text") == F.col("title"), F.lit(False)))
+    ended = F.max(F.when(F.col("marker"), 1).otherwise(0)).over(page)
+    rows = rows.withColumn("said", F.col("said") & (ended == 0) & ~F.col("titled"))
     # a run goes on over one block that is no content
     last = F.last(F.when(F.col("said"), F.col("block_no")), ignorenulls=True).over(page.rowsBetween(Window.unboundedPreceding, -1))
     rows = rows.withColumn("starts", (F.col("said") & (last.isNull() | (F.col("block_no") - last > 2))).cast("int"))
@@ -104,7 +109,7 @@ def news(features: DataFrame, titles: DataFrame, cuts: Cuts = Cuts(), markers: t
 
     Runs are separated by more than one other block. `titles` has page_id and title.
     """
-    return with_news(features.join(titles, "page_id", "left"), cuts, markers).select("page_id", "block_no", "text", "is_content")
+    return with_news(with_marks(features.join(titles, "page_id", "left"), markers), cuts).select("page_id", "block_no", "text", "is_content")
 
 
 def up_to_sentence(text: Column) -> Column:

@@ -23,17 +23,30 @@ class Cuts:
     stop_high: float = 0.32
 
 
-def stop_lists(documents: DataFrame, k: int = 100) -> DataFrame:
-    """lang, token: the k most frequent tokens per language; at most k rows a language."""
+#: Counts that a task holds before it sends them on.
+HELD = 200_000
+
+
+def stop_lists(documents: DataFrame, k: int = 100, held: int = HELD) -> DataFrame:
+    """lang, token: the k most frequent tokens per language; at most k rows a language.
+
+    A task counts over its batches, so a token is sent once for every `held` counts, not once a batch.
+    """
     prepare(documents.sparkSession)
 
+    def told(found: dict[str | None, Counter]) -> pa.RecordBatch:
+        rows = [(lang, token.decode(), n) for lang, tokens in found.items() for token, n in tokens.items()]
+        return pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], type=t) for k, t in enumerate((pa.string(), pa.string(), pa.int64()))], names=["lang", "token", "n"])
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        found: dict[str | None, Counter] = defaultdict(Counter)
         for batch in batches:
-            found: dict[str | None, Counter] = defaultdict(Counter)
             for lang, text in zip(batch.column("lang").to_pylist(), batch.column("text").to_pylist(), strict=True):
                 found[lang].update(text.encode().split())  # the white space of bytes is that of `html.words`
-            rows = [(lang, token.decode(), n) for lang, tokens in found.items() for token, n in tokens.items()]
-            yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], type=t) for k, t in enumerate((pa.string(), pa.string(), pa.int64()))], names=["lang", "token", "n"])
+            if sum(map(len, found.values())) > held:
+                yield told(found)
+                found.clear()
+        yield told(found)
 
     lowered = documents.select("lang", F.lower(F.coalesce("text", F.lit(""))).alias("text"))
     counted = lowered.mapInArrow(run, "lang string, token string, n long").groupBy("lang", "token").agg(F.sum("n").alias("n"))
@@ -41,19 +54,20 @@ def stop_lists(documents: DataFrame, k: int = 100) -> DataFrame:
     return counted.withColumn("r", rank).where(F.col("r") <= k).select("lang", "token")
 
 
-def stop_share(features: DataFrame, langs: DataFrame, stops: DataFrame) -> DataFrame:
-    """Features with `stop_share`, the part of a block's words on its page's list. `langs`: page_id, lang."""
+def stop_share(features: DataFrame, langs: DataFrame | None, stops: DataFrame) -> DataFrame:
+    """Features with `stop_share`, the part of a block's words on its page's list. `langs`: page_id, lang; or features bring `lang`."""
     lists = stops.groupBy("lang").agg(F.collect_set("token").alias("stops"))
-    rows = features.join(langs, "page_id", "left").join(F.broadcast(lists), "lang", "left")
+    rows = (features if langs is None else features.join(langs, "page_id", "left")).join(F.broadcast(lists), "lang", "left")
     hits = F.size(F.filter(H.words(F.lower("text")), lambda w: F.array_contains("stops", w)))
     return rows.withColumn("stop_share", F.coalesce(F.try_divide(hits, F.col("words")), F.lit(0.0))).drop("stops", "lang")
 
 
 def context_free(shared: DataFrame, cuts: Cuts = Cuts()) -> DataFrame:
-    """`shared` with `kind`: good, near, short or bad."""
+    """`shared` with `kind`: good, near, short or bad. `rights`, if there is one, stands for the text."""
     ld, s = F.col("link_density"), F.col("stop_share")
+    rights = F.col("rights") if "rights" in shared.columns else F.col("text").contains("©")
     kind = (
-        F.when((ld > cuts.link) | F.col("text").contains("©"), "bad")
+        F.when((ld > cuts.link) | rights, "bad")
         .when(F.col("chars") < cuts.short_chars, F.when(ld > 0, "bad").otherwise("short"))
         .when(s >= cuts.stop_high, F.when(F.col("chars") > cuts.long_chars, "good").otherwise("near"))
         .when(s >= cuts.stop_low, "near")

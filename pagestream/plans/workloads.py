@@ -13,12 +13,12 @@ from pagestream.operators import blocks as B
 from pagestream.operators import classify as C
 from pagestream.operators import metrics, pagekeys, retention
 from pagestream.operators.baselines import domscore, ngram, related, shallow, stopctx
-from pagestream.operators.features import block_features
+from pagestream.operators.features import block_features, featured_texts
 from pagestream.plans import tuning
 from pagestream.session import prepare
 from pagestream.sources import streams
 from pagestream.sources.tables import load
-from pagestream.storage import saved, scratch
+from pagestream.storage import alone, brief_shuffles, saved, scratch
 
 #: Grids of N: as published, and scaled to the given tables.
 GRID, SMALL_GRID = tuple(range(100, 1001, 100)), tuple(range(5, 51, 5))
@@ -47,7 +47,7 @@ def gold_of(spark: SparkSession, sf_dir: str, pages: DataFrame, rate: float = 1.
     gold = gold.where("unique_gold") if unique_only else gold
     if rate < 1:
         gold = gold.where(F.conv(F.substring(F.md5(F.col("page_id").cast("string")), 1, 8), 16, 10).cast("long") < int(rate * 2**32))
-    return gold.join(pages.select("page_id", "domain"), "page_id")
+    return gold.join(streams.small(pages.select("page_id", "domain"), load(spark, sf_dir, "pages").count()), "page_id")
 
 
 def per_domain_curve(spark: SparkSession, sf_dir: str, labels: int = 3, rule: C.Rule = C.STRICT, bags: bool = False) -> DataFrame:
@@ -85,30 +85,36 @@ def page_langs(spark: SparkSession, sf_dir: str) -> DataFrame:
 ON_BLOCKS = ("keep_all", "shallow_tree", "shallow_news", "shallow_largest", "shallow_words", "stopctx", "ngram_lex", "ngram_nonlex")
 SENTENCES, ON_TREES = "shallow_sentences", (domscore.A, domscore.B)
 BASELINES = (*ON_BLOCKS, SENTENCES, *(v.name for v in ON_TREES))
+#: The features that the extractors of `ON_BLOCKS` compare.
+NUMBERS = ("words", "chars", "link_density", "text_density", "stop_share")
 
 
-def baseline_blocks(spark: SparkSession, sf_dir: str, pages: DataFrame) -> DataFrame:
-    """page_id, blocks, kept, cut: block texts of pages, a set of bits for each, and texts cut to sentences.
+def baseline_bits(spark: SparkSession, sf_dir: str, pages: DataFrame) -> DataFrame:
+    """page_id, kept: a set of bits for each block of `featured_texts`; bit k says that extractor k of `ON_BLOCKS` keeps it.
 
-    Bit k of a block says that extractor k of `ON_BLOCKS` keeps it. Features are dealt by page once for all of them.
+    What is asked of texts is asked where they lie; numbers alone are dealt by page, once for all extractors.
     """
     texts = ngram_texts(spark, sf_dir)
     counted = saved(ngram.count_grams(texts))
     models = {True: saved(ngram.model_of(counted)), False: saved(ngram.model_of(ngram.shaped(counted)))}
-    features = block_features(pages)
+    lang, title = F.regexp_extract("url", LANG, 1).alias("lang"), H.title_of(F.col("html")).alias("title")
+    features = block_features(pages.select("page_id", "html", lang, title), ("lang", "title"))
     for lexical, model in models.items():
         features = ngram.with_ngrams(features, model, lexical, name="ngram_lex" if lexical else "ngram_nonlex")
-    lang = F.regexp_extract("url", LANG, 1).alias("lang")
-    about = pages.select("page_id", H.title_of(F.col("html")).alias("title"), lang)
-    rows = dealt(saved(features))
-    rows = stopctx.stop_share(rows, about, stopctx.stop_lists(load(spark, sf_dir, "documents")))
+    rows = stopctx.stop_share(features, None, stopctx.stop_lists(load(spark, sf_dir, "documents")))
+    rows = shallow.with_marks(rows).withColumn("rights", F.col("text").contains("©"))
+    rows = dealt(rows.select("page_id", "block_no", *NUMBERS, "marker", "titled", "rights", "ngram_lex", "ngram_nonlex"))
     rows = shallow.with_word_counts(shallow.with_tree(rows, name="shallow_tree"), name="shallow_words").withColumn("keep_all", F.lit(True))
     rows = shallow.with_largest(shallow.with_news(rows, name="shallow_news"), name="shallow_largest")
     rows = stopctx.with_context(rows, name="stopctx")
     bits = sum((F.when(F.col(k), 1 << i).otherwise(0) for i, k in enumerate(ON_BLOCKS)), F.lit(0))
-    cut = F.when(F.col("shallow_news"), shallow.up_to_sentence(F.col("text")))
-    of_page = rows.groupBy("page_id").agg(F.sort_array(F.collect_list(F.struct("block_no", "text", bits.alias("kept"), cut.alias("cut")))).alias("b"))
-    return of_page.select("page_id", F.col("b.text").alias("blocks"), F.col("b.kept").alias("kept"), F.col("b.cut").alias("cut"))
+    of_page = rows.groupBy("page_id").agg(F.sort_array(F.collect_list(F.struct("block_no", bits.alias("kept")))).alias("b"))
+    return of_page.select("page_id", F.col("b.kept").alias("kept"))
+
+
+def hashed(pages: DataFrame) -> DataFrame:
+    """Keys of pages and the hashes of their blocks, without texts."""
+    return B.with_blocks(pages).select("page_id", "seq", "host", "domain", "page_key", "hashes")
 
 
 def dealt(rows: DataFrame) -> DataFrame:
@@ -130,6 +136,8 @@ def rule_texts(pages: DataFrame, rules: tuple[C.Rule, ...] = RULES) -> dict[str,
 def compare(spark: SparkSession, sf_dir: str, labels: int = 2, rules: tuple[C.Rule, ...] | None = RULES, warm: bool = False, unique_only: bool = False, bags: bool = False, baselines: tuple[str, ...] | None = None) -> DataFrame:
     """Scores of all rules and baselines on the test part: method, page_id, seq, f1 and the rest; written once.
 
+    Rules and extractors give sets of bits; html and gold text move once, to meet them, and texts are made again in the page's row.
+
     A cold trie sees test pages only; a warm one has seen the tuning pages too. Without `rules`, those with the
     N that is best on the tuning part are run. `baselines` names the comparison extractors, or all are run.
     """
@@ -137,20 +145,25 @@ def compare(spark: SparkSession, sf_dir: str, labels: int = 2, rules: tuple[C.Ru
         rules = tuning.tuned_rules(tuned(spark, sf_dir, labels=labels))
     cut = split_at(spark, sf_dir)
     prepare(spark)
-    with scratch(spark) as keep:
-        pages = saved(stream(spark, sf_dir, labels))  # unique pages serve every method
+    with scratch(spark) as keep, brief_shuffles(spark):
+        pages = saved(stream(spark, sf_dir, labels).select("page_id", "seq", "url", "html", "host", "domain", "page_key"), codec="zstd")  # unique pages serve every method
         test = pages.where(F.col("seq") >= cut)
-        gold = saved(gold_of(spark, sf_dir, test, unique_only=unique_only))
-        asked = gold.select("page_id").distinct()
-        shown = saved(test.join(asked, "page_id", "left_semi").select("page_id", "url", "html"))  # extractors look at one page at a time
-        rows = dealt(gold).join(C.kept_bits(pages if warm else test, rules, asked), "page_id", "left").join(baseline_blocks(spark, sf_dir, shown), "page_id", "left")
-        groups = [("texts", "bits", tuple(r.name for r in rules)), ("blocks", "kept", ON_BLOCKS), ("cut", None, (SENTENCES,))]
-        trees = [v for v in ON_TREES if v.name in (baselines or BASELINES)]
-        nodes = saved(B.dom_nodes(shown)) if trees else None
-        for v in trees:
-            rows = rows.join(domscore.domscore(nodes, v).select("page_id", F.array("text").alias(v.name)), "page_id", "left")
-            groups.append((v.name, None, (v.name,)))
-        scores = metrics.score_pages(rows, groups, bags)
+        gold = gold_of(spark, sf_dir, test, unique_only=unique_only)
+        asked = saved(gold.select("page_id").distinct(), narrow=True)
+        shown = test.join(streams.small(asked, asked.count()), "page_id", "left_semi")  # extractors look at one page at a time
+        bits = alone(spark, lambda: C.kept_bits(saved(hashed(pages if warm else test), codec="zstd"), rules, asked))
+        kept = alone(spark, lambda: baseline_bits(spark, sf_dir, shown))
+        html, groups = F.col("html"), [("texts", "bits", tuple(r.name for r in rules)), ("blocks", "kept", ON_BLOCKS), ("cut", None, (SENTENCES,))]
+        made = [H.block_texts(html).alias("texts"), "bits", featured_texts(html).alias("blocks"), "kept"]
+        news = F.lit(1 << ON_BLOCKS.index("shallow_news"))
+        derived = {"cut": F.zip_with("blocks", "kept", lambda t, k: F.when(k.bitwiseAND(news) != 0, shallow.up_to_sentence(t)))}
+        rows = dealt(gold).join(shown.select("page_id", "html"), "page_id", "left").join(bits, "page_id", "left").join(kept, "page_id", "left")
+        if trees := [v for v in ON_TREES if v.name in (baselines or BASELINES)]:
+            rows = rows.join(alone(spark, lambda: domscore.kept_bits(saved(B.dom_nodes(shown).drop("text"), codec="zstd"), trees)), "page_id", "left")
+            made += [B.node_texts(html).alias("nodes"), "trees"]
+            derived["of_node"] = F.transform("nodes", lambda _, i: F.coalesce(F.try_element_at("trees", i), F.lit(0)))
+            groups.append(("nodes", "of_node", tuple(v.name for v in trees)))
+        scores = metrics.score_pages(rows.select(*gold.columns, *made).withColumns(derived).drop("trees"), groups, bags)
         return keep(saved(scores.where(F.col("method").isin(*(r.name for r in rules), *(baselines or BASELINES)))))
 
 

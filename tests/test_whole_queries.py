@@ -3,9 +3,11 @@
 from __future__ import annotations
 
 import collections
+import time
 
 import duckdb
 import pytest
+from pyspark.sql import DataFrameWriter
 from pyspark.sql import functions as F
 
 from pagestream import queries, queries_relational
@@ -13,10 +15,11 @@ from pagestream.functions import lcs as L
 from pagestream.operators import blocks as B
 from pagestream.operators import classify as C
 from pagestream.operators import metrics, relops
-from pagestream.operators.baselines import domscore, ngram, stopctx
+from pagestream.operators.baselines import domscore, ngram, shallow, stopctx
+from pagestream.operators.features import block_features
 from pagestream.plans import workloads
 from pagestream.sources.tables import load
-from pagestream.storage import saved
+from pagestream.storage import BRIEF, saved
 from test_oracles import duck
 from test_oracles import test_query_equals_oracle as equals_oracle
 
@@ -151,3 +154,38 @@ def test_many_rules_at_once_equal_the_plain_sweep(spark):
     both = want.join(got, ["page_id", "block_no"], "full")
     assert both.where(~F.col("is_content").eqNullSafe(F.getbit("bits", name[F.col("rule")]) == 1)).count() == 0
     assert both.select("page_id").distinct().count() == 84 == got.select("page_id").distinct().count()
+
+
+def test_comparison_writes_and_keeps_texts_once(spark, monkeypatch):
+    """Only the table of pages holds texts, no shuffle file outlives its query, and scores are those of the plain extractors."""
+    sf_dir, texts, write = "/root/testdata/sf0.01", [], DataFrameWriter.parquet
+
+    def spied(self, *args, **more):
+        texts.extend(c for c in ("html", "text", "texts", "blocks", "gold", "cut") if c in self._df.columns)
+        return write(self, *args, **more)
+
+    def shuffles():
+        files = spark._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().getAllFiles()
+        return {n for k in range(files.size()) if (n := files.apply(k).getName()).startswith("shuffle_") and n.endswith(".data")}
+
+    before = shuffles()
+    with monkeypatch.context() as m:
+        m.setattr(DataFrameWriter, "parquet", spied)
+        scores = workloads.compare(spark, sf_dir, warm=True)
+    assert texts == ["html"]
+    until = time.time() + 20
+    while (left := shuffles() - before) and time.time() < until:
+        time.sleep(0.5)
+    assert not left and spark.conf.get(BRIEF) != "true"
+    test = saved(workloads.stream(spark, sf_dir).where(F.col("seq") >= workloads.split_at(spark, sf_dir)))
+    gold, nodes = saved(workloads.gold_of(spark, sf_dir, test)), saved(B.dom_nodes(test))
+    plain = {v.name: domscore.domscore(nodes, v) for v in workloads.ON_TREES}
+    plain[workloads.SENTENCES] = C.extract_text(shallow.sentences(block_features(test), shallow.titles_of(test)))
+    for name, output in plain.items():
+        columns = ["page_id", "seq", "domain", "n_gold", "n_out", "common", "f1"]
+        assert sorted(scores.where(F.col("method") == name).select(columns).collect()) == sorted(metrics.score(output, gold).select(columns).collect())
+
+
+def test_stop_lists_do_not_depend_on_what_a_task_holds(spark):
+    documents = spark.createDataFrame([("en" if k % 3 else None, " ".join(f"w{j}" for j in range(k % 17))) for k in range(300)], "lang string, text string")
+    assert sorted(stopctx.stop_lists(documents, 5, held=3).collect(), key=repr) == sorted(stopctx.stop_lists(documents, 5).collect(), key=repr)

@@ -35,8 +35,10 @@ def stop_lists(documents: DataFrame, k: int = 100, held: int = HELD) -> DataFram
     prepare(documents.sparkSession)
 
     def told(found: dict[str | None, Counter]) -> pa.RecordBatch:
-        rows = [(lang, token.decode(), n) for lang, tokens in found.items() for token, n in tokens.items()]
-        return pa.RecordBatch.from_arrays([pa.array([r[k] for r in rows], type=t) for k, t in enumerate((pa.string(), pa.string(), pa.int64()))], names=["lang", "token", "n"])
+        langs = pa.array([lang for lang, tokens in found.items() for _ in tokens], type=pa.string())
+        tokens = pa.array([token for of_lang in found.values() for token in of_lang], type=pa.binary()).cast(pa.string())
+        times = pa.array([n for of_lang in found.values() for n in of_lang.values()], type=pa.int64())
+        return pa.RecordBatch.from_arrays([langs, tokens, times], names=["lang", "token", "n"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         found: dict[str | None, Counter] = defaultdict(Counter)

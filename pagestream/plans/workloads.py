@@ -31,6 +31,16 @@ def stream(spark: SparkSession, sf_dir: str, labels: int = 2) -> DataFrame:
     return pagekeys.unique_pages(streams.page_stream(spark, sf_dir), U.Scheme(domain_labels=labels))
 
 
+def stream_once(spark: SparkSession, sf_dir: str, labels: int = 2) -> DataFrame:
+    """`stream` without its clock: pages are dealt, keyed and written once, and later copies are found by their keys alone."""
+    keyed = pagekeys.with_page_key(dealt(streams.page_stream(spark, sf_dir).drop("ts")), U.Scheme(domain_labels=labels)).where("domain is not null")
+    keyed = saved(keyed, codec="zstd")
+    first = saved(pagekeys.dedup_first(keyed.drop("url", "html")).select("page_id"), narrow=True)
+    n = first.count()
+    unique = keyed.join(streams.small(first, n), "page_id", "left_semi")
+    return unique if n <= streams.HELD else saved(unique, codec="zstd")
+
+
 def split_at(spark: SparkSession, sf_dir: str, share: float = streams.TUNING_SHARE) -> int:
     """The sequence number at which testing begins."""
     return int(load(spark, sf_dir, "pages").count() * share)
@@ -146,7 +156,7 @@ def compare(spark: SparkSession, sf_dir: str, labels: int = 2, rules: tuple[C.Ru
     cut = split_at(spark, sf_dir)
     prepare(spark)
     with scratch(spark) as keep, brief_shuffles(spark):
-        pages = saved(stream(spark, sf_dir, labels).select("page_id", "seq", "url", "html", "host", "domain", "page_key"), codec="zstd")  # unique pages serve every method
+        pages = stream_once(spark, sf_dir, labels)  # unique pages serve every method
         test = pages.where(F.col("seq") >= cut)
         gold = gold_of(spark, sf_dir, test, unique_only=unique_only)
         asked = saved(gold.select("page_id").distinct(), narrow=True)

@@ -2,16 +2,19 @@
 
 from __future__ import annotations
 
+import ctypes
+import sys
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 from pagestream.session import prepare
 from pagestream.storage import checkpoint_dir, released, saved, scratch
 
-__all__ = ["BATCH_BYTES", "BATCH_ROWS", "LOWER", "SPACE", "bounded", "checkpoint_dir", "fold", "map_batches", "released", "saved", "scratch", "strings_of", "table", "texts_of", "unused"]
+__all__ = ["BATCH_BYTES", "BATCH_ROWS", "LOWER", "SPACE", "bounded", "checkpoint_dir", "fold", "kept", "map_batches", "map_stream", "released", "saved", "scratch", "strings_of", "table", "texts_of", "unused"]
 
 #: The white space of the contracts: space and the five ASCII controls from tab to carriage return.
 SPACE = b" \t\n\x0b\x0c\r"
@@ -43,7 +46,47 @@ def strings_of(batch: pa.RecordBatch, column: str = "text") -> list[str]:
     return [x or "" for x in batch.column(column).to_pylist()]
 
 
-def map_batches(df: DataFrame, fn: Callable[[pa.RecordBatch], dict], schema: str, arrow: pa.Schema) -> DataFrame:
+#: What the operator that runs in this Python worker keeps over its tasks, by the operator's name.
+_kept: dict[str, dict] = {}
+
+
+def kept(operator: str) -> dict:
+    """What `operator` keeps in this worker over its tasks; what any other one has kept goes."""
+    if operator not in _kept:
+        _kept.clear()
+        _kept[operator] = {}
+        _give_back()
+    return _kept[operator]
+
+
+#: The C library's way to give free memory back, where it has one.
+_trim = getattr(ctypes.CDLL(None), "malloc_trim", None) if sys.platform == "linux" else None
+
+
+def _give_back() -> None:
+    """Free memory, which Arrow and the C library hold on to, goes back to the system."""
+    pa.default_memory_pool().release_unused()
+    if _trim is not None:
+        _trim(0)
+
+
+def map_stream(df: DataFrame, run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema: str | StructType, operator: str = "") -> DataFrame:
+    """`df.mapInArrow(run, schema)` in workers that hold nothing of other operators.
+
+    Workers outlive their tasks, and an executor's memory has to hold them beside its heap.
+    """
+
+    def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        kept(operator)
+        try:
+            yield from run(batches)
+        finally:
+            _give_back()
+
+    return df.mapInArrow(task, schema)
+
+
+def map_batches(df: DataFrame, fn: Callable[[pa.RecordBatch], dict], schema: str, arrow: pa.Schema, operator: str = "") -> DataFrame:
     """Apply `fn` to every Arrow batch; it returns columns by name, in the layout of `arrow`."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -52,7 +95,7 @@ def map_batches(df: DataFrame, fn: Callable[[pa.RecordBatch], dict], schema: str
                 yield pa.RecordBatch.from_pydict(fn(batch), schema=arrow)
 
     bounded(df.sparkSession)
-    return df.mapInArrow(run, schema)
+    return map_stream(df, run, schema, operator)
 
 
 def fold(doc_id: str = "doc_id", folds: int = 5) -> Column:

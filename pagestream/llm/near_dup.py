@@ -36,7 +36,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from pagestream.llm.common import LOWER, bounded, map_batches, released, saved, scratch, texts_of, unused
+from pagestream.llm.common import LOWER, bounded, map_batches, map_stream, released, saved, scratch, texts_of, unused
 
 SHINGLE, HALF, PERCENT = 4, 10, 80
 #: Bins of the sketch, and the standard deviations below the similarity at which its estimate still passes
@@ -248,7 +248,7 @@ def bucket_members(nodes: DataFrame) -> DataFrame:
     rows = map_batches(nodes.select("node", "mins"), keys, "key long, node long", _KEYS)
     spread = max(1, int(nodes.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     dealt = rows.repartitionByRange(spread, "key", "node").sortWithinPartitions("key", "node")
-    return dealt.mapInArrow(stream, "key long, head long, node long, border boolean")
+    return map_stream(dealt, stream, "key long, head long, node long, border boolean")
 
 
 def head_pairs(members: DataFrame) -> DataFrame:
@@ -312,7 +312,7 @@ def confirmed(pairs: DataFrame, texts: DataFrame, percent: int = PERCENT) -> Dat
             yield pa.RecordBatch.from_arrays([pa.array(out_a, pa.int64()), pa.array(out_b, pa.int64())], names=["a", "b"])
 
     rows = head.unionByName(partner).repartition("a", "part").sortWithinPartitions("a", "part", F.col("b").asc_nulls_first())
-    links = saved(rows.mapInArrow(stream, "a long, b long"))
+    links = saved(map_stream(rows, stream, "a long, b long"))
     released(hubs, dealt)
     return links
 
@@ -427,7 +427,7 @@ def _cross_members(rows: DataFrame, percent: int) -> DataFrame:
             if found.any():
                 yield from group.select(list(_ROW)).filter(pa.array(found)).cast(schema).to_batches()
 
-    return rows.mapInArrow(stream, ", ".join(f"{c} long" for c in _ROW))
+    return map_stream(rows, stream, ", ".join(f"{c} long" for c in _ROW))
 
 
 def _cross_links(rows: DataFrame, percent: int) -> DataFrame:
@@ -468,7 +468,7 @@ def _cross_links(rows: DataFrame, percent: int) -> DataFrame:
                         joined = {k: mine if v == other else v for k, v in joined.items()} | {other: mine}
             yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], schema=schema)
 
-    return rows.mapInArrow(stream, "a long, b long")
+    return map_stream(rows, stream, "a long, b long")
 
 
 def cross_links(again: DataFrame, components: DataFrame, docs: DataFrame, nodes: DataFrame, percent: int = PERCENT) -> DataFrame:

@@ -37,7 +37,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, StructField, StructType
 
-from pagestream.llm.common import bounded, fold, map_batches, saved, texts_of, unused
+from pagestream.llm.common import bounded, fold, map_batches, map_stream, saved, texts_of, unused
 
 #: Hash space of the words; shape bands follow after it.
 BUCKETS = 1 << 18
@@ -394,6 +394,6 @@ def filter_documents(docs: DataFrame, model: Model, threshold: float) -> DataFra
                 yield b.append_column(name, pa.array(sums(texts_of(b)), pa.float64()))
 
     bounded(docs.sparkSession)
-    valued = saved(docs.mapInArrow(run, StructType([*docs.schema.fields, StructField(name, DoubleType())])))
+    valued = saved(map_stream(docs, run, StructType([*docs.schema.fields, StructField(name, DoubleType())])))
     shift = placed(valued.select("doc_id", F.col(name).alias("z")), model, threshold)
     return valued.where(F.col(name) + shift >= float(np.log(threshold / (1 - threshold)))).drop(name)

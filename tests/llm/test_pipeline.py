@@ -2,14 +2,16 @@
 
 from __future__ import annotations
 
+import gc
 import hashlib
 
 import corpus_pipeline
 from pagestream import _tokenizer_assets
+import pyarrow as pa
 import tiktoken
 
 from pagestream.llm import bpe, registry
-from pagestream.llm.common import table
+from pagestream.llm.common import map_batches, table
 
 
 def test_pipeline_rows_follow_from_plain_steps(spark, sf_dir):
@@ -34,3 +36,14 @@ def test_registry_has_each_operator_once():
     names = [int(n[2:].split("_")[0]) for n in registry.queries()]
     assert sorted(names) == list(range(1, 11)) and set(registry.oracle_sql()) <= set(registry.queries())
     assert [n for n, _ in corpus_pipeline.STAGES] == ["quality_classifier", "line_dedup", "near_dup", "decontaminate", "byte_bpe"]
+
+
+def test_workers_hold_nothing_of_earlier_stages(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents").repartition(8)
+    path = _tokenizer_assets.path("byte_bpe_50k.tiktoken")
+    assert bpe.encode_documents(docs, path, _tokenizer_assets.PATTERN).agg({"n_tokens": "sum"}).first()[0] > 0
+
+    def batch(b):
+        return {"codecs": [sum(type(o).__name__ == "ByteBPE" for o in gc.get_objects())] * b.num_rows}
+
+    assert {r.codecs for r in map_batches(docs, batch, "codecs long", pa.schema([("codecs", pa.int64())])).collect()} == {0}

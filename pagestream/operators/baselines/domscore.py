@@ -2,12 +2,17 @@
 
 from __future__ import annotations
 
+import math
+import re
+from collections import defaultdict
 from dataclasses import dataclass
-from functools import reduce
 
-from pyspark.sql import DataFrame, Window
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from pagestream.operators.blocks import nodes_of
+
 NEGATIVE = "(?i)(^| )(ad|ads|nav|footer|menu|comment|comments|sidebar|sponsor|banner|promo)( |$)"
 POSITIVE = "(?i)(^| )(article|body|content|entry|main|page|post|text)( |$)"
 
@@ -65,11 +70,77 @@ def kept_nodes(nodes: DataFrame, variant: Variant = A) -> DataFrame:
     return kept.unionByName(below).distinct()
 
 
-def kept_bits(nodes: DataFrame, variants: list[Variant]) -> DataFrame:
-    """page_id, trees: a map from nodes to a set of bits, of which bit k says that variant k keeps the node."""
-    kept = [kept_nodes(nodes, v).withColumn("bit", F.lit(1 << k)) for k, v in enumerate(variants)]
-    of_node = reduce(DataFrame.unionByName, kept).groupBy("page_id", "node").agg(F.bit_or("bit").alias("bits"))
-    return of_node.groupBy("page_id").agg(F.map_from_entries(F.collect_list(F.struct("node", "bits"))).alias("trees"))
+#: The bonus of a container by its tag.
+BONUS = {"div": 5, **dict.fromkeys(("pre", "td", "blockquote"), 3), **dict.fromkeys(("ul", "ol", "dl", "form", "li"), -3), **dict.fromkeys(("h1", "h2", "h3", "h4", "h5", "h6"), -5)}
+LISTS = frozenset(("ul", "ol", "form", "table", "li"))
+#: The hints as SQL takes them: letters without a mark alone match in either case, and a line's end may follow.
+_ENDED = "( |(?=(?:\r\n|[\n\r\u0085\u2028\u2029])?\\Z))"
+_NEGATIVE, _POSITIVE = (re.compile(hint.replace("( |$)", _ENDED), re.ASCII) for hint in (NEGATIVE, POSITIVE))
+
+
+def _share(links: int, words: int) -> float:
+    return links / words if words else 0.0
+
+
+def kept_of(nodes: list[tuple], variant: Variant = A) -> list[int]:
+    """The nodes of one page that `kept_nodes` keeps, from the page's rows of `dom_nodes` in document order; linear in the nodes."""
+    earned: dict[int, list[float]] = defaultdict(list)
+    words, links = [0] * len(nodes), [0] * len(nodes)
+    for node, parent, tag, _, _, n_words, commas, chars, n_links, _ in nodes:
+        for at in {node, parent} - {-1}:  # own text and that of the children
+            words[at] += n_words
+            links[at] += n_links
+        if tag in PARAGRAPHS and chars >= variant.least_chars:
+            points = 1 + commas + min(chars / 100, 3.0)
+            earned[parent].append(points)
+            if (grand := nodes[parent][1]) >= 0:
+                earned[grand].append(points / 2)
+    if not earned:
+        return []
+    density = list(map(_share, links, words))
+    scores = {}
+    for at, points in earned.items():
+        named = f"{nodes[at][2]} {nodes[at][3]}"
+        hint = (25 if _POSITIVE.search(named) else 0) - (25 if _NEGATIVE.search(named) else 0)
+        scores[at] = (math.fsum(points) + BONUS.get(nodes[at][2], 0) + hint) * (1 - density[at])
+    top = min(scores, key=lambda at: (-scores[at], at))
+    enough, kept = max(10.0, variant.sibling * scores[top]), []
+    for node, parent, tag, _, _, _, _, chars, _, last in nodes:
+        if parent != nodes[top][1]:
+            continue
+        prose = tag == "p" and density[node] < 0.25 and chars > 80
+        if not (node == top or scores.get(node, -math.inf) >= enough or prose):
+            continue
+        kept.append(node)
+        at = node + 1
+        while at <= last:
+            _, _, tag, _, _, n_words, commas, _, n_links, end = nodes[at]
+            if variant.cleaning and tag in LISTS and (_share(n_links, n_words) > 0.5 or commas < 10):
+                at = end + 1
+                continue
+            kept.append(at)
+            at += 1
+    return kept
+
+
+def node_bits(html: Column, variants: list[Variant]) -> Column:
+    """texts, bits: the own texts of a page's nodes in document order, and for each a set of bits, of which bit k says that variant k keeps the node.
+
+    A page is parsed once, and all variants decide within its row: nothing is dealt or joined.
+    """
+
+    def run(pages: pa.Array) -> pa.Array:
+        texts, bits = [], []
+        for nodes in map(nodes_of, pages.to_pylist()):
+            of_page = [0] * len(nodes)
+            for k, variant in enumerate(variants):
+                for node in kept_of(nodes, variant):
+                    of_page[node] |= 1 << k
+            texts.append([n[4] for n in nodes])
+            bits.append(of_page)
+        return pa.StructArray.from_arrays([pa.array(texts, pa.list_(pa.string())), pa.array(bits, pa.list_(pa.int32()))], names=["texts", "bits"])
+
+    return F.arrow_udf(run, "texts array<string>, bits array<int>")(html)
 
 
 def domscore(nodes: DataFrame, variant: Variant = A) -> DataFrame:

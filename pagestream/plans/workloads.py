@@ -169,11 +169,10 @@ def compare(spark: SparkSession, sf_dir: str, labels: int = 2, rules: tuple[C.Ru
         derived = {"cut": F.zip_with("blocks", "kept", lambda t, k: F.when(k.bitwiseAND(news) != 0, shallow.up_to_sentence(t)))}
         rows = dealt(gold).join(shown.select("page_id", "html"), "page_id", "left").join(bits, "page_id", "left").join(kept, "page_id", "left")
         if trees := [v for v in ON_TREES if v.name in (baselines or BASELINES)]:
-            rows = rows.join(alone(spark, lambda: domscore.kept_bits(saved(B.dom_nodes(shown).drop("text"), codec="zstd"), trees)), "page_id", "left")
-            made += [B.node_texts(html).alias("nodes"), "trees"]
-            derived["of_node"] = F.transform("nodes", lambda _, i: F.coalesce(F.try_element_at("trees", i), F.lit(0)))
+            made.append(domscore.node_bits(html, trees).alias("tree"))
+            derived |= {"nodes": F.col("tree.texts"), "of_node": F.col("tree.bits")}
             groups.append(("nodes", "of_node", tuple(v.name for v in trees)))
-        scores = metrics.score_pages(rows.select(*gold.columns, *made).withColumns(derived).drop("trees"), groups, bags)
+        scores = metrics.score_pages(rows.select(*gold.columns, *made).withColumns(derived).drop("tree"), groups, bags)
         return keep(saved(scores.where(F.col("method").isin(*(r.name for r in rules), *(baselines or BASELINES)))))
 
 

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import collections
+import re
 import time
 
 import duckdb
@@ -186,6 +187,45 @@ def test_comparison_writes_and_keeps_texts_once(spark, monkeypatch):
         assert sorted(scores.where(F.col("method") == name).select(columns).collect()) == sorted(metrics.score(output, gold).select(columns).collect())
 
 
+def test_trees_are_scored_within_their_rows(spark):
+    """The nodes that every variant keeps are those of the plain form, and no row is dealt or joined."""
+    prose = "A long sentence, with commas, that goes on for quite a while, so that it counts as prose. "
+    hand = [
+        f"<div class='content'><p>{prose * 2}</p><ul><li>{prose}</li></ul><ol><li>a, b, c, d, e, f, g, h, i, j, k, l</li></ol></div><p>{prose}</p><div class='Ad&#10;'><p>{prose}</p></div>",
+        f"<table><tr><td>{prose}<td><a href='x'>{prose}</a><p>{prose}<p>{prose * 5}</table><blockquote>{prose}</blockquote>",
+        f"{prose}<pre>{prose * 4}</pre><h1 id='main'>x<p>{prose}</p></h1>",
+        "<p>short</p><div>no paragraph at all</div>",
+        "",
+        None,
+    ]
+    given = load(spark, "/root/testdata/sf0.01", "pages").select("page_id", "html").limit(120)
+    pages = saved(given.unionByName(spark.createDataFrame([(-1 - k, html) for k, html in enumerate(hand)], "page_id long, html string")))
+    variants = [*workloads.ON_TREES, domscore.Variant("c", 1, 0.0, True)]
+    got = pages.select("page_id", domscore.node_bits(F.col("html"), variants).alias("t"))
+    plan = got._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" not in plan and "Join" not in plan
+    rows = {r.page_id: r.t for r in got.collect()}
+    nodes = saved(B.dom_nodes(pages))
+    texts = {(r.page_id, r.node): r.text for r in nodes.collect()}
+    assert texts == {(i, node): text for i, t in rows.items() for node, text in enumerate(t.texts)}
+    for k, variant in enumerate(variants):
+        want = {(r.page_id, r.node) for r in domscore.kept_nodes(nodes, variant).collect()}
+        assert want == {(i, node) for i, t in rows.items() for node, bits in enumerate(t.bits) if bits >> k & 1}
+
+
+def test_comparison_plans_are_small(spark, monkeypatch):
+    """No query of the comparison is one that the driver plans anew, after each of its stages, over dozens of joins."""
+    joins, write = [], DataFrameWriter.parquet
+
+    def spied(self, *args, **more):
+        joins.append(len(re.findall("[+:]- .*Join", self._df._jdf.queryExecution().optimizedPlan().toString())))
+        return write(self, *args, **more)
+
+    monkeypatch.setattr(DataFrameWriter, "parquet", spied)
+    workloads.compare(spark, "/root/testdata/sf0.001")
+    assert max(joins) <= 12, joins
+
+
 def test_stop_lists_do_not_depend_on_what_a_task_holds(spark):
     documents = spark.createDataFrame([("en" if k % 3 else None, " ".join(f"w{j}" for j in range(k % 17))) for k in range(300)], "lang string, text string")
     assert sorted(stopctx.stop_lists(documents, 5, held=3).collect(), key=repr) == sorted(stopctx.stop_lists(documents, 5).collect(), key=repr)
